@@ -4,17 +4,34 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import chat, dedup, quality
+from . import bpe, chat, dedup, packing, quality, token_files, urls
+
+
+def vocabulary(name: str) -> str:
+    """The place of a public vocabulary file."""
+    from groupfit import _tokenizer_assets
+
+    return _tokenizer_assets.path(name)
 
 
 def read(spark: SparkSession, sf_dir: str, table: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{table}.parquet")
 
 
+def op1_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.pack_documents(read(spark, sf_dir, "documents"), vocabulary("word_bpe_49k.json"))
+
+
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return dedup.exact_duplicates(read(spark, sf_dir, "documents")).drop("row")
 
 
+def op3_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from groupfit import _tokenizer_assets
+
+    return bpe.encode_digests(read(spark, sf_dir, "documents"), vocabulary("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
 def op4_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality.judge(read(spark, sf_dir, "documents"))
 
@@ -23,5 +40,13 @@ def op5_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digest_chats(chat.with_extra(read(spark, sf_dir, "conversations")))
 
 
-QUERIES = {f.__name__: f for f in (op2_exact_dedup, op4_quality_rules, op5_chat_formatting)}
-ORACLES = {"op2_exact_dedup": dedup.ORACLE, "op4_quality_rules": quality.ORACLE, "op5_chat_formatting": chat.ORACLE}
+def op6_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return urls.judge_urls(read(spark, sf_dir, "pages"))
+
+
+def op8_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return token_files.read_tokens(token_files.write_tokens(read(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json")))
+
+
+QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_exact_dedup, op3_byte_bpe, op4_quality_rules, op5_chat_formatting, op6_url_filters, op8_token_files)}
+ORACLES = {"op2_exact_dedup": dedup.ORACLE, "op4_quality_rules": quality.ORACLE, "op5_chat_formatting": chat.ORACLE, "op6_url_filters": urls.ORACLE}
