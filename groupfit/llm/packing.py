@@ -22,14 +22,14 @@ def token_pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end
     end = array("I", [end_id]).tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, names = memory(vocabulary, True), ("doc_id", "piece", "start", "length", "ids_crc32")
+        encode, names = memory(vocabulary), ("doc_id", "piece", "start", "length", "ids_crc32")
         for batch in batches:
             rows: list[tuple] = []
-            for doc, value in zip(batch.column(0), batch.column(1), strict=True):
-                ids = encode(value.as_py() or "") + end
+            for doc, ids in zip(batch.column(0).to_pylist(), encode.stream(v.as_py() for v in batch.column(1)), strict=True):
+                ids += end
                 for k, at in enumerate(range(0, len(ids), 4 * capacity)):
                     part = ids[at : at + 4 * capacity]
-                    rows.append((doc.as_py(), k, at // 4, len(part) // 4, zlib.crc32(part)))
+                    rows.append((doc, k, at // 4, len(part) // 4, zlib.crc32(part)))
             kinds = (pa.int64(), pa.int32(), pa.int64(), pa.int64(), pa.int64())
             yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], kind) for i, kind in enumerate(kinds)], names=names)
 

@@ -45,7 +45,9 @@ def op6_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return token_files.read_tokens(token_files.write_tokens(read(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json")))
+    from groupfit import _tokenizer_assets
+
+    return token_files.read_tokens(token_files.write_tokens(read(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"), _tokenizer_assets.PATTERN))
 
 
 QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_exact_dedup, op3_byte_bpe, op4_quality_rules, op5_chat_formatting, op6_url_filters, op8_token_files)}

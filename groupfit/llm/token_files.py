@@ -25,6 +25,9 @@ from .tokens import memory
 #: Numbers per word and bits per number by selector; selector 0 marks an escaped number.
 COUNTS = np.array([1, 240, 120, 60, 30, 20, 15, 12, 10, 8, 7, 6, 5, 4, 3, 2])
 BITS = np.array([60, 0, 0, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30])
+#: The widths by which a number's need is told.
+WIDTHS = sorted({int(b) for b in BITS[1:]})
+LEVELS = np.searchsorted(np.array([1 << b for b in WIDTHS], np.uint64), np.arange(1 << 16, dtype=np.uint64), side="right").astype(np.uint8)
 BLOCK = 4096
 SEGMENT_IDS = 1 << 22
 MARK = b"IDS8B\x00\x01\n"
@@ -38,35 +41,31 @@ def pack_words(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """
     n = len(values)
     blocks = -(-n // BLOCK)
-    v = np.zeros(blocks * BLOCK, np.uint64)
-    v[:n] = values
-    escaped = v >= (1 << 59)
-    extra = v[escaped]
-    v[escaped] = np.arange(len(extra), dtype=np.uint64)
-    need = np.zeros(len(v), np.uint8)
-    for b in (0, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30):
-        need[v >= (1 << b)] += 1
-    level = {int(b): k for k, b in enumerate((0, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30))}
+    v = np.zeros((blocks, BLOCK + int(COUNTS.max())), np.uint64)  # behind a block's end stand zeros, so that a last word fills up
+    inner = v[:, :BLOCK].reshape(-1) if blocks == 0 else np.zeros(blocks * BLOCK, np.uint64)
+    inner[:n] = values
+    escaped = inner >= (1 << 59)
+    extra = inner[escaped]
+    inner[escaped] = np.arange(len(extra), dtype=np.uint64)
+    if n and inner.max() < LEVELS.size:
+        need = LEVELS[inner]
+    else:
+        need = np.searchsorted(np.array([1 << b for b in WIDTHS], np.uint64), inner, side="right").astype(np.uint8)
     need[escaped] = 255  # fits no selector but 0
-    need = need.reshape(blocks, BLOCK)
+    v[:, :BLOCK] = inner.reshape(blocks, BLOCK)
     width = np.minimum(BLOCK, n - np.arange(blocks) * BLOCK)
-    choice = np.zeros((blocks, BLOCK), np.uint8)  # an escape, unless something fits
-    top, have = need.copy(), 1  # top[:, i]: the most of have numbers from i on; what lies behind the end counts as 0
-
-    def at_least(n_from: int, n_to: int, top: np.ndarray) -> np.ndarray:
-        out = top
-        while n_from < n_to:
-            step = min(n_from, n_to - n_from)
-            moved = np.zeros_like(out)
-            moved[:, : BLOCK - step] = out[:, step:]
-            out = np.maximum(out, moved)
-            n_from += step
-        return out
-
+    choice = np.full((blocks, BLOCK), 16, np.uint8)
+    top, have = need.reshape(blocks, BLOCK), 1  # top[:, i]: the most of ``have`` numbers from i on; behind the end they are 0
     for s in range(15, 0, -1):  # selectors from few numbers to many: the last that fits packs most
-        count, bits = int(COUNTS[s]), int(BITS[s])
-        top, have = at_least(have, count, top), count
-        choice[top <= level[bits]] = s
+        while have < COUNTS[s]:
+            step = min(have, int(COUNTS[s]) - have)
+            wider = top.copy()
+            np.maximum(wider[:, : BLOCK - step], top[:, step:], out=wider[:, : BLOCK - step])
+            top, have = wider, have + step
+        fits = top <= WIDTHS.index(int(BITS[s]))
+        if fits.any():
+            choice[fits] = s
+    choice[choice == 16] = 0  # an escape, unless something fits
     pointer, live = np.zeros(blocks, np.int64), np.arange(blocks)
     starts, owners = [], []
     while len(live):
@@ -81,19 +80,18 @@ def pack_words(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     start, owner = start[order], owner[order]
     selector = choice[owner, start]
     words = selector.astype(np.uint64) << np.uint64(60)
-    flat = np.concatenate([v, np.zeros(240, np.uint64)])
-    where = owner * BLOCK + start
-    end = np.append(np.arange(1, blocks) * BLOCK, len(v))[owner] if blocks else where
-    for s in range(16):
+    flat = v.reshape(-1)
+    where = owner * v.shape[1] + start
+    for s in (0, *range(3, 16)):
         mine = np.flatnonzero(selector == s)
-        if not len(mine) or s in (1, 2):
-            continue
-        for k in range(COUNTS[s]):
-            p = where[mine] + k
-            words[mine] |= np.where(p < end[mine], flat[p], np.uint64(0)) << np.uint64(k * BITS[s])
+        if len(mine):
+            at, word = where[mine], words[mine]
+            for k in range(COUNTS[s]):
+                word |= flat[at + k] << np.uint64(k * BITS[s])
+            words[mine] = word
     # Selector 0 holds an index into the escaped numbers (bit 59 set) or a number of 31 to 59 bits; 2**59 and above escape.
     zero = np.flatnonzero(selector == 0)
-    words[zero] |= np.where(escaped[where[zero]], np.uint64(1) << np.uint64(59), np.uint64(0))
+    words[zero] |= np.where(escaped[owner[zero] * BLOCK + start[zero]], np.uint64(1) << np.uint64(59), np.uint64(0))
     return words, np.searchsorted(owner, np.arange(blocks)).astype(np.uint32), extra
 
 
@@ -160,10 +158,19 @@ class ShardWriter:
         self.waiting, self.held = [], 0
         for lo in range(0, len(ids), SEGMENT_IDS):
             part = ids[lo : lo + SEGMENT_IDS]
-            known, back, often = np.unique(part, return_inverse=True, return_counts=True)
+            if int(part.max()) < 1 << 20:
+                counts = np.bincount(part)
+                known = np.flatnonzero(counts)
+                often, back = counts[known], part
+            else:
+                known, back, often = np.unique(part, return_inverse=True, return_counts=True)
             rank = np.argsort(-often, kind="stable")
             number = np.empty(len(known), np.uint64)
             number[rank] = np.arange(len(known), dtype=np.uint64)
+            if back is part:
+                table = np.zeros(int(known[-1]) + 1, np.uint64)
+                table[known] = number
+                number = table
             words, offsets, extra = pack_words(number[back])
             body = [known[rank].astype("<u4").tobytes(), offsets.astype("<u4").tobytes(), words.astype("<u8").tobytes(), extra.astype("<u8").tobytes()]
             self.segments.append({"at": self.out.tell(), "ids": len(part), "sizes": [len(b) for b in body]})
@@ -200,22 +207,25 @@ def read_shard(uri: str) -> Iterator[tuple[int | None, int, bytes]]:
         names, sizes = np.frombuffer(f.read(8 * n), "<i8").tolist(), np.frombuffer(f.read(8 * n), "<i8").tolist()
         for k in directory["null_docs"]:
             names[k] = None
-        segments, held, start = iter(directory["segments"]), b"", 0
+        segments, held, used, start = iter(directory["segments"]), b"", 0, 0
         for name, count in zip(names, sizes, strict=True):
-            parts, have = [held], len(held)
+            if len(held) - used >= 4 * count:
+                yield name, start, held[used : used + 4 * count]
+                used, start = used + 4 * count, start + count
+                continue
+            parts, have = [held[used:]], len(held) - used
             while have < 4 * count:
                 s = next(segments)
                 f.seek(s["at"])
                 known, offsets, words, extra = (np.frombuffer(f.read(x), kind) for x, kind in zip(s["sizes"], ("<u4", "<u4", "<u8", "<u8"), strict=True))
                 parts.append(known[unpack_words(words, s["ids"], offsets.astype(np.int64), extra).astype(np.int64)].tobytes())
                 have += len(parts[-1])
-            whole = b"".join(parts) if len(parts) > 1 else held
-            held = whole[4 * count :]
-            yield name, start, whole[: 4 * count]
-            start += count
+            held = b"".join(parts)
+            yield name, start, held[: 4 * count]
+            used, start = 4 * count, start + count
 
 
-def write_tokens(docs: DataFrame, vocabulary: str, end_id: int = END_ID, text: str = "text", ident: str = "doc_id") -> DataFrame:
+def write_tokens(docs: DataFrame, vocabulary: str, pattern: str, end_id: int = END_ID, text: str = "text", ident: str = "doc_id") -> DataFrame:
     """Write all documents' ids in ascending doc_id order; returns the written manifest: shard, path, n_ids, base.
 
     Shards are ranges of doc_id (null first, repeated rows together), in the order of ``shard``; ``base`` counts the ids of
@@ -225,12 +235,12 @@ def write_tokens(docs: DataFrame, vocabulary: str, end_id: int = END_ID, text: s
     folder, end = new_path(spark, "tokens"), array("I", [end_id]).tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encode, shard = memory(vocabulary, False), TaskContext.get().partitionId()
+        encode, shard = memory(vocabulary, pattern), TaskContext.get().partitionId()
         writer = None
         for batch in batches:
-            for doc, value in zip(batch.column(0), batch.column(1), strict=True):
+            for doc, ids in zip(batch.column(0).to_pylist(), encode.stream(v.as_py() for v in batch.column(1)), strict=True):
                 writer = writer or ShardWriter(f"{folder}/{shard:06d}.ids")
-                writer.add(doc.as_py(), encode(value.as_py() or "") + end)
+                writer.add(doc, ids + end)
         if writer:
             total = writer.close()
             yield pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([f"{folder}/{shard:06d}.ids"]), pa.array([total], pa.int64())], names=["shard", "path", "n_ids"])
@@ -251,4 +261,5 @@ def read_tokens(manifest: DataFrame) -> DataFrame:
                 rows = [(name, base + start, len(ids) // 4, zlib.crc32(ids)) for name, start, ids in read_shard(uri)]
                 yield pa.RecordBatch.from_arrays([pa.array([r[i] for r in rows], pa.int64()) for i in range(4)], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
-    return manifest.select("path", "base").repartition(F.col("path")).mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    shards = manifest.select("path", "base", "shard")
+    return shards.repartition(max(1, manifest.count()), "shard").select("path", "base").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")

@@ -1,67 +1,170 @@
-"""Tokenizers of the installed libraries, with a bounded memory of the words they have seen."""
+"""Tokenizers of the installed library, with a bounded memory of the words they have seen."""
 
 from __future__ import annotations
 
 import os
 import re
 from array import array
-from collections.abc import Callable
+from collections.abc import Callable, Iterable, Iterator
+from itertools import chain, filterfalse
 
 #: Words that one generation of a memory holds; there are two, and the older goes when the younger is full.
-GENERATION = 250_000
+GENERATION = 400_000
+#: Texts whose unknown words are asked for together.
+TEXTS = 64
 
 #: Before a blank between visible characters a byte-level tokenizer always starts a new word, whatever stands around.
 BREAK = re.compile(r"(?<=[\w!-~])(?=[ \n][\w!-~])")
 
 
-def visible_words(text: str) -> list[str]:
-    """Pieces that a byte-level tokenizer with the usual pattern encodes independently; joined they are the text."""
-    return BREAK.split(text)
+#: A lone surrogate, which no text read from UTF-8 holds.
+START = "\ud800"
 
 
 def blank_words(text: str) -> list[bytes]:
-    """Words between white space, for tokenizers that drop white space and never look across it."""
+    """Words between ASCII white space, for tokenizers that drop white space and never look across it."""
     return text.encode().split()
 
 
+def visible_words(text: str) -> list[str]:
+    """Words that a byte-level tokenizer with the usual pattern encodes independently.
+
+    A word is kept without its leading space; one that has none begins with a line feed, or with START at a text's start.
+    """
+    if len(text.split()) == text.count(" ") + text.count("\n") + 1:
+        # Every white space is one space or line feed between visible characters.
+        words = text.replace("\n", " \n").split(" ")
+        words[0] = START + words[0]
+        return words
+    words = BREAK.split(text)
+    return [START + words[0], *(w[1:] if w[0] == " " else w for w in words[1:])]
+
+
 class WordMemory:
-    """Encodes texts to little-endian unsigned 32-bit ids; ``library(words)`` gives the ids of words not yet known."""
+    """Encodes texts to little-endian unsigned 32-bit ids; ``library(words)`` gives the ids of words it is asked for."""
 
-    def __init__(self, library: Callable[[list], list[list[int]]], words: Callable[[str], list]):
+    def __init__(self, library: Callable[[list], Iterable[bytes]], words: Callable[[str], list]):
         self.library, self.words = library, words
         self.young: dict = {}
         self.old: dict = {}
 
-    def __call__(self, text: str) -> bytes:
-        words = self.words(text)
-        young = self.young
-        if missing := [w for w in set(words) if w not in young]:
-            if len(young) + len(missing) > GENERATION:
-                self.old, self.young = young, {}
-                young, missing = self.young, list(set(words))
-            asked = []
-            for w in missing:
-                known = self.old.get(w)
-                if known is None:
-                    asked.append(w)
-                else:
-                    young[w] = known
-            for w, ids in zip(asked, self.library(asked) if asked else (), strict=True):
-                young[w] = array("I", ids).tobytes()
-        return b"".join(map(young.__getitem__, words))
-
-
-_loaded: dict[tuple[str, bool], WordMemory] = {}
-
-
-def memory(path: str, blank: bool) -> WordMemory:
-    """One memory per worker process and vocabulary file. ``blank``: the tokenizer drops white space."""
-    if (path, blank) not in _loaded:
-        os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        from tokenizers import Tokenizer
-
-        t = Tokenizer.from_file(path)
-        t.encode_special_tokens = True  # their strings in a text are ordinary text
-        to_text = (lambda words: [w.decode() for w in words]) if blank else (lambda words: words)
-        _loaded[path, blank] = WordMemory(lambda words: [e.ids for e in t.encode_batch_fast(to_text(words), add_special_tokens=False)], blank_words if blank else visible_words)
-    return _loaded[path, blank]
+    def many(self, texts: list[str]) -> list[bytes]:
+        split = [self.words(t) for t in texts]
+        get = self.young.get
+        found = [list(map(get, words)) for words in split]
+        holes = [[k for k, x in enumerate(ids) if x is None] for ids in found]
+        missing = list(dict.fromkeys(words[k] for words, at in zip(split, holes, strict=True) for k in at))
+        if missing:
+            if len(self.young) + len(missing) > GENERATION:
+                self.old, self.young = self.young, {}
+            known = {w: self.old[w] for w in missing if w in self.old}
+            self.young.update(known)
+            missing = [w for w in missing if w not in known]
+            self.young.update(zip(missing, self.library(missing), strict=True))
+            for words, ids, at in zip(split, found, holes, strict=True):
+                for k in at:
+                    ids[k] = self.young[words[k]]
+        return [b"".join(ids) for ids in found]
+
+    def stream(self, texts: Iterable[str | None]) -> Iterator[bytes]:
+        """The ids of each text (null: empty), in order."""
+        waiting: list[str] = []
+        for t in texts:
+            waiting.append(t or "")
+            if len(waiting) == TEXTS:
+                yield from self.many(waiting)
+                waiting = []
+        if waiting:
+            yield from self.many(waiting)
+
+
+def alphabet() -> dict[int, int]:
+    """The printable alphabet of byte-level vocabularies: visible Latin-1 stands for itself, other bytes follow from 256 on."""
+    visible = {*range(33, 127), *range(161, 173), *range(174, 256)}
+    others = iter(range(256, 512))
+    return {b: b if b in visible else next(others) for b in range(256)}
+
+
+class Matches:
+    """Ids of what a pre-tokenizer's pattern matches, each made once by the library's model."""
+
+    def __init__(self, model: object):
+        self.model, self.letters, self.known = model, alphabet(), {}
+
+    def __call__(self, matches: list[str]) -> bytes:
+        out = []
+        for m in matches:
+            ids = self.known.get(m)
+            if ids is None:
+                plain = m.encode().decode("latin-1").translate(self.letters)
+                ids = self.known[m] = array("I", [x.id for x in self.model.tokenize(plain)]).tobytes()
+            out.append(ids)
+        return b"".join(out)
+
+    def trim(self) -> None:
+        if len(self.known) > GENERATION:
+            self.known.clear()
+
+
+#: Words of these letters are in composed form already, and their lower case has no exceptions.
+PLAIN = re.compile("[!-~\xa1-\xac\xae-\xb4\xb6-\xff]+")
+
+
+def dropping(path: str) -> WordMemory:
+    """For a tokenizer that drops white space: the vocabulary file's own pattern and lower case, where they are these.
+
+    Words of plain letters are cut here and encoded by the library's model; all others go through the whole library.
+    """
+    import json
+
+    import regex
+
+    t = load(path)
+    with open(path, encoding="utf-8") as f:
+        steps = json.load(f)
+    kinds = [x["type"] for x in steps["normalizer"]["normalizers"]]
+    first = steps["pre_tokenizer"]["pretokenizers"][0]
+    if kinds != ["NFC", "Replace", "Lowercase"] or (first["type"], first["behavior"], first["invert"]) != ("Split", "Removed", True):
+        raise ValueError(f"{path} is no tokenizer of the kind that drops white space")
+    cut, plain, ids = regex.compile(first["pattern"]["Regex"]).findall, PLAIN.fullmatch, Matches(t.model)
+
+    def library(words: list[bytes]) -> list[bytes]:
+        ids.trim()
+        texts = [w.decode() for w in words]
+        odd = [x for x in texts if not plain(x)]
+        rest = iter(t.encode_batch_fast(odd, add_special_tokens=False) if odd else ())
+        return [ids(cut(x.lower())) if plain(x) else array("I", next(rest).ids).tobytes() for x in texts]
+
+    return WordMemory(library, blank_words)
+
+
+def byte_level(path: str, pattern: str) -> WordMemory:
+    """For a byte-level tokenizer: ``pattern`` cuts a word, and the library's model encodes each match once."""
+    import regex
+
+    cut, ids = regex.compile(pattern).findall, Matches(load(path).model)
+
+    def library(words: list[str]) -> list[bytes]:
+        ids.trim()
+        return [ids(cut(w[1:] if w[:1] == START else w if w[:1] == "\n" else " " + w)) for w in words]
+
+    return WordMemory(library, visible_words)
+
+
+def load(path: str) -> object:
+    os.environ["TOKENIZERS_PARALLELISM"] = "false"
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(path)
+    t.encode_special_tokens = True  # their strings in a text are ordinary text
+    return t
+
+
+_loaded: dict[tuple[str, str | None], WordMemory] = {}
+
+
+def memory(path: str, pattern: str | None = None) -> WordMemory:
+    """One memory per worker process and vocabulary file; with a pattern the tokenizer is byte-level and has that pattern."""
+    if (path, pattern) not in _loaded:
+        _loaded[path, pattern] = byte_level(path, pattern) if pattern else dropping(path)
+    return _loaded[path, pattern]
