@@ -56,6 +56,7 @@ def pack_words(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     width = np.minimum(BLOCK, n - np.arange(blocks) * BLOCK)
     choice = np.full((blocks, BLOCK), 16, np.uint8)
     top, have = need.reshape(blocks, BLOCK), 1  # top[:, i]: the most of ``have`` numbers from i on; behind the end they are 0
+    rest = np.arange(blocks)
     for s in range(15, 0, -1):  # selectors from few numbers to many: the last that fits packs most
         while have < COUNTS[s]:
             step = min(have, int(COUNTS[s]) - have)
@@ -63,8 +64,16 @@ def pack_words(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
             np.maximum(wider[:, : BLOCK - step], top[:, step:], out=wider[:, : BLOCK - step])
             top, have = wider, have + step
         fits = top <= WIDTHS.index(int(BITS[s]))
-        if fits.any():
+        if rest.size == blocks:
             choice[fits] = s
+        else:
+            part = choice[rest]
+            part[fits] = s
+            choice[rest] = part
+        # Where a selector fits nowhere in a block, none that packs more does.
+        on = fits.any(axis=1)
+        if not on.all():
+            rest, top = rest[on], top[on]
     choice[choice == 16] = 0  # an escape, unless something fits
     pointer, live = np.zeros(blocks, np.int64), np.arange(blocks)
     starts, owners = [], []

@@ -31,7 +31,7 @@ def visible_words(text: str) -> list[str]:
 
     A word is kept without its leading space; one that has none begins with a line feed, or with START at a text's start.
     """
-    if len(text.split()) == text.count(" ") + text.count("\n") + 1:
+    if " ".join(text.split()) == text.replace("\n", " "):
         # Every white space is one space or line feed between visible characters.
         words = text.replace("\n", " \n").split(" ")
         words[0] = START + words[0]
@@ -91,15 +91,15 @@ class Matches:
     def __init__(self, model: object):
         self.model, self.letters, self.known = model, alphabet(), {}
 
+    def one(self, match: str) -> bytes:
+        ids = self.known.get(match)
+        if ids is None:
+            plain = match if match.isascii() and match.isalnum() else match.encode().decode("latin-1").translate(self.letters)
+            ids = self.known[match] = array("I", [x.id for x in self.model.tokenize(plain)]).tobytes()
+        return ids
+
     def __call__(self, matches: list[str]) -> bytes:
-        out = []
-        for m in matches:
-            ids = self.known.get(m)
-            if ids is None:
-                plain = m.encode().decode("latin-1").translate(self.letters)
-                ids = self.known[m] = array("I", [x.id for x in self.model.tokenize(plain)]).tobytes()
-            out.append(ids)
-        return b"".join(out)
+        return b"".join(map(self.one, matches))
 
     def trim(self) -> None:
         if len(self.known) > GENERATION:
@@ -133,7 +133,17 @@ def dropping(path: str) -> WordMemory:
         texts = [w.decode() for w in words]
         odd = [x for x in texts if not plain(x)]
         rest = iter(t.encode_batch_fast(odd, add_special_tokens=False) if odd else ())
-        return [ids(cut(x.lower())) if plain(x) else array("I", next(rest).ids).tobytes() for x in texts]
+        one, out = ids.one, []
+        for x in texts:
+            if not plain(x):
+                out.append(array("I", next(rest).ids).tobytes())
+            elif (low := x.lower()).isalpha():
+                out.append(one(low))
+            elif low[-1] in ".," and (body := low[:-1]).isalpha():
+                out.append(one(body) + one(low[-1]))
+            else:
+                out.append(ids(cut(low)))
+        return out
 
     return WordMemory(library, blank_words)
 
@@ -146,7 +156,15 @@ def byte_level(path: str, pattern: str) -> WordMemory:
 
     def library(words: list[str]) -> list[bytes]:
         ids.trim()
-        return [ids(cut(w[1:] if w[:1] == START else w if w[:1] == "\n" else " " + w)) for w in words]
+        one, out = ids.one, []
+        for w in words:
+            if w.isalpha():  # letters only: one match with its space, as is the mark behind letters
+                out.append(one(" " + w))
+            elif w[-1:] in (".", ",") and w[:-1].isalpha():
+                out.append(one(" " + w[:-1]) + one(w[-1]))
+            else:
+                out.append(ids(cut(w[1:] if w[:1] == START else w if w[:1] == "\n" else " " + w)))
+        return out
 
     return WordMemory(library, visible_words)
 
