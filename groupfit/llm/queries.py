@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat, dedup, packing, quality, token_files, urls
+from . import bpe, chat, dedup, packing, page_text, quality, token_files, urls, warc
 
 
 def vocabulary(name: str) -> str:
@@ -50,5 +50,13 @@ def op8_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     return token_files.read_tokens(token_files.write_tokens(read(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"), _tokenizer_assets.PATTERN))
 
 
-QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_exact_dedup, op3_byte_bpe, op4_quality_rules, op5_chat_formatting, op6_url_filters, op8_token_files)}
+def op9_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.read_archives(warc.write_archives(read(spark, sf_dir, "pages")))
+
+
+def op10_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return page_text.extract(read(spark, sf_dir, "pages"))
+
+
+QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_exact_dedup, op3_byte_bpe, op4_quality_rules, op5_chat_formatting, op6_url_filters, op8_token_files, op9_warc, op10_html_extraction)}
 ORACLES = {"op2_exact_dedup": dedup.ORACLE, "op4_quality_rules": quality.ORACLE, "op5_chat_formatting": chat.ORACLE, "op6_url_filters": urls.ORACLE}

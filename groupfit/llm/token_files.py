@@ -7,11 +7,9 @@ so that common ids are small, and holds: the ids in that order (u32), block offs
 from __future__ import annotations
 
 import json
-import os
 import zlib
 from array import array
 from collections.abc import Iterator
-from urllib.parse import urlparse
 
 import numpy as np
 import pyarrow as pa
@@ -20,6 +18,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import new_path, write_table
+from .files import NewFile, open_fs
 from .tokens import memory
 
 #: Numbers per word and bits per number by selector; selector 0 marks an escaped number.
@@ -132,23 +131,12 @@ def unpack_words(words: np.ndarray, n: int, offsets: np.ndarray, extra: np.ndarr
     return out[:n]
 
 
-def open_fs(uri: str) -> tuple[pa.fs.FileSystem, str]:
-    """Any store that pyarrow reaches, by the path's scheme."""
-    from pyarrow import fs
-
-    if urlparse(uri).scheme in ("", "file"):
-        return fs.LocalFileSystem(), urlparse(uri).path
-    return fs.FileSystem.from_uri(uri)
-
-
 class ShardWriter:
-    """Writes documents' ids to one file; the file appears under its name only once it is whole."""
+    """Writes documents' ids to one file."""
 
     def __init__(self, uri: str):
-        self.fs, self.path = open_fs(uri)
-        self.part = f"{self.path}.{os.getpid()}-{os.urandom(4).hex()}"
-        self.fs.create_dir(os.path.dirname(self.path), recursive=True)
-        self.out = self.fs.open_output_stream(self.part)
+        self.file = NewFile(uri)
+        self.out = self.file.out
         self.docs: list[tuple] = []
         self.segments: list[dict] = []
         self.waiting: list[bytes] = []
@@ -194,8 +182,7 @@ class ShardWriter:
             self.out.write(b)
         directory = json.dumps({"segments": self.segments, "docs_at": at, "docs": len(self.docs), "null_docs": [k for k, d in enumerate(self.docs) if d[0] is None]}).encode()
         self.out.write(directory + len(directory).to_bytes(8, "little") + MARK)
-        self.out.close()
-        self.fs.move(self.part, self.path)
+        self.file.publish()
         return self.n_ids
 
 
