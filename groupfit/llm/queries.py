@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from . import bpe, chat, dedup, packing, page_text, quality, token_files, urls, warc
+from . import bpe, chat, dedup, jaccard, packing, page_text, quality, token_files, urls, warc
 
 
 def vocabulary(name: str) -> str:
@@ -44,6 +44,10 @@ def op6_url_filters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urls.judge_urls(read(spark, sf_dir, "pages"))
 
 
+def op7_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.link_documents(read(spark, sf_dir, "documents"))
+
+
 def op8_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     from groupfit import _tokenizer_assets
 
@@ -58,5 +62,5 @@ def op10_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
     return page_text.extract(read(spark, sf_dir, "pages"))
 
 
-QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_exact_dedup, op3_byte_bpe, op4_quality_rules, op5_chat_formatting, op6_url_filters, op8_token_files, op9_warc, op10_html_extraction)}
+QUERIES = {f.__name__: f for f in (op1_best_fit_packing, op2_exact_dedup, op3_byte_bpe, op4_quality_rules, op5_chat_formatting, op6_url_filters, op7_ngram_jaccard, op8_token_files, op9_warc, op10_html_extraction)}
 ORACLES = {"op2_exact_dedup": dedup.ORACLE, "op4_quality_rules": quality.ORACLE, "op5_chat_formatting": chat.ORACLE, "op6_url_filters": urls.ORACLE}
