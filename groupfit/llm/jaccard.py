@@ -189,14 +189,14 @@ def light_size(like: Likeness, mean_list: float, most: int = 32) -> int:
 
 
 def key_rows(docs: DataFrame, like: Likeness, often: np.ndarray, light: int, ident: str, text: str) -> DataFrame:
-    """Per document with shingles: doc_id, n, keys array<long>, sketch."""
+    """Per document with shingles: doc_id, n, keys array<long>, subsets (how many of the keys are subsets), sketch."""
     shared = often.tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         frequent = np.zeros(PARTS * PART_BUCKETS, bool)
         frequent[np.frombuffer(shared, "<u4")] = True
         for batch in batches:
-            sizes, offsets, keys, sketches, keep = [], [0], [], [], []
+            sizes, offsets, keys, subsets, sketches, keep = [], [0], [], [], [], []
             for k, x in enumerate(shingle_sets((v.as_py() for v in batch.column(1)), like.width)):
                 n = len(x)
                 if not n:
@@ -204,6 +204,7 @@ def key_rows(docs: DataFrame, like: Likeness, often: np.ndarray, light: int, ide
                 own, mine = like.least_own(n), []
                 if n <= light:  # subsets of every overlap that may be wanted
                     mine += [np.array([xxhash.xxh64_intdigest(x[list(c)].tobytes(), seed=size) for size in range(own, n + 1) for c in combinations(range(n), size)], np.uint64)]
+                subsets.append(len(mine[0]) if mine else 0)
                 if n > light or n >= like.least_own(light + 1):  # first shingles, rarest first
                     often_here = frequent[buckets(x)]
                     mine.append(np.concatenate((x[~often_here], x[often_here]))[: n - own + 1])
@@ -214,69 +215,75 @@ def key_rows(docs: DataFrame, like: Likeness, often: np.ndarray, light: int, ide
                 sketches.append(sketch(x))
             flat = np.concatenate(keys).view(np.int64) if keys else np.zeros(0, np.int64)
             lists = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat))
-            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(keep, pa.int64())), pa.array(sizes, pa.int32()), lists, pa.array(sketches, pa.binary())], names=["doc_id", "n", "keys", "sketch"])
+            yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(keep, pa.int64())), pa.array(sizes, pa.int32()), lists, pa.array(subsets, pa.int32()), pa.array(sketches, pa.binary())], names=["doc_id", "n", "keys", "subsets", "sketch"])
 
-    return text_rows(docs, ident, text).mapInArrow(run, "doc_id long, n int, keys array<long>, sketch binary")
+    return text_rows(docs, ident, text).mapInArrow(run, "doc_id long, n int, keys array<long>, subsets int, sketch binary")
 
 
 def shared_lists(keys: DataFrame, like: Likeness) -> DataFrame:
-    """(key, doc_id, n, before, first) of the lists with two documents or more, each with the one before it in size order
-    and the first of its size class. Lists are streamed from sorted partitions; only a row is carried from batch to batch."""
+    """(key, doc_id, n, pos, before, first) of the lists with two documents or more, each with the one before it in size order
+    and the first of its size class. ``pos`` counts the document's first shingles before the key's. Lists are streamed from sorted
+    partitions; only a row is carried from batch to batch."""
     step = math.log(100 / like.percent)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        carry = None  # the last row: key, doc, n, class, first of its class, whether the list has been told before
+        carry = None  # the last row: key, doc, n, pos, class, first of its class, whether the list has been told before
         for batch in batches:
             if not batch.num_rows:
                 continue
-            key, doc, n = (c.to_numpy() for c in batch.columns)
+            key, doc, n, pos = (c.to_numpy() for c in batch.columns)
             size_class = (np.log(n) / step).astype(np.int64)
             if carry is not None:
-                key, doc, n, size_class = (np.concatenate(([c], x)) for c, x in zip(carry[:4], (key, doc, n, size_class), strict=True))
+                key, doc, n, pos, size_class = (np.concatenate(([c], x)) for c, x in zip(carry[:5], (key, doc, n, pos, size_class), strict=True))
             new_list = np.concatenate(([True], key[1:] != key[:-1]))
             new_class = new_list | np.concatenate(([True], size_class[1:] != size_class[:-1]))
             at = np.arange(len(key))
             first = doc[np.maximum.accumulate(np.where(new_class, at, 0))]
             if carry is not None:
                 same = np.maximum.accumulate(new_class[1:]) if len(key) > 1 else np.zeros(0, bool)
-                first[0] = carry[4]
-                first[1:][~same] = carry[4]
+                first[0] = carry[5]
+                first[1:][~same] = carry[5]
             before = np.concatenate(([-1], doc[:-1]))
             told = ~new_list | np.concatenate((~new_list[1:], [False]))
-            if carry is not None and carry[5]:
+            if carry is not None and carry[6]:
                 told[0] = False
             last = len(key) - 1
             # The last row is told with the next batch, unless it follows one of its own list.
-            later = bool(new_list[last]) and not (last == 0 and carry is not None and carry[5])
-            carry = (key[last], doc[last], n[last], size_class[last], first[last], (not later))
+            later = bool(new_list[last]) and not (last == 0 and carry is not None and carry[6])
+            carry = (key[last], doc[last], n[last], pos[last], size_class[last], first[last], not later)
             own_before = np.where(new_list, doc, before)
             rows = told
-            yield pa.RecordBatch.from_arrays([pa.array(key[rows]), pa.array(doc[rows]), pa.array(n[rows].astype(np.int32)), pa.array(own_before[rows]), pa.array(first[rows])], names=["key", "doc_id", "n", "before", "first"])
+            yield pa.RecordBatch.from_arrays([pa.array(key[rows]), pa.array(doc[rows]), pa.array(n[rows].astype(np.int32)), pa.array(pos[rows].astype(np.int32)), pa.array(own_before[rows]), pa.array(first[rows])], names=["key", "doc_id", "n", "pos", "before", "first"])
 
-    rows = keys.select(F.explode("keys").alias("key"), "doc_id", "n").repartition("key").sortWithinPartitions("key", "n", "doc_id")
-    return rows.mapInArrow(run, "key long, doc_id long, n int, before long, first long")
+    rows = keys.select(F.posexplode("keys").alias("at", "key"), "doc_id", "n", "subsets")
+    rows = rows.select("key", "doc_id", "n", F.greatest(F.col("at") - F.col("subsets"), F.lit(0)).alias("pos")).repartition("key").sortWithinPartitions("key", "n", "doc_id")
+    return rows.mapInArrow(run, "key long, doc_id long, n int, pos int, before long, first long")
 
 
 def mixed_lists(lists: DataFrame, links: DataFrame) -> DataFrame:
-    """Written (key, doc_id, n, comp) of the lists that hold more than one component of the links so far."""
+    """Written (key, doc_id, n, pos, comp) of the lists that hold more than one component of the links so far."""
     found = components(links, "u", "v").withColumnRenamed("node", "doc_id")
-    known = lists.select("key", "doc_id", "n").join(found, "doc_id", "left").select("key", "doc_id", "n", F.coalesce("component", "doc_id").alias("comp"))
+    known = lists.select("key", "doc_id", "n", "pos").join(found, "doc_id", "left").select("key", "doc_id", "n", "pos", F.coalesce("component", "doc_id").alias("comp"))
     far = known.groupBy("key").agg(F.min("comp").alias("least"), F.max("comp").alias("most")).where("least <> most").select("key")
     return write_table(known.join(far, "key", "left_semi"), "mixed")
 
 
 def hub_pairs(mixed: DataFrame) -> DataFrame:
-    """(u, v): each document of a list with the list's hub, the one that shares most of its shingles with others."""
-    shares = mixed.groupBy("doc_id").agg((F.count(F.lit(1)) / F.first("n")).alias("share"))
-    hubs = mixed.join(shares, "doc_id").groupBy("key").agg(F.max(F.struct("share", F.col("doc_id").alias("hub"), F.col("comp").alias("hub_comp"))).alias("x")).select("key", "x.hub", "x.hub_comp")
+    """(u, v): each document of a list with the list's hub, the one with fewest shingles rarer than the key."""
+    hubs = mixed.groupBy("key").agg(F.min(F.struct("pos", F.col("doc_id").alias("hub"), F.col("comp").alias("hub_comp"))).alias("x")).select("key", "x.hub", "x.hub_comp")
     near = mixed.join(hubs, "key").where("comp <> hub_comp")
     return near.select(F.least("hub", "doc_id").alias("u"), F.greatest("hub", "doc_id").alias("v")).distinct()
 
 
 def open_pairs(mixed: DataFrame, like: Likeness) -> DataFrame:
-    """(u, v): all pairs of a list whose components differ and whose sizes may link."""
-    a, b = (mixed.select("key", F.col("doc_id").alias(x), F.col("n").alias(f"n{x}"), F.col("comp").alias(f"c{x}")) for x in "uv")
-    fits = (F.col("u") < F.col("v")) & (F.col("cu") != F.col("cv")) & (100 * F.least("nu", "nv") >= like.percent * F.greatest("nu", "nv"))
+    """(u, v): all pairs of a list whose components differ, and whose sizes and the key's places in both may link.
+
+    At the first key that two sets share, neither can share more than what follows: each set's size less the place. A pair
+    that links passes there, so no link is lost where the same test fails at a later key.
+    """
+    a, b = (mixed.select("key", F.col("doc_id").alias(x), F.col("n").alias(f"n{x}"), F.col("pos").alias(f"p{x}"), F.col("comp").alias(f"c{x}")) for x in "uv")
+    rest = F.least(F.col("nu") - F.col("pu"), F.col("nv") - F.col("pv"))
+    fits = (F.col("u") < F.col("v")) & (F.col("cu") != F.col("cv")) & (100 * F.least("nu", "nv") >= like.percent * F.greatest("nu", "nv")) & ((100 + like.percent) * rest >= like.percent * (F.col("nu") + F.col("nv")))
     return a.join(b, "key").where(fits).select("u", "v").distinct()
 
 
