@@ -1,6 +1,7 @@
 """WARC records in ZIP packages: stored members, an index beside them, and a reader that fetches ranges only.
 
-A package has ``archive/data.warc`` and ``indexes/index.cdxj``, both stored. The reader parses the end records, the central
+A package has ``archive/data.warc.gz``, whose records are a gzip member each, and ``indexes/index.cdxj``, both stored. The
+reader parses the end records, the central
 directory and their ZIP64 forms itself, and never extracts a member.
 """
 
@@ -12,6 +13,7 @@ import io
 import json
 import struct
 import zipfile
+import zlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -25,7 +27,7 @@ from .files import NewFile, open_fs
 
 #: Bytes of records after which a package is closed, and bytes that one range read asks for at least.
 PACKAGE_BYTES, READ_BYTES = 64 << 20, 4 << 20
-DATA, INDEX = "archive/data.warc", "indexes/index.cdxj"
+DATA, INDEX = "archive/data.warc.gz", "indexes/index.cdxj"
 DATE = "2024-01-01T00:00:00Z"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
@@ -64,7 +66,8 @@ class Record:
     payload: bytes | None
 
 
-def parse_record(raw: bytes) -> Record:
+def parse_record(packed: bytes) -> Record:
+    raw = zlib.decompress(packed, 31)
     head, _, rest = raw.partition(b"\r\n\r\n")
     lines = head.decode().split("\r\n")
     if not lines[0].startswith("WARC/"):
@@ -93,6 +96,8 @@ class PackageWriter:
         self.index, self.at = io.BytesIO(), 0
 
     def add(self, page_id: int | None, raw: bytes) -> None:
+        squeeze = zlib.compressobj(1, zlib.DEFLATED, 31)
+        raw = squeeze.compress(raw) + squeeze.flush()
         self.data.write(raw)
         self.index.write(json.dumps({"id": page_id, "offset": self.at, "length": len(raw)}).encode() + b"\n")
         self.at += len(raw)
