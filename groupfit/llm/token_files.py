@@ -28,15 +28,15 @@ BITS = np.array([60, 0, 0, 1, 2, 3, 4, 5, 6, 7, 8, 10, 12, 15, 20, 30])
 WIDTHS = sorted({int(b) for b in BITS[1:]})
 LEVELS = np.searchsorted(np.array([1 << b for b in WIDTHS], np.uint64), np.arange(1 << 16, dtype=np.uint64), side="right").astype(np.uint8)
 BLOCK = 4096
-SEGMENT_IDS = 1 << 22
+SEGMENT_IDS, CACHED = 1 << 22, 32 * BLOCK
 MARK = b"IDS8B\x00\x01\n"
 END_ID = 2
 
 
-def pack_words(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def pack_words(values: np.ndarray, escapes: int = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(words, words before each block, escaped numbers) of unsigned 64-bit values.
 
-    All blocks step forward together: each step takes, in every block, the selector that packs most of what is next.
+    ``escapes`` numbers have been escaped before. All blocks step forward together: each step takes, in every block, the selector that packs most of what is next.
     """
     n = len(values)
     blocks = -(-n // BLOCK)
@@ -45,7 +45,7 @@ def pack_words(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     inner[:n] = values
     escaped = inner >= (1 << 59)
     extra = inner[escaped]
-    inner[escaped] = np.arange(len(extra), dtype=np.uint64)
+    inner[escaped] = np.arange(escapes, escapes + len(extra), dtype=np.uint64)
     if n and inner.max() < LEVELS.size:
         need = LEVELS[inner]
     else:
@@ -168,7 +168,12 @@ class ShardWriter:
                 table = np.zeros(int(known[-1]) + 1, np.uint64)
                 table[known] = number
                 number = table
-            words, offsets, extra = pack_words(number[back])
+            parts, n_words, n_extra = [], 0, 0
+            for a in range(0, len(back), CACHED):  # so many numbers that their arrays stay in the processor's cache
+                words, offsets, extra = pack_words(number[back[a : a + CACHED]], n_extra)
+                parts.append((words, offsets.astype(np.int64) + n_words, extra))
+                n_words, n_extra = n_words + len(words), n_extra + len(extra)
+            words, offsets, extra = (np.concatenate(x) for x in zip(*parts, strict=True))
             body = [known[rank].astype("<u4").tobytes(), offsets.astype("<u4").tobytes(), words.astype("<u8").tobytes(), extra.astype("<u8").tobytes()]
             self.segments.append({"at": self.out.tell(), "ids": len(part), "sizes": [len(b) for b in body]})
             for b in body:
