@@ -19,6 +19,11 @@ def words(text: Column) -> Column:
     return F.regexp_extract_all(text, F.lit(WORD), F.lit(0))
 
 
+def let(value: Column, f) -> Column:
+    """f(value), where the value is computed once however often f uses it, and stays so wherever a filter is pushed."""
+    return F.get(F.transform(F.array(value), f), F.lit(0))
+
+
 def n_repeat_words(w: Column) -> Column:
     """Words inside windows of five words that the text has twice or more, the first occurrence included.
 
@@ -39,20 +44,18 @@ def n_repeat_words(w: Column) -> Column:
         """Each start covers the words up to the next start, five at most."""
         return F.aggregate(F.transform(p, lambda x, j: F.least(F.lit(WINDOW), F.coalesce(F.get(p, j + 1) - x, F.lit(WINDOW)))), F.lit(0), lambda a, x: a + x)
 
-    let = lambda value, f: F.get(F.transform(F.array(value), f), F.lit(0))  # noqa: E731  a value that is computed once
     full = let(ordered, lambda s: let(again(s), covered))
     return F.when(F.size(w) < WINDOW + 1, F.lit(0)).when(F.size(F.array_distinct(hashes)) == F.size(w) - (WINDOW - 1), F.lit(0)).otherwise(full)
 
 
-def with_counts(docs: DataFrame, text: str = "text") -> DataFrame:
-    """docs with the lazy inputs of the rules: _text (null: empty) and _words."""
+def with_words(docs: DataFrame, text: str = "text") -> DataFrame:
+    """docs with the inputs of the counts: _text (null: empty) and _words."""
     docs = docs.withColumn("_text", F.coalesce(F.col(f"`{text}`"), F.lit("")))
     return docs.withColumn("_words", words(F.col("_text")))
 
 
-def counts() -> dict[str, Column]:
-    """The base counts, over _text and _words."""
-    t, w = F.col("_text"), F.col("_words")
+def counts(t: Column, w: Column) -> dict[str, Column]:
+    """What the rules look at, of a text and its words."""
     lines = F.filter(F.split(t, "\n", -1), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
     return {
         "n_words": F.size(w),
@@ -75,6 +78,10 @@ class Rule:
     def column(self, known: dict[str, Column]) -> Column:
         return F.coalesce(self.rejects(known), F.lit(False))
 
+    def alone(self, text: Column) -> Column:
+        """The same from the text itself, whose words are computed once."""
+        return let(words(text), lambda w: self.column(counts(text, w)))
+
 
 #: base rules first; the others reject symbol-laden, line-repeating, echoing and oddly long-worded texts.
 BASE = (Rule("few_words", lambda c: c["n_words"] < 10), Rule("repeats", lambda c: 100 * c["n_repeat_words"] > 20 * c["n_words"]))
@@ -92,12 +99,11 @@ def cascade_order(docs: DataFrame, rules: tuple[Rule, ...], text: str = "text",
     sample = [(r[0],) for r in docs.select(F.col(f"`{text}`").cast("string")).take(sample_rows)]
     if not sample:
         return rules
-    few = with_counts(spark.createDataFrame(sample, "text string"))
-    known, found = counts(), []
-    few.agg(F.count_if(F.size("_words") < 0)).collect()  # what every rule needs is compiled once, outside the timing
+    few, t, found = spark.createDataFrame(sample, "text string"), F.coalesce("text", F.lit("")), []
+    few.agg(F.count_if(let(words(t), lambda w: F.size(w) < 0))).collect()  # what every rule needs is compiled once, outside the timing
     for rule in rules:
         began = time.perf_counter()
-        rejected = few.agg(F.count_if(rule.column(known))).first()[0]
+        rejected = few.agg(F.count_if(rule.alone(t))).first()[0]
         found.append((-(rejected + 0.5) / len(sample) / (time.perf_counter() - began), rule.name, rule))
     return tuple(x[2] for x in sorted(found, key=lambda x: x[:2]))
 
@@ -116,8 +122,8 @@ def judge(docs: DataFrame, text: str = "text", ident: str = "doc_id") -> DataFra
     A null text has no words and so fails; repeated rows are judged each; other columns are not read. The order of the
     cascade never changes a verdict, as a text is kept only where every rule passes. Each rule sees the whole text.
     """
-    known = counts()
-    rows = with_counts(docs.select(F.col(f"`{ident}`").alias("doc_id"), F.col(f"`{text}`").alias("text")))
+    known = counts(F.col("_text"), F.col("_words"))
+    rows = with_words(docs.select(F.col(f"`{ident}`").alias("doc_id"), F.col(f"`{text}`").alias("text")))
     own = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
     rows = rows.select("doc_id", "_text", "_words", *(known[c].cast("long").alias(c) for c in own))
     ready = known | {c: F.col(c) for c in own}
@@ -129,7 +135,8 @@ def judge(docs: DataFrame, text: str = "text", ident: str = "doc_id") -> DataFra
 def keep_good(docs: DataFrame, text: str = "text") -> DataFrame:
     """The rows of docs that every rule lets pass; rules run in cascade order and stop at the first that rejects."""
     order = cascade_order(docs, BASE + MORE, text)
-    return with_counts(docs, text).where(verdict(order, counts())).select(*(F.col(f"`{c}`") for c in docs.columns))
+    t = F.coalesce(F.col(f"`{text}`"), F.lit(""))
+    return docs.where(let(words(t), lambda w: verdict(order, counts(t, w))))
 
 
 ORACLE = r"""
