@@ -27,9 +27,9 @@ from .common import components, merge_runs, run_of, write_table
 
 #: Buckets that document frequencies are counted in (2**26: 1,024 parts of 65,536), shingles of a run, and the number of
 #: frequent buckets that may be broadcast (4 bytes each, whatever the corpus): those above the mean of so many.
-PARTS, PART_BUCKETS, RUN_SHINGLES, FREQUENT, LEAST_FREQUENT = 1024, 1 << 16, 1 << 22, 1 << 19, 64
+PARTS, PART_BUCKETS, RUN_SHINGLES, FREQUENT, LEAST_FREQUENT = 1024, 1 << 16, 1 << 20, 1 << 19, 64
 #: Words that a worker remembers the hashes of.
-MEMORY = 500_000
+MEMORY = 250_000
 MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -193,8 +193,9 @@ def key_rows(docs: DataFrame, like: Likeness, often: np.ndarray, light: int, ide
     shared = often.tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        frequent = np.zeros(PARTS * PART_BUCKETS, bool)
-        frequent[np.frombuffer(shared, "<u4")] = True
+        numbers = np.frombuffer(shared, "<u4")
+        frequent = np.zeros(PARTS * PART_BUCKETS // 8, np.uint8)  # a bit each
+        np.bitwise_or.at(frequent, numbers >> 3, (1 << (numbers & 7)).astype(np.uint8))
         for batch in batches:
             sizes, offsets, keys, subsets, sketches, keep = [], [0], [], [], [], []
             for k, x in enumerate(shingle_sets((v.as_py() for v in batch.column(1)), like.width)):
@@ -206,7 +207,8 @@ def key_rows(docs: DataFrame, like: Likeness, often: np.ndarray, light: int, ide
                     mine += [np.array([xxhash.xxh64_intdigest(x[list(c)].tobytes(), seed=size) for size in range(own, n + 1) for c in combinations(range(n), size)], np.uint64)]
                 subsets.append(len(mine[0]) if mine else 0)
                 if n > light or n >= like.least_own(light + 1):  # first shingles, rarest first
-                    often_here = frequent[buckets(x)]
+                    b = buckets(x)
+                    often_here = (frequent[b >> 3] >> (b & 7).astype(np.uint8) & 1).astype(bool)
                     mine.append(np.concatenate((x[~often_here], x[often_here]))[: n - own + 1])
                 keep.append(k)
                 sizes.append(n)

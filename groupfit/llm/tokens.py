@@ -9,7 +9,7 @@ from collections.abc import Callable, Iterable, Iterator
 from itertools import chain, filterfalse
 
 #: Words that one generation of a memory holds; there are two, and the older goes when the younger is full.
-GENERATION = 400_000
+GENERATION = 300_000
 #: Texts whose unknown words are asked for together.
 TEXTS = 64
 
