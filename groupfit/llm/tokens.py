@@ -9,7 +9,7 @@ from collections.abc import Callable, Iterable, Iterator
 from itertools import chain, filterfalse
 
 #: Words that one generation of a memory holds; there are two, and the older goes when the younger is full.
-GENERATION = 300_000
+GENERATION = 400_000
 #: Texts whose unknown words are asked for together.
 TEXTS = 64
 
@@ -66,6 +66,11 @@ class WordMemory:
                     ids[k] = self.young[words[k]]
         return [b"".join(ids) for ids in found]
 
+    def recall(self, word: str | bytes) -> bytes | None:
+        """The ids of a word, if it is remembered."""
+        ids = self.young.get(word)
+        return self.old.get(word) if ids is None else ids
+
     def stream(self, texts: Iterable[str | None]) -> Iterator[bytes]:
         """The ids of each text (null: empty), in order."""
         waiting: list[str] = []
@@ -85,17 +90,24 @@ def alphabet() -> dict[int, int]:
     return {b: b if b in visible else next(others) for b in range(256)}
 
 
+#: Marks that stand behind letters as one match, however many there are.
+TAIL = "!#$%&*,.:;<>?|"
+
+
 class Matches:
-    """Ids of what a pre-tokenizer's pattern matches, each made once by the library's model."""
+    """Ids of what a pre-tokenizer's pattern matches, by the library's model; ``one`` remembers them, ``fresh`` does not."""
 
     def __init__(self, model: object):
         self.model, self.letters, self.known = model, alphabet(), {}
 
+    def fresh(self, match: str) -> bytes:
+        plain = match if match.isascii() and match.isalnum() else match.encode().decode("latin-1").translate(self.letters)
+        return array("I", [x.id for x in self.model.tokenize(plain)]).tobytes()
+
     def one(self, match: str) -> bytes:
         ids = self.known.get(match)
         if ids is None:
-            plain = match if match.isascii() and match.isalnum() else match.encode().decode("latin-1").translate(self.letters)
-            ids = self.known[match] = array("I", [x.id for x in self.model.tokenize(plain)]).tobytes()
+            ids = self.known[match] = self.fresh(match)
         return ids
 
     def __call__(self, matches: list[str]) -> bytes:
@@ -133,19 +145,21 @@ def dropping(path: str) -> WordMemory:
         texts = [w.decode() for w in words]
         odd = [x for x in texts if not plain(x)]
         rest = iter(t.encode_batch_fast(odd, add_special_tokens=False) if odd else ())
-        one, out = ids.one, []
-        for x in texts:
+        one, fresh, out = ids.one, ids.fresh, []
+        for x, w in zip(texts, words, strict=True):
             if not plain(x):
                 out.append(array("I", next(rest).ids).tobytes())
-            elif (low := x.lower()).isalpha():
-                out.append(one(low))
+            elif (low := x.lower()).isalpha():  # the memory of words keeps it
+                out.append(fresh(low))
             elif low[-1] in ".," and (body := low[:-1]).isalpha():
-                out.append(one(body) + one(low[-1]))
+                out.append((recall(w[:-1]) or fresh(body)) + one(low[-1]))
             else:
                 out.append(ids(cut(low)))
         return out
 
-    return WordMemory(library, blank_words)
+    known = WordMemory(library, blank_words)
+    recall = known.recall
+    return known
 
 
 def byte_level(path: str, pattern: str) -> WordMemory:
@@ -156,17 +170,21 @@ def byte_level(path: str, pattern: str) -> WordMemory:
 
     def library(words: list[str]) -> list[bytes]:
         ids.trim()
-        one, out = ids.one, []
+        one, fresh, out = ids.one, ids.fresh, []
         for w in words:
-            if w.isalpha():  # letters only: one match with its space, as is the mark behind letters
-                out.append(one(" " + w))
-            elif w[-1:] in (".", ",") and w[:-1].isalpha():
-                out.append(one(" " + w[:-1]) + one(w[-1]))
+            if w.isalpha():  # letters only: one match with its space, as are the marks behind letters; the memory of words keeps it
+                out.append(fresh(" " + w))
+            elif (body := w.rstrip(TAIL)).isalpha():
+                out.append((recall(body) or fresh(" " + body)) + one(w[len(body) :]))
+            elif w[:1] == "\n" and w[1:].isalpha():
+                out.append(one("\n") + fresh(w[1:]))
             else:
                 out.append(ids(cut(w[1:] if w[:1] == START else w if w[:1] == "\n" else " " + w)))
         return out
 
-    return WordMemory(library, visible_words)
+    known = WordMemory(library, visible_words)
+    recall = known.recall
+    return known
 
 
 def load(path: str) -> object:
