@@ -36,7 +36,7 @@ END_ID = 2
 def pack_words(values: np.ndarray, escapes: int = 0) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(words, words before each block, escaped numbers) of unsigned 64-bit values.
 
-    ``escapes`` numbers have been escaped before. All blocks step forward together: each step takes, in every block, the selector that packs most of what is next.
+    ``escapes`` numbers have been escaped before. Each word takes the selector that packs most of what is next in its block.
     """
     n = len(values)
     blocks = -(-n // BLOCK)
@@ -56,7 +56,7 @@ def pack_words(values: np.ndarray, escapes: int = 0) -> tuple[np.ndarray, np.nda
     choice = np.full((blocks, BLOCK), 16, np.uint8)
     top, have = need.reshape(blocks, BLOCK), 1  # top[:, i]: the most of ``have`` numbers from i on; behind the end they are 0
     rest = np.arange(blocks)
-    for s in range(15, 0, -1):  # selectors from few numbers to many: the last that fits packs most
+    for s in range(15, 0, -1):  # selectors from few numbers to many: where one fits, all before it did, so each takes one step down
         while have < COUNTS[s]:
             step = min(have, int(COUNTS[s]) - have)
             wider = top.copy()
@@ -64,28 +64,22 @@ def pack_words(values: np.ndarray, escapes: int = 0) -> tuple[np.ndarray, np.nda
             top, have = wider, have + step
         fits = top <= WIDTHS.index(int(BITS[s]))
         if rest.size == blocks:
-            choice[fits] = s
+            choice -= fits.view(np.uint8)
         else:
-            part = choice[rest]
-            part[fits] = s
-            choice[rest] = part
+            choice[rest] -= fits.view(np.uint8)
         # Where a selector fits nowhere in a block, none that packs more does.
         on = fits.any(axis=1)
         if not on.all():
             rest, top = rest[on], top[on]
     choice[choice == 16] = 0  # an escape, unless something fits
-    pointer, live = np.zeros(blocks, np.int64), np.arange(blocks)
-    starts, owners = [], []
-    while len(live):
-        at = pointer[live]
-        starts.append(at)
-        owners.append(live)
-        pointer[live] = at + COUNTS[choice[live, at]]
-        live = live[pointer[live] < width[live]]
-    start = np.concatenate(starts) if starts else np.zeros(0, np.int64)
-    owner = np.concatenate(owners) if owners else np.zeros(0, np.int64)
-    order = np.lexsort((start, owner))
-    start, owner = start[order], owner[order]
+    jump, heads = COUNTS.astype(np.uint8)[choice].tobytes(), array("q")
+    for b in range(blocks):
+        at = b * BLOCK
+        end = at + int(width[b])
+        while at < end:
+            heads.append(at)
+            at += jump[at]
+    owner, start = np.divmod(np.frombuffer(heads, np.int64), BLOCK)
     selector = choice[owner, start]
     words = selector.astype(np.uint64) << np.uint64(60)
     flat = v.reshape(-1)
