@@ -209,3 +209,44 @@ def test_main_text(spark):
     got = {r.page_id: r.text for r in page_text.extract(df).collect()}
     assert got[0] == "Head & tail\n\nOne two bold\n\nThree\n\na\n\nb" and got[1] == got[2] == ""
     assert all(got[k] == f"Text {k} of its own" for k in range(3, 9))
+
+
+def test_pipeline_equals_brute_force(spark, tmp_path):
+    import corpus_pipeline
+    from tokenizers import Tokenizer
+
+    rng = random.Random(5)
+    plain = [" ".join(f"word{rng.choice('abcdefgh')}{rng.randint(0, 400)}" for _ in range(60)) for _ in range(30)]
+    texts = [None, "", "too short", *plain, plain[0], plain[1].replace(" ", "  "), plain[2] + " more", plain[3].upper(), plain[4] + " new words " + plain[5], LONG, LONG + " x"]
+    rows = [(k, t, "en", "s", len(t or "")) for k, t in enumerate(texts)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long")
+    docs.write.parquet(f"{tmp_path}/documents.parquet")
+    kept = {r.doc_id for r in quality.judge(docs).collect() if r.kept}
+    left = {}
+    for k, t in sorted(((k, t) for k, t in enumerate(texts) if k in kept), key=lambda x: (-len(x[1]), x[0])):
+        left.setdefault(flat(t), k)
+    sets = {}
+    for k in sorted(left.values()):
+        w = WORDS.findall("".join(c.lower() if c.isascii() else c for c in texts[k]))
+        sets[k] = {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))}
+    least = {k: k for k in sets}
+    while True:
+        links = [(a, b) for a in sets for b in sets if a < b and least[a] != least[b] and 100 * len(sets[a] & sets[b]) >= 80 * len(sets[a] | sets[b])]
+        if not links:
+            break
+        for a, b in links:
+            low, high = sorted((least[a], least[b]))
+            least = {k: low if v == high else v for k, v in least.items()}
+    t = Tokenizer.from_file(P.path("word_bpe_49k.json"))
+    want = {}
+    for k in set(least.values()):
+        ids = [*t.encode(texts[k], add_special_tokens=False).ids, 1]
+        for piece, at in enumerate(range(0, len(ids), 4096)):
+            want[k, piece] = (at, len(ids[at : at + 4096]), zlib.crc32(np.array(ids[at : at + 4096], "<u4").tobytes()))
+    got = corpus_pipeline.run(spark, str(tmp_path)).collect()
+    assert {(r.doc_id, r.piece): (r.start, r.length, r.ids_crc32) for r in got} == want and len(got) == len(want)
+    filled = {}
+    for r in sorted(got, key=lambda r: (r.sequence_id, r.offset)):
+        assert r.offset == filled.get(r.sequence_id, 0)
+        filled[r.sequence_id] = r.offset + r.length
+    assert max(filled.values()) <= 4096 and 0 < len(least) < len(kept) and len(set(least.values())) < len(least)
