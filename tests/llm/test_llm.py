@@ -211,6 +211,22 @@ def test_main_text(spark):
     assert all(got[k] == f"Text {k} of its own" for k in range(3, 9))
 
 
+def test_article_text_follows_the_template(spark):
+    page = "<body><article><p>Read this with care</p><h2 id=related-work>Part {0}</h2><section id=social-impact>Found {0}</section><p class=x>More {0}</p></article></body>"
+    df = spark.createDataFrame([(k, f"http://a/{k}", page.format(k)) for k in range(5)], "page_id long, url string, html string")
+    got = {r.page_id: r.text for r in page_text.extract(df).collect()}
+    assert got == {k: f"Part {k}\n\nFound {k}\n\nMore {k}" for k in range(5)}
+
+
+def test_classes_keep_order_and_nest():
+    t = page_text.Template([(1, 10, 5), (2, 10, 5), (3, 11, 4), (4, 11, 4)], [(10, 11)])
+    assert t.classes == {1: 10, 2: 10}
+    t = page_text.Template([(1, 10, 5), (2, 10, 5), (3, 11, 4), (4, 11, 4)])
+    assert t.walk([1, 3, 4, 2], [0, 0, 0, 0])[1] == set() and t.walk([1, 3, 2, 4], [0, 0, 0, 0])[1] == {(10, 11)}
+    ranks = [dict((k[0], v[0]) for k, v in page_text._ranked({"paths": p, "texts": [0, 0]}, b"", page_text.Template([(1, 10, 5), (2, 10, 5)]))) for p in ([1, 2], [2, 1])]
+    assert ranks == [{1: 0, 2: 1}, {2: 0, 1: 1}]
+
+
 def test_pipeline_equals_brute_force(spark, tmp_path):
     import corpus_pipeline
     from tokenizers import Tokenizer
