@@ -226,7 +226,7 @@ SEQUENCE = "host string, body binary, page struct<whole:binary,paths:array<bigin
 
 
 def sequences(pages: DataFrame, url: str, source: str) -> DataFrame:
-    """Written (host, body, page): the tokens of each page of a host in order. Repeated rows count once."""
+    """Written (host, body, page): the tokens of each different page of a host in order. Pages with equal unmarked blocks are copies and count once."""
     kind = pa.struct([("whole", pa.binary()), *((n, pa.list_(pa.int64())) for n in ("paths", "texts")), *((n, pa.list_(pa.int32())) for n in ("chars", "linked", "marked"))])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -237,7 +237,7 @@ def sequences(pages: DataFrame, url: str, source: str) -> DataFrame:
                 if all(b.dropped for b in found):
                     continue
                 paths, texts = [number(b.path) for b in found], [number(b.path, b.text) for b in found]
-                body = xxhash.xxh128_digest(repr((link, texts)))
+                body = xxhash.xxh128_digest(repr([t for t, b in zip(texts, found, strict=True) if not b.dropped]))
                 page = {"whole": xxhash.xxh128_digest(repr(texts)), "paths": paths, "texts": texts, "chars": [len(b.text) for b in found], "linked": [b.linked for b in found], "marked": [b.dropped for b in found]}
                 key = (split_url(link)[0], body)
                 if key not in rows or page["whole"] < rows[key]["whole"]:

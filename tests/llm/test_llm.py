@@ -227,6 +227,15 @@ def test_classes_keep_order_and_nest():
     assert ranks == [{1: 0, 2: 1}, {2: 0, 1: 1}]
 
 
+def test_copies_are_no_template(spark):
+    other = "<body><div class=top>Same on all</div><div class=story>Text {0} of its own</div><div class=tail>End of all</div></body>"
+    rows = [(k, "http://a/x", other.format(0)) for k in range(6)] + [(k, f"http://a/{k}", other.format(k)) for k in range(6, 9)]
+    rows += [(k, "http://b/x", f"<script>track({k})</script>" + other.format("b")) for k in range(9, 13)] + [(13, None, other.format("c")), (14, None, other.format("c")), (15, None, other.format("c"))]
+    got = {r.page_id: r.text for r in page_text.extract(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert all(got[k] == f"Text {0 if k < 6 else k} of its own" for k in range(9))
+    assert all(got[k] == f"Same on all\n\nText {'b' if k < 13 else 'c'} of its own\n\nEnd of all" for k in range(9, 16))
+
+
 def test_pipeline_equals_brute_force(spark, tmp_path):
     import corpus_pipeline
     from tokenizers import Tokenizer
