@@ -21,7 +21,7 @@ def configs(**axes):
 
 
 LR = configs(rate=(1.0, 0.5, 0.1), l1=(1.0, 0.5, 0.1, 0.05))
-NET = configs(rate=(1e-2, 1e-3), l2=(0.0, 1e-3))
+NET = configs(rate=(1e-2, 1e-3, 1e-4, 1e-5), l2=(0.0, 1e-3, 1e-2))
 TREES = configs(rate=(1.0, 0.5, 0.1, 0.05), leaves=(7, 15, 31))
 
 
@@ -53,14 +53,14 @@ def _lr(scheme, mode="hybrid", solver="lbfgs", grid=None, epochs=10):
     return run
 
 
-def _gbdt(scheme, mode="hybrid", placement="wrap", rounds=3, grid=None):
+def _gbdt(scheme, mode="hybrid", placement="wrap", rounds=10, grid=None):
     def run(spark, sf_dir):
-        return rounded(E.best_per_group(E.fit_grouped(binned_matrix(spark, sf_dir, scheme), Boosting(), grid or TREES[:3], rounds, mode, placement=placement)))
+        return rounded(E.best_per_group(E.fit_grouped(binned_matrix(spark, sf_dir, scheme), Boosting(), grid or TREES, rounds, mode, placement=placement)))
 
     return run
 
 
-def _net(learner, frame, mode="hybrid", epochs=1):
+def _net(learner, frame, mode="hybrid", epochs=10):
     def run(spark, sf_dir):
         return rounded(E.best_per_group(E.fit_grouped(frame(spark, sf_dir), learner, NET, epochs, mode)))
 
@@ -141,7 +141,7 @@ def quality_by_lang(spark, sf_dir):
     x = F.array(F.least(n / 5000.0, F.lit(4.0)), F.regexp_count("text", F.lit("[0-9]")) / n, 10 * F.regexp_count("text", F.lit("[#*$%&|<>]")) / n, 10 * F.regexp_count("text", F.lit("\n")) / n, F.regexp_count("text", F.lit("[A-Z]")) / n, F.lit(1.0))
     rows = assign_groups(docs.withColumn("x", x), "lang").select(F.col("doc_id").cast("string").alias("row_key"), "group_id", "x", F.col("quality").cast("double").alias("y"))
     rows = rows.withColumn("is_valid", h32(F.concat(F.lit("valid:"), "row_key")) % 100 < 10)
-    return rounded(E.best_per_group(E.fit_grouped(rows, Logistic(), LR[:4], 10)))
+    return rounded(E.best_per_group(E.fit_grouped(rows, Logistic(), LR, 10)))
 
 
 def events_by_user(spark, sf_dir):
@@ -152,7 +152,7 @@ def events_by_user(spark, sf_dir):
     x = F.array(F.hour("ts") / 24.0, F.coalesce("value", F.lit(0.0)) / 100.0, F.coalesce(F.get_json_object("props", "$.k").cast("double"), F.lit(0.0)) / 100.0, F.lit(1.0))
     key = F.col("event_id").cast("string")
     rows = e.where("user_id is not null").select(key.alias("row_key"), F.col("user_id").alias("group_id"), x.alias("x"), (F.col("event_type") == "error").cast("double").alias("y"), (h32(F.concat(F.lit("valid:"), key)) % 100 < 10).alias("is_valid"))
-    return rounded(E.best_per_group(E.fit_grouped(rows, Logistic(), LR[:4], 5)))
+    return rounded(E.best_per_group(E.fit_grouped(rows, Logistic(), LR, 10)))
 
 
 def lr_logloss_epoch(spark, sf_dir):

@@ -123,3 +123,22 @@ def test_streamed_counts_and_models(spark, tmp_path):
         part = rows.where(F.col("group_id") == g).orderBy("key").toPandas()
         want, _ = learner.visit(*learner.init(2, [config]), np.stack(part["x"].to_numpy()), part["y"].to_numpy(), [config])
         assert np.allclose(theta, want[0])
+
+
+def test_workloads_search_whole_grids(spark, monkeypatch):
+    from groupfit.queries import learning as L
+
+    seen = {}
+
+    def fit(df, learner, configs, epochs=10, *a, **kw):
+        seen[name] = ({tuple(v for k, v in c.items() if k != "config_id") for c in configs}, epochs)
+        raise StopIteration
+
+    monkeypatch.setattr(L.E, "fit_grouped", fit)
+    rates = (1.0, 0.5, 0.1, 0.05)
+    trees, nets, lr = ({(a, b) for a in x for b in y} for x, y in ((rates, (7, 15, 31)), ((1e-2, 1e-3, 1e-4, 1e-5), (0.0, 1e-3, 1e-2)), (rates[:3], rates)))
+    want = dict.fromkeys(("gbdt_country", "gbdt_partner", "gbdt_device", "gbdt_even"), trees) | dict.fromkeys(("unet_city", "mlp_device", "fit_mop", "fit_dp_sgd"), nets) | dict.fromkeys(("quality_by_lang", "events_by_user"), lr)
+    for name in want:
+        with pytest.raises(StopIteration):
+            L.QUERIES[name](spark, SF)
+    assert seen == {k: (v, 10) for k, v in want.items()}
