@@ -99,11 +99,11 @@ def _order(spark, sf_dir, epoch=None):
 
 
 def shuffle_order(spark, sf_dir):
-    return _order(spark, sf_dir).where("pos < 5").select("group_id", "pos", "row_key")
+    return _order(spark, sf_dir).select("group_id", "pos", "row_key")
 
 
 def reshuffle_order(spark, sf_dir):
-    return _order(spark, sf_dir, 3).where("pos < 5").select("group_id", "pos", "row_key")
+    return _order(spark, sf_dir, 3).select("group_id", "pos", "row_key")
 
 
 def minibatch_sizes(spark, sf_dir):

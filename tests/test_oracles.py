@@ -32,6 +32,21 @@ def test_query_equals_sql(spark, duck, name):
     assert got == sorted(tuple(plain(r[i]) for i in at) for r in rel.fetchall())
 
 
+@pytest.mark.parametrize("name, seed", [("shuffle_order", "order0:"), ("reshuffle_order", "order0:3:")])
+def test_order_has_every_row(spark, duck, name, seed):
+    from hashlib import md5
+
+    from groupfit.queries.spec import lines
+
+    groups = {}
+    for r in lines(spark, SF).select("group_id", "row_key").collect():
+        groups.setdefault(r.group_id, []).append(r.row_key)
+    place = lambda k: (int(md5((seed + k).encode()).hexdigest()[:8], 16), k)
+    got = {tuple(r) for r in entry.queries()[name](spark, SF).select("group_id", "pos", "row_key").collect()}
+    assert got == {(g, i, k) for g, keys in groups.items() for i, k in enumerate(sorted(keys, key=place))}
+    assert {r for r in got if r[1] < 5} == set(duck.sql(f"SELECT group_id, pos, row_key FROM ({entry.oracle_sql()[name]})").fetchall())
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() > 0
 
