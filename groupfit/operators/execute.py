@@ -68,7 +68,7 @@ def train_whole(learner, pdf: pd.DataFrame, configs: list[dict], epochs: int) ->
     x, y, valid = _matrices(pdf)
     tx, ty = x[~valid], y[~valid]
     if isinstance(learner, Boosting):
-        theta = [learner.fit(tx.astype(int), ty, c, epochs) for c in configs]
+        theta = [learner.fit(tx.astype(int), ty, c, epochs, int(pdf["group_id"].iloc[0])) for c in configs]
     else:
         theta, states = learner.init(x.shape[1], configs)
         for _ in range(epochs):
@@ -198,6 +198,8 @@ class CutGroups:
             def task(pdf: pd.DataFrame) -> pd.DataFrame:
                 x, y, valid = _matrices(pdf)
                 bx, ty, g = x[~valid].astype(int), y[~valid], int(pdf["group_id"].iloc[0])
+                on = learner.drawn(len(ty), g, int(pdf["shard_id"].iloc[0]), epoch)
+                bx, ty = bx[on], ty[on]
                 rows = []
                 for c in range(len(configs)):
                     if (g, c) in wanted:

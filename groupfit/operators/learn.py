@@ -219,12 +219,21 @@ class Boosting:
     """Sampling pattern: trees from merged histograms. A configuration has ``rate`` and ``leaves``.
 
     Features are bins, small whole numbers. A tree grows level by level; in a level the leaves with the greatest gains split
-    first, until ``leaves`` are there. Ties go to the lowest leaf, feature and bin.
+    first, until ``leaves`` are there. Ties go to the lowest leaf, feature and bin. With ``sample`` below 1 a round's histograms
+    and leaf values are estimates from a share of the rows, which each shard draws for itself anew in every round.
     """
 
     bins: int = 16
+    sample: float = 1.0
+    seed: int = 0
     pattern: str = "sampling"
 
+    def drawn(self, n: int, *key: int) -> np.ndarray:
+        """Which of n rows the statistics of ``key`` (group, shard, round) are taken from: the same in every level of a round."""
+        if self.sample >= 1:
+            return np.ones(n, bool)
+        return np.random.default_rng([self.seed, *(k & 0xFFFFFFFF for k in key)]).random(n) < self.sample
+
     def histograms(self, bins_x: np.ndarray, leaf: np.ndarray, g: np.ndarray, h: np.ndarray, n_leaves: int) -> np.ndarray:
         """(leaf, feature, bin, [sum g, sum h, count]): what a shard ships, whatever its number of rows."""
         out = np.zeros((n_leaves, bins_x.shape[1], self.bins, 3))
@@ -232,7 +241,7 @@ class Boosting:
             at = leaf * self.bins + bins_x[:, f]
             for k, v in enumerate((g, h, None)):
                 out[:, f, :, k] = np.bincount(at, v, minlength=n_leaves * self.bins)[: n_leaves * self.bins].reshape(n_leaves, self.bins)
-        return out
+        return out / self.sample if self.sample < 1 else out
 
     def best_splits(self, hist: np.ndarray) -> list[tuple[float, int, int, int]]:
         """(gain, leaf, feature, bin) of each leaf's best split, where there is one; rows up to the bin go left."""
@@ -281,16 +290,17 @@ class Boosting:
             out += np.asarray(values)[self.leaves(splits, bins_x)]
         return out
 
-    def fit(self, bins_x: np.ndarray, y: np.ndarray, config: dict, rounds: int) -> list:
+    def fit(self, bins_x: np.ndarray, y: np.ndarray, config: dict, rounds: int, group: int = 0) -> list:
         trees: list = []
         margin = np.zeros(len(y))
-        for _ in range(rounds):
+        for k in range(rounds):
             p = sigmoid(margin)
-            g, h = p - y, p * (1 - p)
-            splits = self.grow(lambda s, n, g=g, h=h: self.histograms(bins_x, self.leaves(s, bins_x), g, h, n), int(config["leaves"]))
+            on = self.drawn(len(y), group, 0, k)
+            g, h, x = (p - y)[on], (p * (1 - p))[on], bins_x[on]
+            splits = self.grow(lambda s, n, g=g, h=h, x=x: self.histograms(x, self.leaves(s, x), g, h, n), int(config["leaves"]))
             leaf = self.leaves(splits, bins_x)
             n = len(splits) + 1
-            total = np.stack([np.bincount(leaf, v, minlength=n) for v in (g, h, np.ones(len(y)))], axis=1)
+            total = np.stack([np.bincount(leaf[on], v, minlength=n) for v in (g, h, np.ones(len(g)))], axis=1) / min(self.sample, 1.0)
             trees.append((splits, self.values(total, config["rate"]).tolist()))
             margin += np.asarray(trees[-1][1])[leaf]
         return trees

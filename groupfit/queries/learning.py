@@ -53,9 +53,9 @@ def _lr(scheme, mode="hybrid", solver="lbfgs", grid=None, epochs=10):
     return run
 
 
-def _gbdt(scheme, mode="hybrid", placement="wrap", rounds=10, grid=None):
+def _gbdt(scheme, mode="hybrid", placement="wrap", rounds=10, grid=None, sample=1.0):
     def run(spark, sf_dir):
-        return rounded(E.best_per_group(E.fit_grouped(binned_matrix(spark, sf_dir, scheme), Boosting(), grid or TREES, rounds, mode, placement=placement)))
+        return rounded(E.best_per_group(E.fit_grouped(binned_matrix(spark, sf_dir, scheme), Boosting(sample=sample), grid or TREES, rounds, mode, placement=placement)))
 
     return run
 
@@ -173,7 +173,7 @@ QUERIES = {f.__name__: f for f in (bgd_epoch2, accum_partials, mode_agreement, p
 QUERIES |= {
     "bgd_epoch1": _bgd(1, "hybrid"), "accum_epoch": _bgd(2, "dp"), "fit_serial": _bgd(2, "serial"), "fit_gtp": _bgd(2, "gtp"), "fit_mtp": _bgd(2, "mtp"), "fit_sp": _bgd(2, "sp"),
     "lr_lbfgs_country": _lr("country18"), "lr_lbfgs_partner": _lr("partner280"), "gbdt_country": _gbdt("country18"), "gbdt_partner": _gbdt("partner280"), "gbdt_device": _gbdt("device2"),
-    "gbdt_even": _gbdt("device2", placement="even"), "mlp_device": _net(Network(), clicks("device2")), "unet_city": _net(Segmenter(), windows), "fit_dp_sgd": _net(Network(solver="sgd"), clicks("country18"), "dp"), "fit_mop": _net(Network(), clicks("uniform"), "mop"),
+    "gbdt_sampled": _gbdt("country18", sample=0.5), "gbdt_even": _gbdt("device2", placement="even"), "mlp_device": _net(Network(), clicks("device2")), "unet_city": _net(Segmenter(), windows), "fit_dp_sgd": _net(Network(solver="sgd"), clicks("country18"), "dp"), "fit_mop": _net(Network(), clicks("uniform"), "mop"),
 }
 
 _GRADS = ", ".join(f"avg((1 / (1 + exp(-z)) - y) * x[{k}])" for k in range(1, S.WIDTH + 1))

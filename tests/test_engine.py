@@ -56,6 +56,28 @@ def test_boosting_from_merged_histograms_equals_whole():
     assert (((b.margins(trees, x) > 0) == (x[:, 1] > 7)).mean()) > 0.99
 
 
+def test_boosting_from_samples(spark):
+    from pyspark.sql import functions as F
+
+    from groupfit.operators import execute as E
+
+    rng = np.random.default_rng(7)
+    x, y = rng.integers(0, 16, (4000, 3)), (rng.random(4000) > 0.5).astype(float)
+    b, seen = Boosting(sample=0.25), []
+    assert (b.drawn(4000, 1, 0, 0) == b.drawn(4000, 1, 0, 0)).all() and (b.drawn(4000, 1, 0, 0) != b.drawn(4000, 1, 1, 0)).any() and (b.drawn(4000, 1, 0, 0) != b.drawn(4000, 1, 0, 1)).any()
+    b.histograms = lambda *a: seen.append(len(a[0])) or Boosting.histograms(b, *a)
+    b.fit(x, y, {"rate": 0.5, "leaves": 3}, 1)
+    assert 900 < seen[0] < 1100
+    on = b.drawn(4000, 0, 0, 0)
+    one = b.histograms(x[on], np.zeros(on.sum(), int), y[on] - 0.5, np.full(on.sum(), 0.25), 1)
+    assert abs(one[0, 0, :, 2].sum() - 4000) < 400 and abs(one[0, 0, :, 1].sum() - 1000) < 100
+    bits = [((F.col("id") * k) % 16).cast("double") for k in (1, 3, 7)]
+    rows = spark.range(2000).select(F.col("id").cast("string").alias("row_key"), F.when(F.col("id") < 1800, 1).otherwise(2).cast("long").alias("group_id"), F.array(*bits).alias("x"), (F.col("id") % 16 > 7).cast("double").alias("y"), (F.col("id") % 10 == 3).alias("is_valid"))
+    for mode in ("gtp", "hybrid"):
+        whole, part = ({r.group_id: r for r in E.fit_grouped(rows, Boosting(sample=share), [{"config_id": 1, "rate": 0.5, "leaves": 3}], 2, mode).collect()} for share in (1.0, 0.25))
+        assert part[1].theta != whole[1].theta and part[1].n_train == whole[1].n_train and part[1].n_right > 0.9 * part[1].n_valid
+
+
 def test_wrapped_placements_cover_rows_once(spark):
     rng = random.Random(5)
     for rule in ("isolated", "relaxed"):
