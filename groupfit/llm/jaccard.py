@@ -328,13 +328,8 @@ def verified(pairs: DataFrame, docs: DataFrame, like: Likeness, ident: str, text
     return write_table(both.mapInArrow(check, "u long, v long"), "links")
 
 
-def link_documents(docs: DataFrame, like: Likeness = Likeness(), text: str = "text", ident: str = "doc_id") -> DataFrame:
-    """Per row: doc_id, n_shingles, component_id (the least doc_id that links reach).
-
-    Null texts and texts without words have no shingles and link with nothing. Rows with a null doc_id stand alone and have a
-    null component. Rows that repeat a doc_id are one node of the graph, whose set is that of the least fingerprint among
-    them. Other columns are not read; an empty table gives no rows. There is no cap on lists, candidates or links.
-    """
+def _link(docs: DataFrame, like: Likeness, text: str, ident: str) -> DataFrame:
+    """``link_documents`` where a doc_id has one text."""
     rows = set_rows(docs, like, ident, text)
     each = rows.where("part is null").select("doc_id", "n", "a", "b")
     total = each.agg(F.sum(F.col("n").cast("long"))).first()[0] or 0
@@ -362,7 +357,46 @@ def link_documents(docs: DataFrame, like: Likeness = Likeness(), text: str = "te
     return out.select("doc_id", F.col("n").cast("long").alias("n_shingles"), F.coalesce("_component", "doc_id").alias("component_id"))
 
 
+def names_repeat(docs: DataFrame, text: str, ident: str) -> bool:
+    """Whether any doc_id stands for different texts."""
+    h = F.xxhash64(F.coalesce(F.col(f"`{text}`"), F.lit("")))
+    return not docs.where(F.col(f"`{ident}`").isNotNull()).groupBy(F.col(f"`{ident}`")).agg(F.min(h).alias("low"), F.max(h).alias("high")).where("low <> high").limit(1).isEmpty()
+
+
+def with_nodes(docs: DataFrame, text: str, ident: str) -> DataFrame:
+    """docs with ``_node``, a number of doc_id and text together; null where doc_id is."""
+    return docs.withColumn("_node", F.when(F.col(f"`{ident}`").isNotNull(), F.xxhash64(F.col(f"`{ident}`"), F.coalesce(F.col(f"`{text}`"), F.lit("")))))
+
+
+def named(nodes: DataFrame, found: DataFrame, ident: str) -> tuple[DataFrame, DataFrame]:
+    """((_node, name, n_shingles, _part) of each node, (_part, least: the least name and node) of each component)."""
+    names = nodes.where("_node is not null").select("_node", F.col(f"`{ident}`").cast("long").alias("name")).distinct()
+    each = found.where("doc_id is not null").select(F.col("doc_id").alias("_node"), "n_shingles", F.col("component_id").alias("_part")).distinct().join(names, "_node")
+    return each, each.groupBy("_part").agg(F.min(F.struct("name", "_node")).alias("least"))
+
+
+def link_documents(docs: DataFrame, like: Likeness = Likeness(), text: str = "text", ident: str = "doc_id") -> DataFrame:
+    """Per row: doc_id, n_shingles, component_id (the least doc_id that links reach).
+
+    Null texts and texts without words have no shingles and link with nothing. Rows with a null doc_id stand alone and have a
+    null component. Rows that repeat a doc_id and its text are one node of the graph; rows that share a doc_id but differ in text
+    are nodes of their own. Other columns are not read; an empty table gives no rows. There is no cap on lists or candidates.
+    """
+    if not names_repeat(docs, text, ident):
+        return _link(docs, like, text, ident)
+    nodes = with_nodes(docs, text, ident)
+    found = write_table(_link(nodes, like, text, "_node"), "named")
+    each, least = named(nodes, found, ident)
+    labels = each.join(least, "_part").select("_node", "name", F.col("least.name").alias("component_id"))
+    return found.withColumnRenamed("doc_id", "_node").drop("component_id").join(labels, "_node", "left").select(F.col("name").alias("doc_id"), "n_shingles", "component_id")
+
+
 def keep_one_each(docs: DataFrame, like: Likeness = Likeness(), text: str = "text", ident: str = "doc_id") -> DataFrame:
-    """The rows of docs that stand alone or are the least of their component, with all their columns."""
-    found = link_documents(docs, like, text, ident).where("doc_id is not null and component_id <> doc_id").select(F.col("doc_id").alias("_gone")).distinct()
+    """The rows of docs that stand alone or are the least of their component (by doc_id, then text), with all their columns."""
+    if names_repeat(docs, text, ident):
+        nodes = with_nodes(docs, text, ident)
+        each, least = named(nodes, write_table(_link(nodes, like, text, "_node"), "named"), ident)
+        gone = each.join(least, "_part").where("_node <> least._node").select(F.col("_node").alias("_gone"))
+        return nodes.join(gone, F.col("_node") == F.col("_gone"), "left_anti").drop("_node")
+    found = _link(docs, like, text, ident).where("doc_id is not null and component_id <> doc_id").select(F.col("doc_id").alias("_gone")).distinct()
     return docs.join(found, F.col(f"`{ident}`") == F.col("_gone"), "left_anti")

@@ -193,6 +193,16 @@ def test_links_of_awkward_rows(docs, none):
     assert by[4] == by[5] == by[12] == 3 and by[7] == 6 and by[None] is None and by[0] == 0
 
 
+def test_rows_that_share_a_doc_id(spark):
+    words = lambda k: " ".join(f"w{k}x{i}" for i in range(60))
+    rows = [(1, words(1)), (5, words(1) + " more"), (5, words(2)), (5, words(2)), (7, words(2) + " more"), (9, words(3)), (None, words(1))]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = jaccard.keep_one_each(df)
+    assert kept.columns == df.columns and sorted(map(str, map(tuple, kept.collect()))) == sorted(map(str, [rows[k] for k in (0, 2, 3, 5, 6)]))
+    got = sorted(((r.doc_id, r.component_id) for r in jaccard.link_documents(df).collect()), key=str)
+    assert got == sorted([(1, 1), (5, 1), (5, 5), (5, 5), (7, 5), (9, 9), (None, None)], key=str)
+
+
 def test_archives(spark):
     pages = [(3, "http://a/\r\n%", "<p>é</p>"), (1, None, "<p>é</p>"), (2, "u", None), (5, "u", ""), (5, "u", ""), (None, "u", "z"), (9, "u", "z" * 100_000)]
     df = spark.createDataFrame(pages, "page_id long, url string, html string")
