@@ -31,7 +31,8 @@ def pieces(formatted: Column) -> Column:
     """The raw (role, text) of each turn, null where the grammar does not hold; no text gives no turn."""
     whole = F.split(formatted, r"(?<=\Q[/INST]</s>\E)\n", -1)
     part = lambda x, k: F.regexp_extract(x, r"(?s)^<s>(.*?)\[INST\](.*?)\[/INST\]</s>$", k)
-    good = lambda x: x.rlike(r"(?s)^<s>(?:(?!</?s>|\[/?INST\]).)*\[INST\](?:(?!</?s>|\[/?INST\]).)*\[/INST\]</s>$")
+    # Possessive loops run without recursion, however long a text is; what they give up to never starts a control string.
+    good = lambda x: x.rlike(r"(?s)^<s>(?:(?!</?s>|\[/?INST\]).)*+\[INST\](?:(?!</?s>|\[/?INST\]).)*+\[/INST\]</s>$")
     return F.transform(F.filter(whole, lambda x: x != ""), lambda x: F.when(good(x), F.struct(part(x, 1).alias("role"), part(x, 2).alias("text"))))
 
 

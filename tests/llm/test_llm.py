@@ -69,6 +69,15 @@ def test_chats_parse_back(spark):
     assert chat.digest_chats(df.where("false")).count() == 0
 
 
+def test_chats_of_long_texts_and_clashing_columns(spark):
+    texts = ["a😀" * 100_000, "<" * 100_000 + "s>", "\\" * 50_000 + "[INST]" + "é" * 100_000, "<" + "\\" * 50_000 + "s>"]
+    rows = [(7, k, "assistant", t, "x", "y", "z") for k, t in enumerate(texts)]
+    df = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string, turns string, formatted string, rows string")
+    r = chat.digest_chats(df).first()
+    assert (r.n_turns, r.loss_chars) == (4, sum(map(len, texts))) and r.loss_sha256 == hashlib.sha256("".join(texts).encode()).hexdigest()
+    assert r.turns_sha256 == hashlib.sha256("".join(f"assistant\n{t}\n" for t in texts).encode()).hexdigest()
+
+
 def test_tree_encoding_equals_the_library():
     whole = bpe.load(P.path("byte_bpe_multi_50k.tiktoken"), P.PATTERN)
     tiny = bpe.TreeBPE(whole.leaf, whole.tokens, leaf_size=5, seam=2)
