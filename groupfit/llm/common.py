@@ -13,20 +13,27 @@ from pyspark.sql import functions as F
 #: The white space of every contract here: space and the characters 9 to 13.
 WHITE = r"[\x20\x09-\x0D]"
 WORD = r"[^\x20\x09-\x0D]+"
-#: Runs of a tree merge at the leaves, and how many runs one merge takes.
-RUNS, FAN = 1024, 32
+#: Runs of a tree merge at the leaves, and binomial steps that one round takes: 2 ** STEPS runs are merged at once.
+RUNS, STEPS = 1024, 5
 
 _made: list[tuple[object, object]] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; one of our own only where the session names none."""
+    """The folder that driver and executors share, as the session names it.
+
+    A session that names none may use a folder of this machine only if it runs on this machine alone, as in tests.
+    """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named is None:
         known = spark.sparkContext._jsc.sc().getCheckpointDir()
-        named = known.get() if known.isDefined() else tempfile.mkdtemp(prefix="shared-")
-        if not known.isDefined():
+        if known.isDefined():
+            named = known.get()
+        elif spark.sparkContext.master.startswith("local"):
+            named = tempfile.mkdtemp(prefix="shared-")
             spark.sparkContext.setCheckpointDir(named)
+        else:
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     return named.rstrip("/")
 
 
@@ -66,23 +73,34 @@ def run_of(row: Column | str) -> Column:
 
 
 def merge_runs(rows: DataFrame, keys: Sequence[str], best: Column) -> DataFrame:
-    """rows with ``best`` (the least of its key's) and ``n`` (how many rows the key has), by a tree of merges.
-
-    ``rows`` has a column ``run`` from :func:`run_of`. Leaves merge within a run, then FAN runs at a time meet until one
-    is left; the result goes down the same tree. So no task ever meets more than a run's share of a hot key, and every
-    join below is on a key of which one side has at most FAN rows (or one run's rows).
+    """rows with ``best`` (the least of its key's) and ``n`` (how many rows the key has), by a tree merge of sorted runs.
+
+    ``keys`` begins with a binary digest; ``rows`` has a column ``run`` below RUNS, which spreads the rows of any key (the
+    partition they came from, or :func:`run_of`). At the leaves every run is sorted by key and merged in itself, in its own
+    tasks before anything moves. Then come rounds: a run goes to the partner whose number lacks its lowest STEPS bits, and
+    the 2 ** STEPS runs that meet there, sorted, are merged at once, which stands for STEPS binomial steps of two runs each.
+    Every level keeps, of each key, the least ``best`` and the count. A run is cut into slices by the digest's first bits,
+    so it is many tasks' work; of a hot key a task sees a row per run that it merges. The result goes down the same tree:
+    every join below has at most 2 ** STEPS rows (or one run's rows) of a key on one side, and one on the other.
     Rows whose key has nulls form a group like any other.
     """
     keys = list(keys)
-    leaf = rows.groupBy(*keys, "run").agg(F.min(best).alias("best"), F.count(F.lit(1)).alias("n"))
-    mid = leaf.groupBy(*keys, F.floor(F.col("run") / FAN).cast("int").alias("run")).agg(F.min("best").alias("best"), F.sum("n").alias("n"))
-    top = mid.groupBy(*keys).agg(F.min("best").alias("best"), F.sum("n").alias("n"))
-    mid, leaf = mid.select(*keys, "run").alias("m"), leaf.select(*keys, "run", F.floor(F.col("run") / FAN).cast("int").alias("up")).alias("l")
-    top = top.alias("t")
-    down = mid.join(top, [F.col(f"m.{k}").eqNullSafe(F.col(f"t.{k}")) for k in keys]).select(*(F.col(f"m.{k}") for k in keys), F.col("m.run"), F.col("t.best"), F.col("t.n")).alias("d")
-    down = leaf.join(down, [F.col(f"l.{k}").eqNullSafe(F.col(f"d.{k}")) for k in keys] + [F.col("l.up") == F.col("d.run")]).select(*(F.col(f"l.{k}") for k in keys), F.col("l.run"), F.col("d.best"), F.col("d.n")).alias("e")
-    rows = rows.alias("r")
-    return rows.join(down, [F.col(f"r.{k}").eqNullSafe(F.col(f"e.{k}")) for k in keys] + [F.col("r.run") == F.col("e.run")]).select("r.*", F.col("e.best"), F.col("e.n"))
+    levels = [rows.groupBy("run", *keys).agg(F.min(best).alias("best"), F.count(F.lit(1)).alias("n"))]
+    width = RUNS
+    while width > 1:
+        slice_ = F.conv(F.hex(F.substring(F.col(keys[0]), 1, 2)), 16, 10).cast("int")
+        sent = levels[-1].select(F.shiftright("run", STEPS).alias("run"), slice_.alias("slice"), *keys, "best", "n")
+        met = sent.repartition("run", "slice").sortWithinPartitions("run", "slice", *keys)
+        levels.append(met.groupBy("run", "slice", *keys).agg(F.min("best").alias("best"), F.sum("n").alias("n")).drop("slice"))
+        width = -(-width >> STEPS)
+    known = levels.pop()
+    for level in [*reversed(levels), rows]:
+        last = level is rows
+        child, parent = level.alias("c"), known.alias("p")
+        up = F.col("c.run") if last else F.shiftright(F.col("c.run"), STEPS)
+        both = child.join(parent, [*(F.col(f"c.{k}").eqNullSafe(F.col(f"p.{k}")) for k in keys), up == F.col("p.run")])
+        known = both.select("c.*" if last else F.col("c.run"), *(() if last else (F.col(f"c.{k}") for k in keys)), F.col("p.best"), F.col("p.n"))
+    return known
 
 
 def components(edges: DataFrame, a: str, b: str) -> DataFrame:

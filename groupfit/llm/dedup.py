@@ -5,19 +5,20 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WHITE, merge_runs, run_of, write_table
+from .common import RUNS, WHITE, merge_runs, write_table
 
 
 def digests(docs: DataFrame, text: str = "text", ident: str = "doc_id") -> DataFrame:
     """(doc_id, row, run, digest, check, longest): one narrow row per document, written once to the shared folder.
 
     ``digest`` is the SHA-256 of the text without white space, ``check`` its length and a second hash, by which every
-    merge verifies that equal digests mean equal texts. ``row`` tells apart rows that repeat an identifier.
+    merge verifies that equal digests mean equal texts. ``row`` tells apart rows that repeat an identifier, ``run`` is the
+    partition that read the row: its rows are sorted by digest, so each partition of the input leaves one sorted run.
     """
     flat = F.regexp_replace(F.coalesce(F.col(f"`{text}`"), F.lit("")), f"{WHITE}+", "")
-    rows = docs.select(F.col(f"`{ident}`").alias("doc_id"), F.monotonically_increasing_id().alias("row"), flat.alias("flat"), F.char_length(F.coalesce(F.col(f"`{text}`"), F.lit(""))).alias("longest"))
-    rows = rows.select("doc_id", "row", F.unhex(F.sha2("flat", 256)).alias("digest"), F.struct(F.char_length("flat").alias("chars"), F.xxhash64("flat").alias("hash")).alias("check"), "longest")
-    return write_table(rows, "digests").withColumn("run", run_of("row"))
+    rows = docs.select(F.col(f"`{ident}`").alias("doc_id"), F.monotonically_increasing_id().alias("row"), F.pmod(F.spark_partition_id(), F.lit(RUNS)).alias("run"), flat.alias("flat"), F.char_length(F.coalesce(F.col(f"`{text}`"), F.lit(""))).alias("longest"))
+    rows = rows.select("doc_id", "row", "run", F.unhex(F.sha2("flat", 256)).alias("digest"), F.struct(F.char_length("flat").alias("chars"), F.xxhash64("flat").alias("hash")).alias("check"), "longest")
+    return write_table(rows.sortWithinPartitions("run", "digest", "check"), "digests")
 
 
 def exact_duplicates(docs: DataFrame, text: str = "text", ident: str = "doc_id") -> DataFrame:
@@ -27,8 +28,8 @@ def exact_duplicates(docs: DataFrame, text: str = "text", ident: str = "doc_id")
     with the longest original text stays, then the smallest identifier (a null identifier comes last), then one of the
     repeated rows. Extra columns of docs are not read. An empty table gives an empty result.
 
-    Digest runs (a row hash deals the documents to them) merge in binomial rounds of common.FAN runs; each round keeps the
-    best identifier of each verified digest. The plan's sorted aggregates are the multiway merges.
+    The sorted digest runs of the input's partitions meet in binomial rounds (see common.merge_runs); each merge keeps the
+    best identifier of every digest whose length and second hash agree, so texts themselves never move.
     """
     best = F.struct((-F.col("longest")).alias("less"), F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.col("row").alias("row"))
     merged = merge_runs(digests(docs, text, ident), ["digest", "check"], best)

@@ -44,6 +44,29 @@ def test_exact_duplicates(docs, none):
     assert dedup.drop_exact_duplicates(docs).columns == docs.columns
 
 
+def test_runs_merge_in_rounds(spark, monkeypatch):
+    """Whatever the number of runs and steps, and wherever the rows of a key lie; a row per key is left at the top."""
+    from pyspark.sql import functions as F
+
+    from groupfit.llm import common
+
+    rng = random.Random(8)
+    rows = [(k, bytes([0, rng.choice((1, 2, 3, 250))]) if k % 3 else b"hot", None if k % 50 == 1 else k % 2, rng.randrange(64)) for k in range(600)]
+    df = spark.createDataFrame(rows, "id long, digest binary, check int, run int")
+    for runs, steps in ((64, 5), (64, 2), (64, 1), (1024, 5)):
+        monkeypatch.setattr(common, "RUNS", runs)
+        monkeypatch.setattr(common, "STEPS", steps)
+        got = common.merge_runs(df, ["digest", "check"], F.col("id"))
+        assert len(got.collect()) == len(rows)
+        for r in got.collect():
+            same = [x[0] for x in rows if (x[1], x[2]) == (bytes(r.digest), r.check)]
+            assert (r.best, r.n) == (min(same), len(same))
+    # Many input partitions: a run each.
+    docs = spark.range(0, 400, 1, 23).select(F.col("id").alias("doc_id"), F.when(F.col("id") % 2 == 0, "same  text").otherwise(F.col("id").cast("string")).alias("text"))
+    assert dedup.digests(docs).select("run").distinct().count() == 23
+    assert sorted({(r.keep_id, r.group_size) for r in dedup.exact_duplicates(docs).where("doc_id % 2 = 0").collect()}) == [(0, 200)]
+
+
 def test_quality(docs, none):
     got = quality.judge(docs).collect()
     assert quality.judge(none).count() == 0 and quality.keep_good(docs).columns == docs.columns
