@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import time
 from dataclasses import dataclass
 
 from pyspark.sql import Column, DataFrame
@@ -11,8 +10,9 @@ from pyspark.sql import functions as F
 from .common import WHITE, WORD
 
 WINDOW = 5
-#: Rows that rule costs and selectivities are estimated on. They set the order of the rules only, never a verdict.
-SAMPLE_ROWS = 256
+#: Rows that rule costs and selectivities are estimated on, how thinly they are drawn, and bytes of a text that is too long
+#: for it. They set the order of the rules only, never a verdict.
+SAMPLE_ROWS, SAMPLE_STEP, SAMPLE_BYTES = 256, 8, 1 << 18
 
 
 def words(text: Column) -> Column:
@@ -94,18 +94,32 @@ MORE = (
 
 
 def cascade_order(docs: DataFrame, rules: tuple[Rule, ...], text: str = "text", sample_rows: int = SAMPLE_ROWS) -> tuple[Rule, ...]:
-    """The rules by rejected share per second, both measured on the first ``sample_rows`` rows, best first."""
-    spark = docs.sparkSession
-    sample = [(r[0],) for r in docs.select(F.col(f"`{text}`").cast("string")).take(sample_rows)]
-    if not sample:
+    """The rules by rejected share per second, both measured on a sample in one job, best first; ties go by name.
+
+    The sample is every SAMPLE_STEP-th row, by a hash of its text, of the first ``sample_rows * SAMPLE_STEP`` rows, but for
+    texts over SAMPLE_BYTES, so the job's input is bounded. A clock is read before and after each rule on each row, so a
+    rule's cost is its own time, without that of planning, launching or compiling; words are computed before the clock starts.
+    """
+    t = F.coalesce(F.col("_sampled"), F.lit(""))
+    near = docs.select(F.col(f"`{text}`").cast("string").alias("_sampled")).limit(sample_rows * SAMPLE_STEP)
+    near = near.where((F.pmod(F.xxhash64("_sampled"), F.lit(SAMPLE_STEP)) == 0) & (F.octet_length(t) <= SAMPLE_BYTES))
+    now = F.call_function("reflect", F.lit("java.lang.System"), F.lit("nanoTime")).cast("long")
+
+    def timed(w: Column) -> Column:
+        known, seen = counts(t, w), [F.size(w).cast("long"), now]
+        for rule in rules:
+            seen += [rule.column(known).cast("long"), now]
+        return F.array(*seen)
+
+    rows = near.select(let(words(t), timed).alias("seen"))
+    told = [F.count(F.lit(1)).alias("n")]
+    for k in range(len(rules)):
+        told += [F.sum(F.get("seen", F.lit(2 + 2 * k))).alias(f"rejected{k}"), F.sum(F.get("seen", F.lit(3 + 2 * k)) - F.get("seen", F.lit(1 + 2 * k))).alias(f"took{k}")]
+    found = rows.agg(*told).first()
+    if not found.n:
         return rules
-    few, t, found = spark.createDataFrame(sample, "text string"), F.coalesce("text", F.lit("")), []
-    few.agg(F.count_if(let(words(t), lambda w: F.size(w) < 0))).collect()  # what every rule needs is compiled once, outside the timing
-    for rule in rules:
-        began = time.perf_counter()
-        rejected = few.agg(F.count_if(rule.alone(t))).first()[0]
-        found.append((-(rejected + 0.5) / len(sample) / (time.perf_counter() - began), rule.name, rule))
-    return tuple(x[2] for x in sorted(found, key=lambda x: x[:2]))
+    worth = lambda k: -(found[f"rejected{k}"] + 0.5) / max(found[f"took{k}"], 1)
+    return tuple(rules[k] for k in sorted(range(len(rules)), key=lambda k: (worth(k), rules[k].name)))
 
 
 def verdict(order: tuple[Rule, ...], known: dict[str, Column]) -> Column:
@@ -127,9 +141,8 @@ def judge(docs: DataFrame, text: str = "text", ident: str = "doc_id") -> DataFra
     own = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
     rows = rows.select("doc_id", "_text", "_words", *(known[c].cast("long").alias(c) for c in own))
     ready = known | {c: F.col(c) for c in own}
-    base = verdict(BASE, ready)
-    rest = verdict(cascade_order(docs, MORE, text), ready)
-    return rows.select("doc_id", *own, (~base).alias("base_failed"), (base & rest).alias("kept"))
+    order = cascade_order(docs, BASE + MORE, text)
+    return rows.select("doc_id", *own, (~verdict(BASE, ready)).alias("base_failed"), verdict(order, ready).alias("kept"))
 
 
 def keep_good(docs: DataFrame, text: str = "text") -> DataFrame:

@@ -80,6 +80,17 @@ def test_quality(docs, none):
         assert r.base_failed == (len(w) < 10 or 100 * len(covered) > 20 * len(w)) and not (r.base_failed and r.kept)
 
 
+def test_cascade_order(spark, none):
+    """What rejects much at little cost goes first; a text too long for the sample does not count."""
+    rules = quality.BASE + quality.MORE
+    assert quality.cascade_order(none, rules) == rules
+    texts = ["# " * 60 + " ".join(f"w{k}x{i}" for i in range(300)) for k in range(200)] + ["short " * 100_000]
+    df = spark.createDataFrame([(t,) for t in texts], "text string")
+    order = [r.name for r in quality.cascade_order(df, rules, sample_rows=1000)]
+    assert sorted(order) == sorted(r.name for r in rules) and order.index("symbols") < order.index("repeats")
+    assert not any(r.kept for r in quality.judge(df.selectExpr("0L as doc_id", "text")).collect())
+
+
 def test_chats_parse_back(spark):
     texts = TEXTS[:6] + TEXTS[10:] + ["<s>", "<\\\\s>", "[/INST]</s>\n<s>user[INST]"]
     rows = [(c, k, ["user", "assistant", None, "<s>odd"][(c + k) % 4], t) for c in range(3) for k, t in enumerate(texts)] + [(None, 0, "assistant", "x"), (None, 0, "assistant", "x")]
@@ -182,6 +193,13 @@ def test_urls(spark):
         assert got == {0: (None, "allow"), 1: (None, "allow"), 2: ("com/en/", "block"), 3: ("example.com/en/7", "allow"), 4: ("example.net/de/8", "block"), 5: ("net/de/", "block"), 6: (None, "allow"), 7: (None, "block"), 8: ("org/es/", "block"), 9: (None, "allow")}
 
 
+def test_urls_of_awkward_tables(spark):
+    df = spark.createDataFrame([(1, "http://a.com/en/x", "b"), (1, "http://a.com/en/x", "b"), (None, None, "b"), (3, "http://a.com/" + "en/" * 50_000, "b")], "page_id long, url string, best string").withColumns({c: quality.F.lit("clash") for c in ("host", "path", "rule", "verdict", "token")})
+    assert sorted(map(str, urls.judge_urls(df).select("page_id", "rule", "verdict").collect())) == sorted(map(str, urls.judge_urls(df, pass_rules=1).select("page_id", "rule", "verdict").collect()))
+    assert [r.verdict for r in urls.judge_urls(df).orderBy("page_id").collect()] == ["allow", "block", "block", "block"]
+    assert urls.judge_urls(df.where("false")).count() == 0 and {r.verdict for r in urls.judge_urls(df, rules=()).collect()} == {"allow"}
+
+
 def links_by_force(rows, like):
     sets = {}
     for k, t in rows:
