@@ -61,9 +61,13 @@ def split_url(url: str | None) -> tuple[str, str]:
 
 
 def token_counts(pages: DataFrame, url: str, tokens: Sequence[str]) -> dict[str, int]:
-    """In how many URLs each of the tokens stands; there are as many results as tokens at most."""
+    """In how many URLs each of the tokens stands; there are as many results as tokens at most.
+
+    Tokens are counted before they meet the wanted ones, whose table Spark broadcasts only while it is small.
+    """
+    wanted = pages.sparkSession.createDataFrame([(t,) for t in tokens], "token string")
     rows = pages.select(F.explode(F.array_distinct(F.regexp_extract_all(F.col(f"`{url}`"), F.lit("[A-Za-z0-9]+"), F.lit(0)))).alias("token"))
-    return {r[0]: r[1] for r in rows.where(F.col("token").isin(list(tokens))).groupBy("token").count().collect()}
+    return {r[0]: r[1] for r in rows.join(wanted, "token", "left_semi").groupBy("token").count().collect()}
 
 
 def index_rules(rules: Sequence[UrlRule], counts: dict[str, int]) -> dict[str, list[UrlRule]]:
@@ -96,38 +100,41 @@ def judge_urls(pages: DataFrame, rules: Sequence[UrlRule] = SITE_RULES + WORD_RU
 
     Null URLs and those without ``://`` have an empty host and path, which rules with a host never fit. ``rule`` is a listed
     rule's name or null; the method's own word rules only set the verdict. Rows no rule fits are allowed. Repeated rows are
-    judged each; other columns are not read. Literals are counted over all URLs.
+    judged each; other columns are not read; an empty table or no rules give what is to be expected. Literals are counted
+    over all URLs, once for each pass of ``pass_rules`` rules.
     """
     rules = list(rules)
-    counts = token_counts(pages, url, sorted({t for r in rules for t in r.literals}))
-    rows = pages.select(F.col(f"`{ident}`").cast("long").alias("page_id"), F.col(f"`{url}`").cast("string").alias("url"), F.lit(None).cast("int").alias("best"))
+    best = "struct<weight:int,block:boolean,name:string,listed:boolean>"
+    rows = pages.select(F.col(f"`{ident}`").cast("long").alias("page_id"), F.col(f"`{url}`").cast("string").alias("url"), F.lit(None).cast(best).alias("best"))
+    kind = pa.struct([("weight", pa.int32()), ("block", pa.bool_()), ("name", pa.string()), ("listed", pa.bool_())])
+
+    def strength(x: dict) -> tuple:
+        return -x["weight"], not x["block"], x["name"]
 
-    def one_pass(first: int) -> object:
-        chunk = rules[first : first + pass_rules]
-        index, place = index_rules(chunk, counts), {id(r): first + k for k, r in enumerate(chunk)}
-        numbered = {t: [(place[id(r)], r) for r in rs] for t, rs in index.items()}
+    def one_pass(chunk: list[UrlRule]) -> object:
+        # What goes to the executors is this pass's rules alone; a row carries the strongest rule so far.
+        index = index_rules(chunk, token_counts(pages, url, sorted({t for r in chunk for t in r.literals})))
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            known = RuleIndex({t: [r for _, r in rs] for t, rs in numbered.items()})
-            at = {r: k for rs in numbered.values() for k, r in rs}
+            known = RuleIndex(index)
             for batch in batches:
-                best = []
+                found = []
                 for value, old in zip(batch.column(1).to_pylist(), batch.column(2).to_pylist(), strict=True):
-                    new = known.best(*split_url(value))
-                    both = [x for x in (old, at.get(new)) if x is not None]
-                    best.append(min(both, key=lambda k: (-rules[k].weight, not rules[k].block, rules[k].name), default=None))
-                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(best, pa.int32())], names=["page_id", "url", "best"])
+                    r = known.best(*split_url(value))
+                    new = None if r is None else {"weight": r.weight, "block": r.block, "name": r.name, "listed": r.listed}
+                    found.append(min((x for x in (old, new) if x), key=strength, default=None))
+                yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(found, kind)], names=["page_id", "url", "best"])
 
         return run
 
     for first in range(0, len(rules), pass_rules):
-        rows = rows.mapInArrow(one_pass(first), "page_id long, url string, best int")
+        rows = rows.mapInArrow(one_pass(rules[first : first + pass_rules]), f"page_id long, url string, best {best}")
 
     def tell(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             parts = [split_url(u) for u in batch.column(1).to_pylist()]
-            found = [None if k is None else rules[k] for k in batch.column(2).to_pylist()]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([p[0] for p in parts], pa.string()), pa.array([p[1] for p in parts], pa.string()), pa.array([r.name if r and r.listed else None for r in found], pa.string()), pa.array(["block" if r and r.block else "allow" for r in found], pa.string())], names=["page_id", "host", "path", "rule", "verdict"])
+            found = batch.column(2).to_pylist()
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([p[0] for p in parts], pa.string()), pa.array([p[1] for p in parts], pa.string()), pa.array([r["name"] if r and r["listed"] else None for r in found], pa.string()), pa.array(["block" if r and r["block"] else "allow" for r in found], pa.string())], names=["page_id", "host", "path", "rule", "verdict"])
 
     return rows.mapInArrow(tell, "page_id long, host string, path string, rule string, verdict string")
 
