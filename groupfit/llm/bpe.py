@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 #: Code points of a leaf, and of the first window at a seam.
-LEAF, SEAM = 4096, 64
+LEAF, SEAM = 64, 16
 
 #: Between these two characters every match of the pattern ends, whatever stands before or after, and the next begins.
 STABLE = re.compile(r"(?<=[\w!-~])(?=[ \n])")
@@ -72,7 +72,11 @@ def load(ranks_path: str, pattern: str) -> TreeBPE:
 
 
 def encode_digests(docs: DataFrame, ranks_path: str, pattern: str, text: str = "text", ident: str = "doc_id") -> DataFrame:
-    """Per row: doc_id, n_tokens, ids_sha256, decoded_sha256. Null texts are empty; repeated rows are encoded each."""
+    """Per row: doc_id, n_tokens, ids_sha256, decoded_sha256.
+
+    Null texts are empty, and so is the list of their ids; repeated rows are encoded each; other columns are not read; an
+    empty table gives an empty result. A text is encoded whole, in one task, by a tree whose depth grows with its logarithm.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = load(ranks_path, pattern)
@@ -90,7 +94,7 @@ def encode_digests(docs: DataFrame, ranks_path: str, pattern: str, text: str = "
 
 
 def encode_ids(docs: DataFrame, ranks_path: str, pattern: str, text: str = "text", ident: str = "doc_id") -> DataFrame:
-    """Per row: doc_id, ids array<int>; the operator's own output."""
+    """Per row: doc_id, ids array<int>; the operator's own output. Nulls, repeats and other columns as in encode_digests."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         bpe = load(ranks_path, pattern)

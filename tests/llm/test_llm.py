@@ -122,6 +122,29 @@ def test_tree_encoding_equals_the_library():
         assert ids == whole.leaf(t) and tiny.decode(ids) == t.encode()
 
 
+def test_encoded_documents(docs, none):
+    path = P.path("byte_bpe_multi_50k.tiktoken")
+    leaf, rows = bpe.load(path, P.PATTERN).leaf, [(r.doc_id, r.text or "") for r in docs.collect()]
+    sha = lambda b: hashlib.sha256(b).hexdigest()
+    want = [(k, len(leaf(t)), sha(",".join(map(str, leaf(t))).encode()), sha(t.encode())) for k, t in rows]
+    got = [(r.doc_id, r.n_tokens, r.ids_sha256, r.decoded_sha256) for r in bpe.encode_digests(docs, path, P.PATTERN).collect()]
+    assert sorted(got, key=str) == sorted(want, key=str) and bpe.encode_digests(none, path, P.PATTERN).count() == 0
+    got = [(r.doc_id, r.ids) for r in bpe.encode_ids(docs, path, P.PATTERN).collect()]
+    assert sorted(got, key=str) == sorted(((k, leaf(t)) for k, t in rows), key=str) and bpe.encode_ids(none, path, P.PATTERN).count() == 0
+
+
+def library_ids(name, texts):
+    from tokenizers import Tokenizer
+
+    t = Tokenizer.from_file(P.path(name))
+    t.encode_special_tokens = True
+    return [t.encode(x or "", add_special_tokens=False).ids for x in texts]
+
+
+def crc(ids):
+    return zlib.crc32(np.array(ids, "<u4").tobytes())
+
+
 @pytest.mark.parametrize("name, pattern", [("byte_bpe_50k.json", P.PATTERN), ("word_bpe_49k.json", None)])
 def test_word_memory_equals_the_library(name, pattern):
     from tokenizers import Tokenizer
@@ -165,7 +188,24 @@ def test_packed_pieces(docs, none):
     rows = packing.pack_documents(docs, P.path("word_bpe_49k.json")).collect()
     assert packing.pack_documents(none, P.path("word_bpe_49k.json")).count() == 0
     assert {r.doc_id for r in rows} == {*range(len(TEXTS)), None} and sum(r.doc_id == 12 for r in rows) == 2
-    assert all(r.length == 4096 for r in rows if r.doc_id == 6 and any(x.doc_id == 6 and x.piece > r.piece for x in rows))
+    source = [(r.doc_id, r.text) for r in docs.collect()]
+    want = []
+    for (k, _), ids in zip(source, library_ids("word_bpe_49k.json", [t for _, t in source]), strict=True):
+        ids = [*ids, 1]
+        want += [(k, n, at, len(ids[at : at + 4096]), crc(ids[at : at + 4096])) for n, at in enumerate(range(0, len(ids), 4096))]
+    assert sorted(((r.doc_id, r.piece, r.start, r.length, r.ids_crc32) for r in rows), key=str) == sorted(want, key=str)
+    filled = {}
+    for r in sorted(rows, key=lambda r: (r.sequence_id, r.offset)):
+        assert r.offset == filled.get(r.sequence_id, 0)
+        filled[r.sequence_id] = r.offset + r.length
+    room = []  # best fit, piece by piece
+    for x in sorted((r.length for r in rows), reverse=True):
+        k = min((k for k, left in enumerate(room) if left >= x), key=lambda k: room[k], default=None)
+        if k is None:
+            room.append(4096 - x)
+        else:
+            room[k] -= x
+    assert max(filled.values()) <= 4096 and len(filled) == len(room)
 
 
 def test_simple8b_round_trip():
@@ -183,6 +223,9 @@ def test_token_files(docs, none):
     assert made(none).count() == 0
     assert [r.doc_id for r in rows] == [None, *range(12), 12, 12] and rows[1].ids_crc32 == zlib.crc32(np.array([2], "<u4").tobytes())
     assert all(a.start + a.n_tokens == b.start for a, b in zip(rows, rows[1:]))
+    source = [(r.doc_id, r.text) for r in docs.collect()]
+    want = [(k, len(ids) + 1, crc([*ids, 2])) for (k, _), ids in zip(source, library_ids("byte_bpe_50k.json", [t for _, t in source]), strict=True)]
+    assert sorted(((r.doc_id, r.n_tokens, r.ids_crc32) for r in rows), key=str) == sorted(want, key=str)
 
 
 def test_urls(spark):
