@@ -1,15 +1,14 @@
 """WARC records in ZIP packages: stored members, an index beside them, and a reader that fetches ranges only.
 
-A package has ``archive/data.warc.gz``, whose records are a gzip member each, and ``indexes/index.cdxj``, both stored. The
-reader parses the end records, the central
-directory and their ZIP64 forms itself, and never extracts a member.
+A package has ``archive/data.warc.gz``, whose records are a gzip member each, ``indexes/index.cdxj``, a list of pages and a
+manifest with the digests of the other members, all stored. The reader parses the end records, the central directory and
+their ZIP64 forms itself, takes any archive members that the stored indexes name, and never extracts a member.
 """
 
 from __future__ import annotations
 
 import base64
 import hashlib
-import io
 import json
 import struct
 import zipfile
@@ -27,8 +26,8 @@ from .files import NewFile, open_fs
 
 #: Bytes of records after which a package is closed, and bytes that one range read asks for at least.
 PACKAGE_BYTES, READ_BYTES = 64 << 20, 4 << 20
-DATA, INDEX = "archive/data.warc.gz", "indexes/index.cdxj"
-DATE = "2024-01-01T00:00:00Z"
+DATA, INDEX, PAGES, MANIFEST = "archive/data.warc.gz", "indexes/index.cdxj", "pages/pages.jsonl", "datapackage.json"
+DATE, STAMP = "2024-01-01T00:00:00Z", "20240101000000"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 
 
@@ -41,6 +40,23 @@ def page_of(name: str | None) -> int | None:
     return None if inner in ("", "none") else int(inner)
 
 
+def target(url: str) -> str:
+    """A URL as it stands in a header: only what would end the header's line is escaped."""
+    return url.replace("\r", "%0D").replace("\n", "%0A")
+
+
+def sort_key(url: str | None) -> str:
+    """The key of an index line: host labels from the last to the first, then the rest; ``-`` for no URL."""
+    if not url:
+        return "-"
+    _, found, rest = target(url).replace(" ", "%20").partition("://")
+    if not found:
+        return target(url).replace(" ", "%20")
+    stop = next((k for k, c in enumerate(rest) if c in "/?#"), len(rest))
+    host = rest[:stop].lower().removeprefix("www.")
+    return f"{','.join(reversed(host.split('.')))}){rest[stop:].partition('#')[0] or '/'}"
+
+
 def record(page_id: int | None, url: str | None, payload: bytes, refers_to: tuple[int | None] | None) -> bytes:
     """A response, or with ``refers_to`` a revisit, whose block has the HTTP head alone."""
     digest = base64.b32encode(hashlib.sha1(payload).digest()).decode()
@@ -48,7 +64,7 @@ def record(page_id: int | None, url: str | None, payload: bytes, refers_to: tupl
     block = http if refers_to else http + payload
     head = ["WARC/1.1", f"WARC-Type: {'revisit' if refers_to else 'response'}", f"WARC-Record-ID: {name_of(page_id)}", f"WARC-Date: {DATE}"]
     if url is not None:
-        head.append("WARC-Target-URI: " + url.replace("%", "%25").replace("\r", "%0D").replace("\n", "%0A"))
+        head.append("WARC-Target-URI: " + target(url))
     if refers_to:
         head += [f"WARC-Refers-To: {name_of(refers_to[0])}", f"WARC-Profile: {PROFILE}"]
     head += [f"WARC-Payload-Digest: sha1:{digest}", "Content-Type: application/http;msgtype=response", f"Content-Length: {len(block)}"]
@@ -81,30 +97,44 @@ def parse_record(packed: bytes) -> Record:
     digest, kind = fields["warc-payload-digest"].removeprefix("sha1:"), fields["warc-type"]
     if kind == "response" and (len(payload) != size or base64.b32encode(hashlib.sha1(payload).digest()).decode() != digest):
         raise ValueError("a payload does not match its digest")
-    url = fields.get("warc-target-uri")
-    url = None if url is None else url.replace("%0A", "\n").replace("%0D", "\r").replace("%25", "%")
-    return Record(page_of(fields["warc-record-id"]), url, kind, page_of(fields.get("warc-refers-to")), size, digest, payload if kind == "response" else None)
+    return Record(page_of(fields["warc-record-id"]), fields.get("warc-target-uri"), kind, page_of(fields.get("warc-refers-to")), size, digest, payload if kind == "response" else None)
 
 
 class PackageWriter:
-    """Adds records to one ZIP package, whose members are stored."""
+    """Adds records to one ZIP package, whose members are stored.
+
+    Index lines are held until the package is closed, to be sorted: as many as PACKAGE_BYTES of records have.
+    """
 
     def __init__(self, uri: str):
         self.file = NewFile(uri)
         self.zip = zipfile.ZipFile(self.file.out, "w", zipfile.ZIP_STORED, allowZip64=True)
         self.data = self.zip.open(zipfile.ZipInfo(DATA, (2024, 1, 1, 0, 0, 0)), "w", force_zip64=True)
-        self.index, self.at = io.BytesIO(), 0
+        self.lines: list[str] = []
+        self.pages = [json.dumps({"format": "json-pages-1.0", "id": "pages", "title": "Pages"})]
+        self.at, self.sum = 0, hashlib.sha256()
 
-    def add(self, page_id: int | None, raw: bytes) -> None:
+    def add(self, page_id: int | None, url: str | None, raw: bytes, revisit: bool, digest: bytes) -> None:
         squeeze = zlib.compressobj(1, zlib.DEFLATED, 31)
         raw = squeeze.compress(raw) + squeeze.flush()
         self.data.write(raw)
-        self.index.write(json.dumps({"id": page_id, "offset": self.at, "length": len(raw)}).encode() + b"\n")
+        self.sum.update(raw)
+        link = "" if url is None else target(url)
+        told = {"url": link, "mime": "warc/revisit" if revisit else "text/html", "status": "200", "digest": f"sha1:{base64.b32encode(digest).decode()}", "length": str(len(raw)), "offset": str(self.at), "filename": DATA.partition("/")[2]}
+        self.lines.append(f"{sort_key(url)} {STAMP} {json.dumps(told, ensure_ascii=False)}")
+        if not revisit:
+            self.pages.append(json.dumps({"id": name_of(page_id), "url": link, "ts": DATE}, ensure_ascii=False))
         self.at += len(raw)
 
     def close(self) -> None:
         self.data.close()
-        self.zip.writestr(zipfile.ZipInfo(INDEX, (2024, 1, 1, 0, 0, 0)), self.index.getvalue())
+        made = [(DATA, self.at, self.sum.hexdigest())]
+        for name, lines in ((INDEX, sorted(self.lines)), (PAGES, self.pages)):
+            body = "".join(f"{x}\n" for x in lines).encode()
+            self.zip.writestr(zipfile.ZipInfo(name, (2024, 1, 1, 0, 0, 0)), body)
+            made.append((name, len(body), hashlib.sha256(body).hexdigest()))
+        told = {"profile": "data-package", "wacz_version": "1.1.1", "created": DATE, "resources": [{"name": n.rpartition("/")[2], "path": n, "bytes": size, "hash": f"sha256:{h}"} for n, size, h in made]}
+        self.zip.writestr(zipfile.ZipInfo(MANIFEST, (2024, 1, 1, 0, 0, 0)), json.dumps(told))
         self.zip.close()
         self.file.publish()
 
@@ -164,20 +194,38 @@ class Package:
             raise ValueError("a broken ZIP member")
         return local + 30 + sum(struct.unpack("<HH", head[26:30]))
 
-    def records(self) -> Iterator[Record]:
-        """All records, by the index, with range reads that neighbours share."""
-        start = self.data_start(DATA)
-        lines = [json.loads(x) for x in self.range(self.data_start(INDEX), self.members[INDEX][1]).splitlines()]
-        held, at = b"", 0
-        for x in lines:
-            if not at <= x["offset"] <= x["offset"] + x["length"] <= at + len(held):
-                at = x["offset"]
-                held = self.range(start + at, min(max(READ_BYTES, x["length"]), self.members[DATA][1] - at))
-            yield parse_record(held[x["offset"] - at : x["offset"] - at + x["length"]])
+    def index(self) -> dict[str, list[dict]]:
+        """Lines of all stored indexes by the archive member that they point to, in the order of their offsets."""
+        found: dict[str, list[dict]] = {}
+        for name in sorted(n for n in self.members if n.startswith("indexes/") and n.endswith((".cdxj", ".cdx"))):
+            for line in self.range(self.data_start(name), self.members[name][1]).decode().splitlines():
+                told = json.loads(line[line.index("{") :]) | {"key": line.split(" ", 1)[0]}
+                member = f"archive/{told['filename']}"
+                if member not in self.members:
+                    raise ValueError(f"an index names {member}, which is not in the package")
+                found.setdefault(member, []).append(told | {"offset": int(told["offset"]), "length": int(told["length"])})
+        for lines in found.values():
+            lines.sort(key=lambda x: x["offset"])
+        return found
 
-    def one(self, line: dict) -> Record:
-        """The record of one index line."""
-        return parse_record(self.range(self.data_start(DATA) + line["offset"], line["length"]))
+    def records(self) -> Iterator[Record]:
+        """All records, by the indexes, with range reads that neighbours share."""
+        for member, lines in sorted(self.index().items()):
+            start, size = self.data_start(member), self.members[member][1]
+            held, at = b"", 0
+            for x in lines:
+                if not at <= x["offset"] <= x["offset"] + x["length"] <= at + len(held):
+                    at = x["offset"]
+                    held = self.range(start + at, min(max(READ_BYTES, x["length"]), size - at))
+                yield parse_record(held[x["offset"] - at : x["offset"] - at + x["length"]])
+
+    def find(self, url: str) -> Iterator[Record]:
+        """The records of one URL, each by a range read of its own."""
+        key = sort_key(url)
+        for member, lines in sorted(self.index().items()):
+            for x in lines:
+                if x["key"] == key and x["url"] == target(url):
+                    yield parse_record(self.range(self.data_start(member) + x["offset"], x["length"]))
 
 
 def revisits(pages: DataFrame, least: int, ident: str, html: str) -> DataFrame:
@@ -223,7 +271,7 @@ def write_archives(pages: DataFrame, least: int = 0, ident: str = "page_id", url
                 first = last != (page, digest)
                 last = (page, digest)
                 to = None if refers is None or (refers["own"] and first) else (refers["id"],)
-                writer.add(page, record(page, link, text.encode(), to))
+                writer.add(page, link, record(page, link, text.encode(), to), to is not None, digest)
                 made[-1][1] += 1
                 if writer.at >= PACKAGE_BYTES:
                     close()

@@ -304,6 +304,76 @@ def test_archives(spark):
     assert warc.read_archives(warc.write_archives(df.where("false"))).count() == 0
 
 
+def test_archives_for_other_readers(spark):
+    """Headers, index and manifest as others expect them; one URL's records by range reads."""
+    import base64
+    import json
+    import zipfile
+
+    from groupfit.llm.files import open_fs
+
+    links = ["http://www.b.org/x%20y?q=1#f", "http://a.com", "no scheme", None, "http://a.com\r\nX: 1"]
+    pages = [(k, u, f"<p>{k // 2}</p>", "p", "d", "r") for k, u in enumerate(links)]
+    df = spark.createDataFrame(pages, "page_id long, url string, html string, payload string, digest string, refers_to string").coalesce(1)
+    manifest = warc.write_archives(df)
+    (uri,) = {r.path for r in manifest.collect()}
+    fs, path = open_fs(uri)
+    sha1 = lambda k: base64.b32encode(hashlib.sha1(pages[k][2].encode()).digest()).decode()
+    with zipfile.ZipFile(path) as z:
+        assert all(i.compress_type == zipfile.ZIP_STORED for i in z.infolist())
+        lines = z.read("indexes/index.cdxj").decode().splitlines()
+        assert lines == sorted(lines) and all(re.fullmatch(r"\S+ 20240101000000 \{.*\}", x) for x in lines)
+        assert {x.split(" ")[0] for x in lines} == {"org,b)/x%20y?q=1", "com,a)/", "no%20scheme", "-", "com%0d%0ax:%201,a)/"}
+        for r in json.loads(z.read("datapackage.json"))["resources"]:
+            assert r["hash"] == "sha256:" + hashlib.sha256(z.read(r["path"])).hexdigest() and r["bytes"] == len(z.read(r["path"]))
+    with fs.open_input_file(path) as f:
+        package = warc.Package(f)
+        found = {r.page_id: r for r in package.records()}
+        assert found[0].url == links[0] and found[2].url == links[2] and found[3].url is None and found[4].url == "http://a.com%0D%0AX: 1"
+        assert [(r.page_id, r.kind) for r in package.find("http://a.com")] == [(1, "revisit")] and [r.payload for r in package.find(links[0])] == [b"<p>0</p>"]
+    got = {r.page_id: (r.payload_digest, r.payload_bytes) for r in warc.read_archives(manifest).collect()}
+    assert got == {k: (sha1(k), 8) for k in range(5)}
+
+
+def as_zip64(raw):
+    """A stored ZIP with its directory, end record and locator in the ZIP64 form."""
+    import struct
+
+    end = raw.rfind(b"PK\x05\x06")
+    count, size, at = struct.unpack("<HII", raw[end + 10 : end + 20])
+    out, p = b"", at
+    for _ in range(count):
+        packed, full, n_name, n_extra, n_note = struct.unpack("<IIHHH", raw[p + 20 : p + 34])
+        local = struct.unpack("<I", raw[p + 42 : p + 46])[0]
+        wide = struct.pack("<HHQQQ", 1, 24, full, packed, local)
+        head = bytearray(raw[p : p + 46])
+        head[20:28], head[42:46] = b"\xff" * 8, b"\xff" * 4
+        head[30:34] = struct.pack("<HH", len(wide) + 8, 0)
+        out += bytes(head) + raw[p + 46 : p + 46 + n_name] + struct.pack("<HH4s", 0xCAFE, 4, b"skip") + wide
+        p += 46 + n_name + n_extra + n_note
+    big = b"PK\x06\x06" + struct.pack("<QHHIIQQQQ", 44, 45, 45, 0, 0, count, count, len(out), at)
+    locator = b"PK\x06\x07" + struct.pack("<IQI", 0, at + len(out), 1)
+    return raw[:at] + out + big + locator + b"PK\x05\x06" + struct.pack("<HHHHIIH", 0, 0, 0xFFFF, 0xFFFF, 0xFFFFFFFF, 0xFFFFFFFF, 0)
+
+
+def test_zip64_directories(spark, tmp_path):
+    from groupfit.llm.files import open_fs
+
+    df = spark.createDataFrame([(k, f"http://a/{k}", f"<p>{k}</p>") for k in range(20)], "page_id long, url string, html string").coalesce(1)
+    fs, path = open_fs(warc.write_archives(df).first().path)
+    with open(path, "rb") as f:
+        wide = as_zip64(f.read())
+    (tmp_path / "wide.wacz").write_bytes(wide)
+    with open(path, "rb") as plain, fs.open_input_file(str(tmp_path / "wide.wacz")) as f:
+        assert plain.read() != wide
+        package = warc.Package(f)
+        assert [(r.page_id, r.payload) for r in sorted(package.records(), key=lambda r: r.page_id)] == [(k, f"<p>{k}</p>".encode()) for k in range(20)]
+    for broken in (wide.replace(b"PK\x06\x07", b"PK\x06\x09"), wide.replace(b"PK\x06\x06", b"PK\x06\x09"), wide[:-30]):
+        (tmp_path / "broken.wacz").write_bytes(broken)
+        with fs.open_input_file(str(tmp_path / "broken.wacz")) as f, pytest.raises(ValueError):
+            warc.Package(f)
+
+
 def test_main_text(spark):
     page = "<html><head><title>t</title></head><body><nav><a href='/'>menu</a></nav><div class='cookie-notice'>ok?</div><article><h1>Head &amp; tail</h1><p>One<br>two <b>bold</b><p>Three<script>no()</script><div class=ad>buy</div><ul><li>a<li>b</ul></article><section id=comments>first!</section><footer>foot</footer>"
     plain = "<body><div class=top>Same on all</div><div class=story>Text {} of its own</div><div class=links><a href=x>more</a></div></body>"
