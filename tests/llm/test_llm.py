@@ -391,6 +391,27 @@ def test_article_text_follows_the_template(spark):
     assert got == {k: f"Part {k}\n\nFound {k}\n\nMore {k}" for k in range(5)}
 
 
+def test_pages_of_awkward_tables(spark):
+    page = "<body><div class=top>Same on all</div><div class=story>Text {} of its own</div><div class=end>Same at the end</div></body>"
+    rows = [(k, f"http://a/{k}", page.format(k)) for k in range(6)] + [(2, "http://a/2", page.format(2)), (None, None, None), (9, "http://a/9", "<body><div class=story>" + "é&amp; " * 100_000 + "</div>")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    clash = df.withColumns({c: quality.F.lit("clash") for c in ("host", "text", "token", "tokens", "slots", "pages", "body", "page", "salt")})
+    got = [(r.page_id, r.text, r.n_chars) for r in page_text.extract(clash).collect()]
+    want = [f"Text {k} of its own" for k in range(6)]
+    assert sorted(got, key=str) == sorted([*((k, t, len(t)) for k, t in enumerate(want)), (2, want[2], len(want[2])), (None, "", 0), (9, ("é& " * 100_000).strip(), 299_999)], key=str)
+    assert page_text.extract(df.where("false")).count() == 0
+
+
+def test_the_template_decides(spark):
+    """The same page gives another text where its host's template is taken away: the result comes through the classes."""
+    page = "<body><div class=a>Welcome here</div><div class=b>Story {0} tells this</div><div class=c>Bye for now</div></body>"
+    df = spark.createDataFrame([(k, f"http://a/{k}", page.format(k)) for k in range(5)], "page_id long, url string, html string")
+    (row,) = page_text.templates(df).collect()
+    known = page_text.Template(*([tuple(x) for x in c or ()] for c in (row.tokens, row.clashes, row.slots)))
+    assert page_text.main_text(page.format(1), known) == "Story 1 tells this"
+    assert page_text.main_text(page.format(1), page_text.Template()) == "Welcome here\n\nStory 1 tells this\n\nBye for now"
+
+
 def test_classes_keep_order_and_nest():
     t = page_text.Template([(1, 10, 5), (2, 10, 5), (3, 11, 4), (4, 11, 4)], [(10, 11)])
     assert t.classes == {1: 10, 2: 10}
@@ -409,6 +430,13 @@ def test_copies_are_no_template(spark):
     assert all(got[k] == f"Same on all\n\nText {'b' if k < 13 else 'c'} of its own\n\nEnd of all" for k in range(9, 16))
 
 
+def test_pipeline_of_an_empty_table(spark, tmp_path):
+    import corpus_pipeline
+
+    spark.createDataFrame([], "doc_id long, text string, lang string, source string, n_chars long").write.parquet(f"{tmp_path}/documents.parquet")
+    assert corpus_pipeline.run(spark, str(tmp_path)).count() == 0
+
+
 def test_pipeline_equals_brute_force(spark, tmp_path):
     import corpus_pipeline
     from tokenizers import Tokenizer
