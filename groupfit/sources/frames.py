@@ -18,6 +18,13 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def spread(rows: DataFrame) -> DataFrame:
+    """Rows of a scan, dealt to all cores where the scan has fewer splits than there are: small tables only."""
+    spark = rows.sparkSession
+    cores = spark.sparkContext.defaultParallelism
+    return rows.repartition(cores) if rows._jdf.queryExecution().toRdd().getNumPartitions() < cores else rows
+
+
 def shares(scheme: str, g: int = 4, rho: float = 0.26) -> tuple[int, list[tuple[int, int, int]]]:
     """(width, [(group, lo, hi)]): intervals of a hash that give a skewed grouping.
 
@@ -59,7 +66,8 @@ def click_rows(spark: SparkSession, sf_dir: str, scheme: str = "country18", **kw
 
     The sign of the strongest coefficient alternates by group, so that one model for all is poor.
     """
-    lines = table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", row_key().alias("row_key"), F.col("l_quantity").cast("long").alias("q"), cents("l_discount").alias("d"), cents("l_tax").alias("t"), cents("l_extendedprice").alias("c"), "l_returnflag", "l_linestatus")
+    lines = spread(table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_discount", "l_tax", "l_extendedprice", "l_returnflag", "l_linestatus"))
+    lines = lines.select("l_orderkey", "l_partkey", row_key().alias("row_key"), F.col("l_quantity").cast("long").alias("q"), cents("l_discount").alias("d"), cents("l_tax").alias("t"), cents("l_extendedprice").alias("c"), "l_returnflag", "l_linestatus")
     orders = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_orderpriority")
     parts = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), "p_brand", "p_type")
     rows = skewed_groups(lines.join(orders, "l_orderkey").join(parts, "l_partkey").drop("l_orderkey", "l_partkey"), F.col("row_key"), scheme, **kw)
@@ -77,11 +85,13 @@ def bucket(name: str, buckets: int = BUCKETS) -> Column:
 
 
 def features() -> Column:
-    """Four numbers in [0, 1], counts of hashed categories, one."""
-    found = F.array(*(bucket(c) for c in CATEGORIES))
-    hashed = F.transform(F.sequence(F.lit(0), F.lit(BUCKETS - 1)), lambda b: F.size(F.filter(found, lambda x: x == b)).cast("double"))
-    numbers = F.array(F.col("q") / 50.0, F.col("d") / 10.0, F.col("t") / 8.0, F.col("c") / 1.1e7)
-    return F.concat(numbers, hashed, F.array(F.lit(1.0)))
+    """Four numbers in [0, 1], counts of hashed categories, one.
+
+    Each bucket's count is a sum of comparisons, without a lambda, so that the plan computes a row's five hashes once.
+    """
+    found = [bucket(c) for c in CATEGORIES]
+    hashed = [sum((b == k).cast("double") for b in found[1:]) + (found[0] == k).cast("double") for k in range(BUCKETS)]
+    return F.array(F.col("q") / 50.0, F.col("d") / 10.0, F.col("t") / 8.0, F.col("c") / 1.1e7, *hashed, F.lit(1.0))
 
 
 def click_matrix(spark: SparkSession, sf_dir: str, scheme: str = "country18", **kw) -> DataFrame:
@@ -90,18 +100,36 @@ def click_matrix(spark: SparkSession, sf_dir: str, scheme: str = "country18", **
     return rows.select("row_key", "group_id", features().alias("x"), F.col("y").cast("double").alias("y"), (h32(F.concat(F.lit("valid:"), "row_key")) % 100 < 10).alias("is_valid"))
 
 
+#: Vowels, whose class is 1; letters are 2, numbers 3, spaces 4, punctuation 5, line feeds 6, the rest 7.
+VOWELS = "aeiouéèêöüäóíáúAEIOUÉÈÊÖÜÄÓÍÁÚ"
+
+
+def char_classes(text: Column) -> Column:
+    """A text of equal length whose characters are the classes, 1 to 7, of the given text's: a few passes over the whole."""
+    one = F.translate(text, "".join(map(chr, range(1, 7))) + VOWELS + " \n", "\x07" * 6 + "\x01" * len(VOWELS) + "\x04\x06")
+    for pattern, code in ((r"\p{L}", 2), (r"\p{N}", 3), (r"\p{P}", 5), (r"[^\x01-\x07]", 7)):
+        one = F.regexp_replace(one, pattern, chr(code))
+    return one
+
+
+def last_words(text: Column) -> Column:
+    """A text of equal length in which the letters of each last word of a sentence are the character 1, nothing else is.
+
+    Read from its end, a text has a mark before such a word: a match goes on from the one before, so the pass is linear.
+    """
+    back = F.regexp_replace(F.reverse(F.translate(text, "\x01", "\x07")), r"(?<=[.!?])\p{L}|(?!^)\G\p{L}", "\x01")
+    return F.reverse(back)
+
+
 def char_windows(spark: SparkSession, sf_dir: str, width: int = 64, scheme: str = "city44") -> DataFrame:
     """doc_id, window_id, group_id, classes array<int>, mask array<int>: text as rows of character classes.
 
-    The mask marks characters of the last word of a sentence, so a position's label depends on what follows it.
+    The mask marks characters of the last word of a sentence, so a position's label depends on what follows it. Texts are
+    coded as a whole and cut after, so the work of a row is linear in its length. An empty text has one empty window.
     """
-    docs = skewed_groups(table(spark, sf_dir, "documents").select("doc_id", "text").where("text is not null"), F.col("doc_id").cast("string"), scheme)
-    # A letter run before a full stop becomes a run of the mark; the two texts have the same length.
-    letters = F.regexp_replace("text", r"\p{L}(?=\p{L}*[.!?])", "\u0001")
-    n = F.ceil(F.char_length("text") / width).cast("int")
-    cut = docs.select("doc_id", "group_id", "text", letters.alias("marks"), F.explode(F.sequence(F.lit(0), F.greatest(n - 1, F.lit(0)))).alias("window_id"))
-    at = F.col("window_id") * width + 1
-    code = lambda ch: F.when(F.lower(ch).isin(*"aeiouéèêöüäóíáú"), 1).when(ch.rlike(r"^\p{L}$"), 2).when(ch.rlike(r"^\p{N}$"), 3).when(ch == " ", 4).when(ch.rlike(r"^\p{P}$"), 5).when(ch == "\n", 6).otherwise(7)
-    chars = lambda c: F.filter(F.split(F.substring(F.col(c), at, F.lit(width)), ""), lambda x: x != "")
-    pad = lambda a: F.slice(F.concat(a, F.array_repeat(F.lit(0), width)), 1, width)
-    return cut.select("doc_id", "window_id", "group_id", pad(F.transform(chars("text"), code)).alias("classes"), pad(F.transform(chars("marks"), lambda x: (x == "\u0001").cast("int"))).alias("mask"))
+    docs = skewed_groups(spread(table(spark, sf_dir, "documents").select("doc_id", "text").where("text is not null")), F.col("doc_id").cast("string"), scheme)
+    cut = lambda c: F.regexp_extract_all(c, F.lit(f"(?s).{{1,{width}}}"), F.lit(0))
+    some = F.when(F.col("text") == "", F.array(F.struct(F.lit("").alias("c"), F.lit("").alias("m")))).otherwise(F.arrays_zip(cut(char_classes(F.col("text"))).alias("c"), cut(last_words(F.col("text"))).alias("m")))
+    rows = docs.select("doc_id", "group_id", F.posexplode(some).alias("window_id", "w"))
+    codes = lambda c, f: F.transform(F.split(F.rpad(F.col(f"w.{c}"), width, "\x00"), ""), f)
+    return rows.select("doc_id", "window_id", "group_id", codes("c", F.ascii).alias("classes"), codes("m", lambda x: (x == "\x01").cast("int")).alias("mask"))
