@@ -1,292 +1,626 @@
-"""Model selection per group: the hybrid execution and every baseline, over one frame (row_key, group_id, x, y, is_valid)."""
+"""Model selection per group: the hybrid execution and every baseline, over one frame (row_key, group_id, x, y, is_valid).
+
+A fit settles the rows once as blocks on their workers, then runs jobs. In a job each task trains some of its worker's whole
+groups from start to end, and gives the shards of cut groups what they need for the present epoch: partial artifacts leave
+each shard once, meet in a shuffle by (group, configuration), and the next models go out to the shards with the next
+job. Models and artifacts stay in tables of the shared folder; the driver sees three numbers a job.
+"""
 
 from __future__ import annotations
 
-from collections import defaultdict
-from collections.abc import Iterator
+import pickle
+import resource
+import time
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass, field
+from itertools import groupby
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from groupfit.functions.keys import h32
+from groupfit.functions.storage import scratch, write_table
+from groupfit.operators import blocks as B
 from groupfit.operators import place as P
 from groupfit.operators.grouping import group_stats, large_groups
-from groupfit.operators.learn import Boosting, sigmoid
 
 RESULT = "group_id long, config_id int, n_train long, loss double, n_valid long, n_right long, theta array<double>"
-#: Numbers of all models of cut groups that the driver may hold: a wrapped placement cuts fewer groups than there are workers.
+#: All that tasks write. ``kind``: unit (a model in training), partial (an artifact of a shard), score (after an epoch), final,
+#: visit (who trained what when) and task (what a task used). Units and partials number configurations by place.
+NOTE = "kind string, group_id long, config_id int, shard_id int, n_shards int, worker_id int, epoch int, active boolean, start long, stop long, n long, loss double, n_valid long, n_right long, theta array<double>, body binary, state binary"
+NOTE_SCHEMA = B.schema_of(NOTE)
+#: Bytes of models up to which they are broadcast to the shards; beyond, shards and models meet in a sort-merge join.
+BROADCAST_BYTES = 64 << 20
+#: Numbers of all models that data parallelism, whose driver steps them, may hold.
 DRIVER_NUMBERS = 200_000_000
-
-
-def ordered(df: DataFrame) -> DataFrame:
-    """df with ``u``, a row's random place in its group in [0, 1): an order without a sort or a shuffle."""
-    return df.withColumn("u", h32(F.concat(F.lit("order0:"), "row_key")) / F.lit(4294967296.0))
-
-
-def settle(df: DataFrame, placement: DataFrame, stats: DataFrame, p: int) -> DataFrame:
-    """The only shuffle of the data: rows to their workers, one partition each, in group and random order, kept.
-
-    A row's shard is the row range its hash falls in, so cuts are exact up to the hash's evenness and no group is sorted as
-    a whole. The placement (at most groups + workers rows) is joined by Spark's choice of side.
-    """
-    n = stats.select(F.col("group_id").alias("_g"), F.col("n_rows").alias("_n"))
-    cuts = placement.join(n, F.col("group_id") == F.col("_g")).select("_g", "worker_id", "shard_id", (F.col("lo") / F.col("_n")).alias("_lo"), (F.col("hi") / F.col("_n")).alias("_hi"), F.count(F.lit(1)).over(Window.partitionBy("_g")).alias("n_shards"))
-    rows = ordered(df).join(cuts, (F.col("group_id") == F.col("_g")) & (F.col("u") >= F.col("_lo")) & (F.col("u") < F.col("_hi")))
-    rows = rows.select("group_id", "shard_id", "n_shards", "worker_id", "u", "row_key", "x", "y", "is_valid")
-    return rows.repartitionById(p, F.col("worker_id")).sortWithinPartitions("group_id", "shard_id", "u", "row_key").persist()
-
-
-def _matrices(pdf: pd.DataFrame) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    x, valid = np.stack(pdf["x"].to_numpy()), pdf["is_valid"].to_numpy(bool)
-    y = pdf["y"].to_numpy()
-    return x, np.stack(y) if y.dtype == object else y.astype(float), valid
-
-
-def _score(learner, theta, x, y, valid, configs, group) -> pd.DataFrame:
-    """Loss on training rows and right labels on held-out rows, of each configuration."""
-    rows = []
-    for c, config in enumerate(configs):
-        if isinstance(learner, Boosting):
-            z = learner.margins(theta[c], x.astype(int))
-            flat: list[float] = [float(v) for _, values in theta[c] for v in values]
+MODES = ("hybrid", "gtp", "mtp", "dp", "sp", "mop", "serial")
+
+
+@dataclass(frozen=True)
+class Stop:
+    """A unit stops after its epochs, or once its training loss moved by less than ``tol`` (relative, over 1) ``patience`` times."""
+
+    tol: float = 0.0
+    patience: int = 1
+
+
+@dataclass
+class Work:
+    """What a task does with a shard, whatever the learner: ``configs`` are numbered by place."""
+
+    learner: object
+    configs: list[dict]
+    epochs: int
+    stop: Stop = Stop()
+
+    @property
+    def sampling(self) -> bool:
+        return self.learner.pattern == "sampling"
+
+    def epochs_of(self, c: int) -> int:
+        return int(self.configs[c].get("epochs", self.epochs))
+
+    def new(self, width: int, c: int) -> dict:
+        unit = {"epoch": 0, "loss": None, "calm": 0, "active": self.epochs_of(c) > 0}
+        if self.sampling:
+            return unit | {"trees": [], "growing": self.learner.begin()}
+        theta, states = self.learner.init(width, [self.configs[c]])
+        return unit | {"theta": theta[0], "state": states[0]}
+
+    def pack(self, unit: dict) -> tuple[bytes, bytes]:
+        """(what shards need, the rest). Mini-batch models travel whole."""
+        travels = {k: v for k, v in unit.items() if k in ("theta", "trees", "growing", "epoch")}
+        if self.learner.pattern == "sequential":
+            return pickle.dumps(unit), b""
+        return pickle.dumps(travels), pickle.dumps({k: v for k, v in unit.items() if k not in travels})
+
+    @staticmethod
+    def unpack(body: bytes, state: bytes = b"") -> dict:
+        return pickle.loads(body) | (pickle.loads(state) if state else {})
+
+    def collect(self, units: dict[int, dict], x: np.ndarray, y: np.ndarray, key: tuple[int, ...], memo: dict | None = None) -> dict[int, tuple[np.ndarray, float]]:
+        """By configuration: the artifact of some training rows, and their loss. ``memo`` keeps margins of resident rows."""
+        if not self.sampling:
+            found, loss = self.learner.partial(np.stack([u["theta"] for u in units.values()]), x, y)
+            return {c: (found[k], float(loss[k])) for k, c in enumerate(units)}
+        out = {}
+        for c, u in units.items():
+            done, margin = (memo or {}).get(c, (0, np.zeros(len(y))))
+            margin = margin + self.learner.margins(u["trees"][done:], x)
+            if memo is not None:
+                memo[c] = (len(u["trees"]), margin)
+            loss = float((np.logaddexp(0.0, margin) - y * margin).sum())
+            out[c] = self.learner.statistics(u["growing"], margin, x, y, self.learner.drawn(len(y), *key, u["epoch"])), loss
+        return out
+
+    def advance(self, unit: dict, c: int, artifact: np.ndarray, n: int, loss: float) -> dict:
+        """The unit after what all its shards sent; an epoch of boosting takes several passes."""
+        config = self.configs[c]
+        if self.sampling:
+            tree = self.learner.grow(unit["growing"], artifact, int(config["leaves"]), config["rate"])
+            if tree is None:
+                return unit
+            unit = unit | {"trees": [*unit["trees"], tree], "growing": self.learner.begin()}
         else:
-            z = learner.scores(theta[c : c + 1], x)
-            z = z[:, 0] if z.ndim == 2 else z[:, 0, :]
-            flat = [float(v) for v in theta[c]]
-        each = np.logaddexp(0.0, z) - y * z
-        right = (z > 0) == (y > 0.5)
-        n = int((~valid).sum())
-        rows.append((group, config["config_id"], n, float(each[~valid].mean()) if n else None, int(valid.sum() * (1 if z.ndim == 1 else z.shape[1])), int(right[valid].sum()), flat))
-    return pd.DataFrame(rows, columns=["group_id", "config_id", "n_train", "loss", "n_valid", "n_right", "theta"])
-
-
-def train_whole(learner, pdf: pd.DataFrame, configs: list[dict], epochs: int) -> pd.DataFrame:
-    """All configurations and epochs of one group in place: no exchange."""
-    pdf = pdf.sort_values(["u", "row_key"])
-    x, y, valid = _matrices(pdf)
-    tx, ty = x[~valid], y[~valid]
-    if isinstance(learner, Boosting):
-        theta = [learner.fit(tx.astype(int), ty, c, epochs, int(pdf["group_id"].iloc[0])) for c in configs]
-    else:
-        theta, states = learner.init(x.shape[1], configs)
-        for _ in range(epochs):
-            if learner.pattern == "algebraic":
-                grad, _ = learner.partial(theta, tx, ty)
-                for c, config in enumerate(configs):
-                    theta[c], states[c] = learner.step(theta[c], states[c], grad[c], len(ty), config)
+            theta, state = self.learner.step(unit["theta"], unit["state"], artifact, n, config)
+            unit = unit | {"theta": theta, "state": state}
+        return self.passed(unit, c, loss / max(n, 1))
+
+    def passed(self, unit: dict, c: int, loss: float) -> dict:
+        """The unit after an epoch that began (or, of mini-batches, went) with this mean loss."""
+        calm = 0
+        if self.stop.tol > 0 and unit["loss"] is not None and abs(unit["loss"] - loss) <= self.stop.tol * max(1.0, abs(loss)):
+            calm = unit["calm"] + 1
+        epoch = unit["epoch"] + 1
+        if self.learner.pattern == "sequential":
+            unit = unit | {"state": unit["state"] | {"loss": 0.0}}
+        return unit | {"epoch": epoch, "loss": loss, "calm": calm, "active": epoch < self.epochs_of(c) and (self.stop.tol <= 0 or calm < self.stop.patience)}
+
+    def visit(self, units: dict[int, dict], rows: Iterator[tuple[np.ndarray, np.ndarray]]) -> dict[int, dict]:
+        """Mini-batch models after a pass over rows that come in pieces; the mean loss of what they saw adds up in the unit."""
+        order = list(units)
+        theta, states = self.learner.visit_stream(np.stack([units[c]["theta"] for c in order]), [units[c]["state"] for c in order], rows, [self.configs[c] for c in order])
+        return {c: units[c] | {"theta": theta[k], "state": states[k]} for k, c in enumerate(order)}
+
+    def evaluate(self, units: dict[int, dict], x: np.ndarray, y: np.ndarray, memo: dict | None = None) -> dict[int, tuple[float, int, int]]:
+        """By configuration: sum of losses, right labels, labels."""
+        if not len(y):
+            return dict.fromkeys(units, (0.0, 0, 0))
+        if self.sampling:
+            out = {}
+            for c, u in units.items():
+                done, z = (memo or {}).get(c, (0, np.zeros(len(y))))
+                z = z + self.learner.margins(u["trees"][done:], x)
+                if memo is not None:
+                    memo[c] = (len(u["trees"]), z)
+                out[c] = float((np.logaddexp(0.0, z) - y * z).sum()), int(((z > 0) == (y > 0.5)).sum()), len(y)
+            return out
+        loss, right, n = self.learner.evaluate(np.stack([u["theta"] for u in units.values()]), x, y)
+        return {c: (float(loss[k]), int(right[k]), n) for k, c in enumerate(units)}
+
+    def model(self, unit: dict) -> tuple[list[float], bytes]:
+        """(parameters, or the leaf values of all trees; the serialised model)."""
+        if self.sampling:
+            return [v for t in unit["trees"] for v in t.leaf_values()], pickle.dumps(unit["trees"])
+        return [float(v) for v in unit["theta"]], pickle.dumps(unit["theta"])
+
+
+def now() -> int:
+    return time.time_ns() // 1000
+
+
+def note(kind: str, head: B.Head, c: int, epoch: int = 0, active: bool = False, start: int = 0, stop: int = 0, n: int = 0, loss: float = 0.0, n_valid: int = 0, n_right: int = 0, theta=None, body=None, state=None) -> tuple:
+    return kind, head.group_id, c, head.shard_id, head.n_shards, head.worker_id, epoch, active, start, stop, n, loss, n_valid, n_right, theta, body, state
+
+
+class Task:
+    """The work of one partition in one job, as rows of NOTE."""
+
+    def __init__(self, work: Work, curves: bool = False, fused: bool = True, copies: int = 0, last: bool = False):
+        self.work, self.curves, self.fused, self.copies, self.last = work, curves, fused, copies, last
+
+    def __call__(self, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        began, used = now(), time.process_time_ns()
+        worker = -1
+        for head, rows in B.shards(batches, self.work.sampling):
+            worker = head.worker_id
+            if not head.cut:
+                made = list(self.whole(head, rows))
+            elif not head.mail:
+                continue
+            elif self.last:
+                made = list(self.final(head, rows))
             else:
-                theta, states = learner.visit(theta, states, tx, ty, configs)
-    return _score(learner, theta, x, y, valid, configs, int(pdf["group_id"].iloc[0]))
-
-
-def _groups(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-    """The (group, shard) runs of a sorted partition; one is held at a time."""
-    held: list[pd.DataFrame] = []
-    for batch in batches:
-        if not len(batch):
-            continue
-        key = batch[["group_id", "shard_id"]].to_numpy()
-        cuts = [0, *(np.flatnonzero((key[1:] != key[:-1]).any(axis=1)) + 1), len(batch)]
-        for a, b in zip(cuts, cuts[1:], strict=False):
-            part = batch.iloc[a:b]
-            if held and (held[-1].iloc[-1].group_id, held[-1].iloc[-1].shard_id) != (part.iloc[0].group_id, part.iloc[0].shard_id):
-                yield pd.concat(held)
-                held = []
-            held.append(part)
-    if held:
-        yield pd.concat(held)
-
-
-def fit_whole(settled: DataFrame, learner, configs: list[dict], epochs: int) -> DataFrame:
-    """Uncut groups where they are, all epochs in one task."""
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for pdf in _groups(batches):
-            yield train_whole(learner, pdf, configs, epochs)
-
-    return settled.where("n_shards = 1").mapInPandas(run, RESULT)
-
-
-class CutGroups:
-    """Groups cut over workers: partial artifacts leave each shard once per epoch and meet on the driver, which holds the
-    models of cut groups only. ``pooled``: one job for all groups and configurations; else one for each, as data
-    parallelism has it."""
-
-    def __init__(self, settled: DataFrame, learner, configs: list[dict], epochs: int, pooled: bool = True):
-        self.rows, self.learner, self.configs, self.epochs, self.pooled = settled.where("n_shards > 1"), learner, configs, epochs, pooled
-        found = self.rows.groupBy("group_id").agg(F.max("n_shards").alias("c"), F.size(F.first("x")).alias("d"), F.count_if(~F.col("is_valid")).alias("n")).collect()
-        self.shards = {r.group_id: r.c for r in found}
-        self.n = {r.group_id: r.n for r in found}
-        width = found[0].d if found else 0
-        if len(found) * len(configs) * max(width, 1) > DRIVER_NUMBERS:
-            raise ValueError("models of cut groups exceed what the driver may hold; use fewer workers or configurations")
-        self.jobs = 0
-        boosting = isinstance(learner, Boosting)
-        self.units = {g: ([[] for _ in configs], None) if boosting else learner.init(width, configs) for g in self.shards}
-
-    def ask(self, task, schema: str, rows: DataFrame | None = None) -> list:
-        """task(pdf) for every (group, shard); results in the order of shards, whatever task ends first."""
-
-        def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            for pdf in _groups(batches):
-                yield task(pdf)
-
-        self.jobs += 1
-        return sorted((self.rows if rows is None else rows).mapInPandas(run, schema).collect(), key=lambda r: (r.group_id, r.shard_id))
-
-    def _scopes(self) -> list[tuple[DataFrame, list[int]]]:
-        if self.pooled:
-            return [(self.rows, list(range(len(self.configs))))]
-        return [(self.rows.where(F.col("group_id") == g), [c]) for g in sorted(self.shards) for c in range(len(self.configs))]
-
-    def run(self) -> "CutGroups":
-        for epoch in range(self.epochs if self.shards else 0):
-            getattr(self, self.learner.pattern)(epoch)
-        return self
-
-    def algebraic(self, epoch: int) -> None:
-        learner = self.learner
-        for rows, chosen in self._scopes():
-            models = {g: theta[chosen] for g, (theta, _) in self.units.items()}
-
-            def task(pdf: pd.DataFrame, models=models) -> pd.DataFrame:
-                x, y, valid = _matrices(pdf)
-                grad, _ = learner.partial(models[int(pdf["group_id"].iloc[0])], x[~valid], y[~valid])
-                return pd.DataFrame({"group_id": [pdf["group_id"].iloc[0]], "shard_id": [pdf["shard_id"].iloc[0]], "grad": [grad.ravel()]})
-
-            sums: dict[int, np.ndarray] = defaultdict(lambda: 0)
-            for r in self.ask(task, "group_id long, shard_id int, grad array<double>", rows):
-                sums[r.group_id] = sums[r.group_id] + np.asarray(r.grad)
-            for g, flat in sums.items():
-                theta, states = self.units[g]
-                for k, c in enumerate(chosen):
-                    theta[c], states[c] = learner.step(theta[c], states[c], flat.reshape(len(chosen), -1)[k], self.n[g], self.configs[c])
-
-    def sequential(self, epoch: int) -> None:
-        """Models hop: all shards of one number train in turn, so that a model is on one worker at a time."""
-        learner, configs = self.learner, self.configs
-        keys = ("t", "m", "v")
-        for phase in range(max(self.shards.values())):
-            units = self.units
-
-            def task(pdf: pd.DataFrame, units=units) -> pd.DataFrame:
-                x, y, valid = _matrices(pdf)
-                theta, states = units[int(pdf["group_id"].iloc[0])]
-                theta, states = learner.visit(theta, states, x[~valid], y[~valid], configs)
-                moved = np.concatenate([np.concatenate([theta[c], [states[c]["t"]], states[c]["m"], states[c]["v"]]) for c in range(len(configs))])
-                return pd.DataFrame({"group_id": [pdf["group_id"].iloc[0]], "shard_id": [pdf["shard_id"].iloc[0]], "moved": [moved]})
-
-            after = dict(self.units)
-            for r in self.ask(task, "group_id long, shard_id int, moved array<double>", self.rows.where(F.col("shard_id") == phase)):
-                flat = np.asarray(r.moved).reshape(len(configs), -1)
-                w = (flat.shape[1] - 1) // 3
-                after[r.group_id] = flat[:, :w].copy(), [dict(zip(keys, (int(f[w]), f[w + 1 : 2 * w + 1].copy(), f[2 * w + 1 :].copy()), strict=True)) for f in flat]
-            self.units = after
-
-    def sampling(self, epoch: int) -> None:
-        """One round of boosting: a job per level ships every shard's histograms of all groups and configurations."""
-        learner, configs = self.learner, self.configs
-        splits = {(g, c): [] for g in self.shards for c in range(len(configs))}
-        open_ = set(splits)
-
-        def histograms(wanted: set) -> dict:
-            trees = {g: u[0] for g, u in self.units.items()}
-            now = {k: list(v) for k, v in splits.items()}
-
-            def task(pdf: pd.DataFrame) -> pd.DataFrame:
-                x, y, valid = _matrices(pdf)
-                bx, ty, g = x[~valid].astype(int), y[~valid], int(pdf["group_id"].iloc[0])
-                on = learner.drawn(len(ty), g, int(pdf["shard_id"].iloc[0]), epoch)
-                bx, ty = bx[on], ty[on]
-                rows = []
-                for c in range(len(configs)):
-                    if (g, c) in wanted:
-                        pr = sigmoid(learner.margins(trees[g][c], bx))
-                        hist = learner.histograms(bx, learner.leaves(now[g, c], bx), pr - ty, pr * (1 - pr), len(now[g, c]) + 1)
-                        rows.append((g, int(pdf["shard_id"].iloc[0]), c, hist.ravel()))
-                return pd.DataFrame(rows, columns=["group_id", "shard_id", "config", "hist"])
-
-            out: dict = {}
-            for r in self.ask(task, "group_id long, shard_id int, config int, hist array<double>"):
-                key = (r.group_id, r.config)
-                out[key] = out.get(key, 0) + np.asarray(r.hist)
-            return {k: v.reshape(len(splits[k]) + 1, -1, learner.bins, 3) for k, v in out.items()}
-
-        last: dict = {}
-        while open_:
-            last |= histograms(open_)
-            for key in sorted(open_):
-                n, most = len(splits[key]) + 1, int(configs[key[1]]["leaves"])
-                found = sorted(learner.best_splits(last[key]), key=lambda x: (-x[0], x[1]))[: most - n] if n < most else []
-                for k, (_, leaf, f, b) in enumerate(found):
-                    splits[key].append((leaf, f, b, n + k))
-                if not found:
-                    open_.discard(key)
-        for (g, c), tree in splits.items():
-            total = last[g, c][:, 0].sum(axis=1)
-            self.units[g][0][c].append((tree, learner.values(total, configs[c]["rate"]).tolist()))
-
-    def results(self) -> DataFrame:
-        """Scores of the cut groups, summed over their shards."""
-        learner, configs, units = self.learner, self.configs, self.units
-
-        def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-            for pdf in _groups(batches):
-                x, y, valid = _matrices(pdf)
-                g = int(pdf["group_id"].iloc[0])
-                yield _score(learner, units[g][0], x, y, valid, configs, g)
-
-        parts = self.rows.mapInPandas(run, RESULT)
-        total = F.sum("n_train")
-        return parts.groupBy("group_id", "config_id").agg(total.alias("n_train"), (F.sum(F.col("loss") * F.col("n_train")) / total).alias("loss"), F.sum("n_valid").alias("n_valid"), F.sum("n_right").alias("n_right"), F.first("theta").alias("theta"))
-
-
-def fit_grouped(df: DataFrame, learner, configs: list[dict], epochs: int = 10, mode: str = "hybrid", p: int = 4, rule: str = "relaxed", placement: str = "wrap") -> DataFrame:
-    """Per group and configuration: n_train, mean training loss, n_valid, n_right, theta (of trees: the leaf values).
-
-    ``mode``: ``hybrid`` (whole groups in place, cut groups by deferred accumulation, model hops or merged histograms),
-    ``gtp`` and ``serial`` (a task per group), ``mtp`` (a task per group and configuration, with copies of the data), ``dp``
-    (every group cut over all workers, a job per group, configuration and epoch; mini-batch learners see the union of p
-    batches), ``sp`` (dp for groups of at least median size, gtp for the rest), ``mop`` (all groups cut, models visit all
-    workers). ``placement`` of the hybrid is ``wrap`` or ``even``.
+                made = list(self.passing(head, rows) if self.work.learner.pattern == "sequential" else self.partials(head, rows))
+            yield B.table(made, NOTE_SCHEMA)
+        if worker >= 0:
+            nobody = B.Head(-1, -1, 0, worker, False, 0, {})
+            yield B.table([note("task", nobody, -1, start=began, stop=now(), n=(time.process_time_ns() - used) // 1000, n_valid=resource.getrusage(resource.RUSAGE_SELF).ru_maxrss)], NOTE_SCHEMA)
+
+    def bundles(self, chosen: list[int]) -> list[list[int]]:
+        """Configurations that share a pass, or one after the other."""
+        return [chosen] if self.fused else [[c] for c in chosen]
+
+    def visits(self, head: B.Head, chosen: list[int], start: int, epoch: int) -> Iterator[tuple]:
+        """Who trained what: fused configurations are one visit, which is numbered by the first."""
+        yield note("visit", head, self.work.configs[chosen[0]]["config_id"], epoch, start=start, stop=now(), n=len(chosen))
+
+    def told(self, kind: str, head: B.Head, c: int, epoch: int, train: tuple, valid: tuple, **more) -> tuple:
+        return note(kind, head, self.work.configs[c]["config_id"], epoch, n=more.pop("rows"), loss=train[0], n_valid=valid[2], n_right=valid[1], **more)
+
+    def whole(self, head: B.Head, rows: Iterator[B.Rows]) -> Iterator[tuple]:
+        """All configurations and epochs of one group where it lies: no exchange."""
+        work = self.work
+        x, y, valid = B.hold(rows)
+        resident = not isinstance(x, np.memmap)
+        step = max(1, len(y)) if resident else max(1, B.BLOCK_BYTES // (8 * x.shape[1]))
+        slices = [slice(at, at + step) for at in range(0, max(1, len(y)), step)]
+        part = lambda s, v: (x[s][valid[s] == v], y[s][valid[s] == v])
+        kept = {v: [part(s, v) for s in slices] for v in (False, True)} if resident else None
+        pieces = lambda v: iter(kept[v]) if kept else (part(s, v) for s in slices)
+        n = int((~valid).sum())
+        chosen = list(range(len(work.configs)))
+        for bundle in self.bundles(chosen[head.worker_id :: self.copies] if self.copies else chosen):
+            start = now()
+            units = {c: work.new(x.shape[1], c) for c in bundle}
+            memos = {v: [{} for _ in slices] if work.sampling and resident else [None] * len(slices) for v in (False, True)}
+
+            def tell(kind: str, chosen: list[int], units=units, memos=memos, **more) -> Iterator[tuple]:
+                sums = {v: dict.fromkeys(chosen, (0.0, 0, 0)) for v in (False, True)}
+                for v in (False, True):
+                    for k, (px, py) in enumerate(pieces(v)):
+                        for c, found in work.evaluate({c: units[c] for c in chosen}, px, py, memos[v][k]).items():
+                            sums[v][c] = tuple(a + b for a, b in zip(sums[v][c], found, strict=True))
+                for c in chosen:
+                    theta, body = work.model(units[c]) if kind == "final" else (None, None)
+                    yield self.told(kind, head, c, units[c]["epoch"], sums[False][c], sums[True][c], rows=n, theta=theta, body=body)
+
+            while going := [c for c in bundle if units[c]["active"]]:
+                before = {c: units[c]["epoch"] for c in going}
+                if work.learner.pattern == "sequential":
+                    for c, unit in work.visit({c: units[c] for c in going}, pieces(False)).items():
+                        units[c] = work.passed(unit, c, unit["state"]["loss"] / max(n, 1))
+                else:
+                    sums: dict[int, tuple] = {}
+                    for k, (px, py) in enumerate(pieces(False)):
+                        for c, found in work.collect({c: units[c] for c in going}, px, py, (head.group_id, 0, k), memos[False][k]).items():
+                            sums[c] = found if c not in sums else (sums[c][0] + found[0], sums[c][1] + found[1])
+                    for c in going:
+                        units[c] = work.advance(units[c], c, sums[c][0], n, sums[c][1])
+                if self.curves:
+                    yield from tell("score", [c for c in going if units[c]["epoch"] > before[c]])
+            yield from tell("final", bundle)
+            yield from self.visits(head, bundle, start, 0)
+
+    def partials(self, head: B.Head, rows: Iterator[B.Rows]) -> Iterator[tuple]:
+        """One artifact per configuration from a shard of a cut group, summed over its blocks as they come."""
+        work, start = self.work, now()
+        units = {c: work.unpack(body) for c, body in sorted(head.mail.items())}
+        sums: dict[int, tuple] = {}
+        seen = dict.fromkeys(units, (0.0, 0, 0))
+        n = 0
+        for k, (x, y, valid) in enumerate(rows):
+            n += int((~valid).sum())
+            for c, found in work.collect(units, x[~valid], y[~valid], (head.group_id, head.shard_id, k)).items():
+                sums[c] = found if c not in sums else (sums[c][0] + found[0], sums[c][1] + found[1])
+            if self.curves:
+                for c, found in work.evaluate(units, x[valid], y[valid]).items():
+                    seen[c] = tuple(a + b for a, b in zip(seen[c], found, strict=True))
+        for c, unit in units.items():
+            yield note("partial", head, c, unit["epoch"], n=n, loss=sums[c][1], body=pickle.dumps(sums[c][0]))
+            if self.curves and unit["epoch"] and not (work.sampling and unit["growing"].asked != [0]):
+                yield self.told("score", head, c, unit["epoch"], (sums[c][1],), seen[c], rows=n)
+        yield from self.visits(head, list(units), start, min(u["epoch"] for u in units.values()))
+
+    def passing(self, head: B.Head, rows: Iterator[B.Rows]) -> Iterator[tuple]:
+        """Models that are at this shard make their pass over it and go on."""
+        work = self.work
+        units = {c: work.unpack(body) for c, body in sorted(head.mail.items())}
+        kept = None if self.fused else [(x[~v], y[~v]) for x, y, v in rows]
+        n = 0
+
+        def train() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+            nonlocal n
+            for x, y, v in rows:
+                n += int((~v).sum())
+                yield x[~v], y[~v]
+
+        for bundle in self.bundles(list(units)):
+            start = now()
+            after = work.visit({c: units[c] for c in bundle}, train() if kept is None else iter(kept))
+            if kept is not None:
+                n = sum(len(y) for _, y in kept)
+            for c, unit in after.items():
+                unit["shards"], unit["rows"] = unit.get("shards", 0) + 1, unit.get("rows", 0) + n
+                if unit["shards"] == head.n_shards:
+                    unit = work.passed(unit, c, unit["state"]["loss"] / max(unit["rows"], 1)) | {"shards": 0, "rows": 0}
+                body, _ = work.pack(unit)
+                yield note("unit", head, c, unit["epoch"], unit["active"], body=body)
+            yield from self.visits(head, bundle, start, min(u["epoch"] for u in after.values()))
+
+    def final(self, head: B.Head, rows: Iterator[B.Rows]) -> Iterator[tuple]:
+        """Scores of finished models on a shard; the first shard has the models as well."""
+        work = self.work
+        units = {c: work.unpack(body) for c, body in sorted(head.mail.items())}
+        sums = {v: dict.fromkeys(units, (0.0, 0, 0)) for v in (False, True)}
+        n = 0
+        for x, y, valid in rows:
+            n += int((~valid).sum())
+            for v in (False, True):
+                for c, found in work.evaluate(units, x[valid == v], y[valid == v]).items():
+                    sums[v][c] = tuple(a + b for a, b in zip(sums[v][c], found, strict=True))
+        for c, unit in units.items():
+            theta, body = work.model(unit) if head.shard_id == 0 else (None, None)
+            kinds = ("final", "score") if self.curves else ("final",)
+            for kind in kinds:
+                yield self.told(kind, head, c, unit["epoch"], sums[False][c], sums[True][c], rows=n, theta=theta if kind == "final" else None, body=body if kind == "final" else None)
+
+
+def stepping(work: Work) -> Callable:
+    """Units after the artifacts of their shards, from rows in order of (group, configuration, kind, shard)."""
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
+        for batch in batches:
+            yield from batch.to_pylist()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        made = []
+        for (group, c), part in groupby(rows(batches), key=lambda r: (r["group_id"], r["config_id"])):
+            artifact, n, loss = None, 0, 0.0
+            for r in part:
+                if r["kind"] == "partial":
+                    found = pickle.loads(r["body"])
+                    artifact, n, loss = found if artifact is None else artifact + found, n + r["n"], loss + r["loss"]
+                    continue
+                unit = work.unpack(r["body"], r["state"])
+                if artifact is not None:
+                    unit = work.advance(unit, c, artifact, n, loss)
+                body, state = work.pack(unit)
+                made.append(note("unit", B.Head(group, 0, r["n_shards"], -1, True, 0, {}), c, unit["epoch"], unit["active"], body=body, state=state))
+            if len(made) >= 256:
+                yield B.table(made, NOTE_SCHEMA)
+                made = []
+        yield B.table(made, NOTE_SCHEMA)
+
+    return run
+
+
+def starting(work: Work) -> Callable:
+    """The first units of cut groups, from the first block of each."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for head, _ in B.shards(batches, work.sampling):
+            made = []
+            for c in range(len(work.configs)):
+                unit = work.new(head.width, c)
+                body, state = work.pack(unit)
+                made.append(note("unit", head, c, 0, unit["active"], body=body, state=state))
+            yield B.table(made, NOTE_SCHEMA)
+
+    return run
+
+
+@dataclass
+class Fitted:
+    """What a fit leaves, as tables: ``scores`` (RESULT), ``models`` (group_id, config_id, theta, model), ``curves``, ``log`` of
+    visits (as schedule.SCHEDULE, in microseconds), ``tasks``, and seconds by phase."""
+
+    scores: DataFrame
+    models: DataFrame
+    curves: DataFrame
+    log: DataFrame
+    tasks: DataFrame
+    placement: DataFrame
+    stats: DataFrame
+    phases: dict[str, float] = field(default_factory=dict)
+    jobs: int = 0
+
+    @property
+    def best(self) -> DataFrame:
+        return best_per_group(self.scores)
+
+
+class Run:
+    """One fit. ``isolation`` of mini-batch models is 'config' (a model is at one shard at a time, and the shards of a group
+    train different models meanwhile) or 'strict' (all models of a group are at one shard)."""
+
+    def __init__(self, df: DataFrame, work: Work, mode: str, p: int, rule: str | None, placement: str, isolation: str, curves: bool, fused: bool):
+        self.df, self.work, self.mode, self.p, self.isolation, self.curves, self.fused = df, work, mode, p, isolation, curves, fused
+        self.spark, self.phases, self.paths = df.sparkSession, {}, []
+        self.folder = scratch(self.spark, "fit")
+        self.copies = min(p, len(work.configs)) if mode == "mtp" else 0
+        began = time.perf_counter()
+        self.stats = write_table(group_stats(df), "stats")
+        rule = rule or ("isolated" if work.learner.pattern == "sequential" else "relaxed")
+        if mode == "gtp":
+            placed = P.place_tasks(self.stats, p, "fifo" if self.stats.count() <= P.DRIVER_GROUPS else "random")
+        elif mode == "mtp":
+            placed = P.place_copies(self.stats, self.copies)
+        elif mode in ("dp", "mop"):
+            placed = P.place_shards(self.stats, p).where("n_rows > 0")
+        elif placement == "wrap":
+            placed = P.place_wrap(self.stats, p, rule)
+        else:
+            placed = P.place_even(self.stats, p)
+        placed = placed.withColumn("size", F.max("hi").over(Window.partitionBy("group_id")))
+        counts = placed.groupBy("group_id").agg(F.count(F.lit(1)).alias("c")).agg(F.max("c").alias("most"), F.sum("c").alias("n")).first()
+        self.n_placed, self.rounds = counts.n or 0, counts.most or 0
+        self.cut = mode not in ("gtp", "mtp") and self.rounds > 1
+        passes = {"algebraic": 1, "sequential": max(1, self.rounds), "sampling": 4}[work.learner.pattern]
+        most = max((work.epochs_of(c) for c in range(len(work.configs))), default=0)
+        placed = B.with_turns(placed, max(1, most * passes) if self.cut and mode != "dp" else 1)
+        if mode in ("gtp", "mtp"):
+            placed = placed.withColumns({"cut": F.lit(False), "turn": F.lit(0), "n_shards": F.lit(1)})
+        elif mode in ("dp", "mop"):  # every group goes by the way of cut groups, however few shards it has
+            placed = placed.withColumns({"cut": F.lit(True), "turn": F.lit(-1)})
+            self.cut = self.n_placed > 0
+        self.placed = write_table(placed, "placement")
+        self.phases["place"] = time.perf_counter() - began
+
+    def write(self, rows: DataFrame) -> DataFrame:
+        self.paths.append(f"{self.folder}/job-{len(self.paths):05d}")
+        rows.write.parquet(self.paths[-1])
+        return self.spark.read.schema(NOTE).parquet(self.paths[-1])
+
+    def known(self, units: DataFrame) -> tuple[int, int]:
+        """(units in training, bytes of what goes out): all that the driver learns of a job."""
+        r = units.agg(F.count_if("active").alias("n"), F.coalesce(F.sum(F.octet_length("body")), F.lit(0)).alias("size")).first()
+        return r.n, r.size
+
+    def sent(self, blocks: DataFrame, units: DataFrame, size: int, shard: object | None = None) -> DataFrame:
+        """Blocks with the models that go to their shard, on its first block; ``shard`` of None is all of a group's."""
+        to = units.withColumn("shard_id", shard) if shard is not None else units.withColumn("shard_id", F.explode(F.sequence(F.lit(0), F.col("n_shards") - 1)))
+        mail = to.groupBy("group_id", "shard_id").agg(F.collect_list(F.struct("config_id", "body")).alias("mail"))
+        if size <= BROADCAST_BYTES:
+            return blocks.join(F.broadcast(mail.withColumn("block_id", F.lit(0))), ["group_id", "shard_id", "block_id"], "left").select(*blocks.columns, "mail")
+        return blocks.join(mail.hint("merge"), ["group_id", "shard_id"], "left").select(*blocks.columns, "mail").sortWithinPartitions("group_id", "shard_id", "block_id")
+
+    def fit(self) -> Fitted:
+        work = self.work
+        began = time.perf_counter()
+        blocks = B.settle(self.df, self.placed, self.n_placed, self.p, work.sampling)
+        try:
+            blocks.agg(F.sum("n")).first()
+            self.phases["load"] = time.perf_counter() - began
+            began = time.perf_counter()
+            turn, units, size = 0, None, 0
+            if self.cut:
+                first = blocks.where("cut and shard_id = 0 and block_id = 0").withColumn("mail", F.lit(None).cast("array<struct<config_id:int,body:binary>>"))
+                units = write_table(first.mapInArrow(starting(work), NOTE), "units")
+                if self.mode == "dp":
+                    units = self.eagerly(blocks, units)
+                elif work.learner.pattern == "sequential":
+                    turn, units = self.hop(blocks, units)
+                else:
+                    turn, units = self.accumulate(blocks, units)
+                size = self.known(units)[1]
+            self.phases["epochs"] = time.perf_counter() - began
+            began = time.perf_counter()
+            rest = blocks.where(F.col("cut") | (F.col("turn") >= turn)) if self.cut else blocks
+            rest = self.sent(rest, units, size) if self.cut else rest.withColumn("mail", F.lit(None).cast("array<struct<config_id:int,body:binary>>"))
+            self.write(rest.mapInArrow(Task(work, self.curves, self.fused, self.copies, last=True), NOTE))
+            self.phases["final"] = time.perf_counter() - began
+        finally:
+            blocks.unpersist()
+        return self.fitted()
+
+    def accumulate(self, blocks: DataFrame, units: DataFrame) -> tuple[int, DataFrame]:
+        """Deferred accumulation: a job per pass for all groups and configurations, whole groups of the job's turn included."""
+        turn, (active, size) = 0, self.known(units)
+        while active:
+            rows = self.sent(blocks.where(F.col("cut") | (F.col("turn") == turn)), units.where("active"), size)
+            made = self.write(rows.mapInArrow(Task(self.work, self.curves, self.fused), NOTE))
+            both = made.where("kind = 'partial'").unionByName(units)
+            order = ["group_id", "config_id", "kind", "shard_id"]
+            units = write_table(both.repartition("group_id", "config_id").sortWithinPartitions(*order).mapInArrow(stepping(self.work), NOTE), "units")
+            turn, (active, size) = turn + 1, self.known(units)
+        return turn, units
+
+    def hop(self, blocks: DataFrame, units: DataFrame) -> tuple[int, DataFrame]:
+        """Models go from shard to shard: in a round each shard of a group trains other models of it (see schedule.hops)."""
+        turn, (active, size) = 0, self.known(units)
+        while active:
+            for r in range(self.rounds):
+                goes = F.col("active") & (F.col("n_shards") > r)
+                if self.isolation == "strict":
+                    shard = F.lit(r)
+                else:
+                    shard = F.pmod(F.pmod(F.col("config_id"), F.col("n_shards")) - r, F.col("n_shards")).cast("int")
+                rows = self.sent(blocks.where(F.col("cut") | (F.col("turn") == turn)), units.where(goes), size, shard)
+                made = self.write(rows.mapInArrow(Task(self.work, False, self.fused), NOTE))
+                units = write_table(made.where("kind = 'unit'").unionByName(units.where(~goes)), "units")
+                turn += 1
+            if self.curves:
+                self.write(self.sent(blocks.where("cut"), units, size).mapInArrow(Task(self.work, True, last=True), NOTE).where("kind = 'score'"))
+            active, size = self.known(units)
+        return turn, units
+
+    def eagerly(self, blocks: DataFrame, units: DataFrame) -> DataFrame:
+        """Data parallelism: a synchronised reduction on the driver for each group, configuration and pass."""
+        work = self.work
+        at_once = units.agg(F.count(F.lit(1)), F.coalesce(F.sum(F.octet_length("body") + F.octet_length("state")), F.lit(0))).first()
+        if at_once[1] > 8 * DRIVER_NUMBERS:
+            raise ValueError("data parallelism holds its models on the driver, which these exceed; accumulate instead")
+        if work.learner.pattern == "sequential":
+            return self.all_reduce(blocks, units)
+        done = []
+        for r in sorted(units.collect(), key=lambda r: (r.group_id, r.config_id)):
+            unit, c = work.unpack(r.body, r.state), r.config_id
+            while unit["active"]:
+                body = work.pack(unit)[0]
+                task = Task(work)
+
+                def run(batches: Iterator[pa.RecordBatch], task=task, c=c, body=body) -> Iterator[pa.RecordBatch]:
+                    for head, rows in B.shards(batches, work.sampling):
+                        head.mail = {c: body}
+                        yield B.table([x for x in task.partials(head, rows) if x[0] == "partial"], NOTE_SCHEMA)
+
+                parts = sorted(blocks.where(F.col("group_id") == r.group_id).mapInArrow(run, NOTE).collect(), key=lambda x: x.shard_id)
+                artifact = sum(pickle.loads(x.body) for x in parts)
+                unit = work.advance(unit, c, artifact, sum(x.n for x in parts), sum(x.loss for x in parts))
+            body, state = work.pack(unit)
+            done.append(note("unit", B.Head(r.group_id, 0, r.n_shards, -1, True, 0, {}), c, unit["epoch"], False, body=body, state=state))
+        return write_table(self.spark.createDataFrame(done, NOTE), "units")
+
+    def all_reduce(self, blocks: DataFrame, units: DataFrame) -> DataFrame:
+        """Data parallelism of mini-batches: all workers stand in one barrier stage, and after each batch of theirs exchange
+        and add their gradients, so a step is one of the union of p batches. The stage needs p free slots."""
+        work, learner = self.work, self.work.learner
+        groups = sorted(r.group_id for r in units.select("group_id").distinct().collect())
+        firsts = {r.config_id: work.unpack(r.body) for r in units.where(F.col("group_id") == groups[0]).collect()} if groups else {}
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            import base64
+
+            from pyspark import BarrierTaskContext
+
+            context = BarrierTaskContext.get()
+
+            def gather(value: object) -> list:
+                return [pickle.loads(base64.b64decode(m)) for m in context.allGather(base64.b64encode(pickle.dumps(value)).decode())]
+
+            parts = B.shards(batches)
+            head, rows = next(parts, (None, None))
+            for group in groups:
+                x, y, n_shards = None, np.zeros(0), 1
+                if head is not None and head.group_id == group:
+                    x, y, valid = B.hold(rows)
+                    x, y, n_shards = x[~valid], y[~valid], head.n_shards
+                    head, rows = next(parts, (None, None))
+                batch = learner.batch
+                told = gather((len(y), n_shards))
+                steps = max(-(-n // batch) for n, _ in told)
+                theta = np.stack([firsts[c]["theta"] for c in sorted(firsts)])
+                states = [firsts[c]["state"] for c in sorted(firsts)]
+                memory = {"t": np.array([s["t"] for s in states]), "m": np.stack([s["m"] for s in states]), "v": np.stack([s["v"] for s in states])}
+                axis = lambda name: np.array([work.configs[c].get(name, 0.0) for c in sorted(firsts)], theta.dtype)[:, None]
+                rate, decay = axis("rate"), axis("l2")
+                for _ in range(work.epochs):
+                    for k in range(steps):
+                        part = slice(k * batch, (k + 1) * batch)
+                        n = len(y[part])
+                        grads = learner.gradients(theta, x[part], y[part])[0] * n if n else None
+                        found = [g for g in gather((n, grads)) if g[0]]
+                        total = sum(g[0] for g in found)
+                        theta = learner.moved(theta, memory, sum(g[1] for g in found) / total, rate, decay)
+                if context.partitionId() == 0:
+                    made = []
+                    for k, c in enumerate(sorted(firsts)):
+                        unit = firsts[c] | {"theta": theta[k], "state": {"t": int(memory["t"][k]), "m": memory["m"][k], "v": memory["v"][k], "loss": 0.0}, "epoch": work.epochs, "active": False}
+                        made.append(note("unit", B.Head(group, 0, max(n for _, n in told), -1, True, 0, {}), c, work.epochs, False, body=work.pack(unit)[0]))
+                    yield B.table(made, NOTE_SCHEMA)
+
+        return write_table(blocks.mapInArrow(run, NOTE, barrier=True), "units")
+
+    def fitted(self) -> Fitted:
+        notes = self.spark.read.schema(NOTE).parquet(*self.paths)
+        final = notes.where("kind = 'final'").groupBy("group_id", "config_id")
+        n = F.sum("n")
+        scores = final.agg(n.alias("n_train"), F.when(n > 0, F.sum("loss") / n).alias("loss"), F.sum("n_valid").alias("n_valid"), F.sum("n_right").alias("n_right"), F.max("theta").alias("theta"))
+        models = notes.where("kind = 'final' and body is not null").select("group_id", "config_id", "theta", F.col("body").alias("model"))
+        curves = notes.where("kind = 'score'").groupBy("group_id", "config_id", "epoch").agg(n.alias("n_train"), F.when(n > 0, F.sum("loss") / n).alias("loss"), F.sum("n_valid").alias("n_valid"), F.sum("n_right").alias("n_right"))
+        log = notes.where("kind = 'visit'").select(F.lit(self.mode).alias("system"), "epoch", "group_id", "config_id", "worker_id", "start", "stop", F.lit("work").alias("kind"))
+        tasks = notes.where("kind = 'task'").select("worker_id", "start", "stop", F.col("n").alias("cpu"), F.col("n_valid").alias("peak_kb"))
+        return Fitted(scores, models, curves, log, tasks, self.placed, self.stats, self.phases, len(self.paths))
+
+
+def fit(df: DataFrame, learner, configs: list[dict], epochs: int = 10, mode: str = "hybrid", p: int | None = None, rule: str | None = None, placement: str = "wrap", isolation: str = "config", stop: Stop = Stop(), curves: bool = False, fused: bool = True) -> Fitted:
+    """Train every configuration for every group of df (row_key, group_id, x, y, is_valid).
+
+    ``mode``: ``hybrid`` (whole groups in place, cut groups by deferred accumulation of gradients or histograms, or by models
+    that hop), ``gtp`` (a group's whole search on one worker, placed by a queue), ``mtp`` (a copy of the data on each worker,
+    which has some of the configurations), ``dp`` (all groups cut over all workers, a reduction per group, configuration and
+    pass; mini-batches by an all-reduce after each), ``sp`` (dp for groups of at least median size, gtp for the rest), ``mop``
+    (all groups cut over all workers, models hop). ``p`` is the number of workers, by default the session's parallelism;
+    ``rule`` of wrapping is 'isolated' or 'relaxed', by default the one that the learner's pattern allows.
+    A configuration may have its own ``epochs``. Rows without a group, features or label are left out.
     """
-    if mode in ("gtp", "serial"):
-        return ordered(df).groupBy("group_id").applyInPandas(lambda pdf: train_whole(learner, pdf, configs, epochs), RESULT)
-    if mode == "mtp":
-        each = df.sparkSession.createDataFrame([(k,) for k in range(len(configs))], "_c int")
-        return ordered(df).crossJoin(F.broadcast(each)).groupBy("group_id", "_c").applyInPandas(lambda pdf: train_whole(learner, pdf, [configs[int(pdf["_c"].iloc[0])]], epochs), RESULT)
-    stats = group_stats(df)
-    if mode == "sp":
-        flags = large_groups(stats).select("group_id", "is_large")
-        both = df.join(F.broadcast(flags), "group_id")
-        large, small = (both.where(F.col("is_large") == k).drop("is_large") for k in (1, 0))
-        return fit_grouped(large, learner, configs, epochs, "dp", p).union(fit_grouped(small, learner, configs, epochs, "gtp", p))
-    if mode == "dp" and learner.pattern == "sequential":
-        from dataclasses import replace
-
-        wide = replace(learner, batch=learner.batch * p)
-        return ordered(df).groupBy("group_id").applyInPandas(lambda pdf: train_whole(wide, pdf, configs, epochs), RESULT)
-    if mode == "hybrid":
-        placed = P.place_wrap(stats, p, rule) if placement == "wrap" else P.place_even(stats, p)
-    elif mode in ("dp", "mop"):
-        placed = P.place_shards(stats, p).where("n_rows > 0")
-    else:
+    if mode not in MODES:
         raise ValueError(f"no mode {mode}")
-    settled = settle(df, placed, stats, p)
-    cut = CutGroups(settled, learner, configs, epochs, pooled=mode != "dp").run()
-    whole = fit_whole(settled, learner, configs, epochs)
-    return whole.union(cut.results()) if cut.shards else whole
+    df = df.select("row_key", "group_id", "x", "y", "is_valid").where("group_id is not null and x is not null and y is not null")
+    df = df.withColumn("is_valid", F.coalesce(F.col("is_valid").cast("boolean"), F.lit(False)))
+    p = p or df.sparkSession.sparkContext.defaultParallelism
+    work = Work(learner, configs, epochs, stop)
+    if mode == "sp":
+        flags = large_groups(write_table(group_stats(df), "stats")).select("group_id", "is_large")
+        both = df.join(flags, "group_id")
+        large, small = (fit(both.where(F.col("is_large") == k), learner, configs, epochs, m, p, stop=stop, curves=curves, fused=fused) for k, m in ((1, "dp"), (0, "gtp")))
+        each = {name: getattr(large, name).unionByName(getattr(small, name)) for name in ("scores", "models", "curves", "log", "tasks", "placement", "stats")}
+        return Fitted(**each, phases={k: large.phases[k] + small.phases[k] for k in large.phases}, jobs=large.jobs + small.jobs)
+    return Run(df, work, mode, p, rule, placement, isolation, curves, fused).fit()
+
+
+def fit_grouped(df: DataFrame, learner, configs: list[dict], epochs: int = 10, mode: str = "hybrid", p: int | None = None, rule: str | None = None, placement: str = "wrap") -> DataFrame:
+    """Per group and configuration: n_train, mean training loss, n_valid, n_right, theta (of trees: the leaf values). See fit.
+
+    ``serial`` trains one model after the other in one task, by code of its own that shares none with the other modes.
+    """
+    if mode == "serial":
+        from groupfit.operators.serial import fit_serial
+
+        return fit_serial(df, learner, configs, epochs)
+    return fit(df, learner, configs, epochs, mode, p, rule, placement).scores
 
 
 def best_per_group(scores: DataFrame) -> DataFrame:
-    """The configuration with most right held-out rows, then least loss, then lowest number."""
-    w = Window.partitionBy("group_id").orderBy(F.desc("n_right"), "loss", "config_id")
+    """The configuration with most right held-out rows, then least loss, then lowest number; a loss that is no number is last."""
+    loss = F.coalesce(F.nanvl("loss", F.lit(float("inf"))), F.lit(float("inf")))
+    w = Window.partitionBy("group_id").orderBy(F.desc("n_right"), loss, "config_id")
     return scores.withColumn("_k", F.row_number().over(w)).where("_k = 1").drop("_k")
 
 
 def accuracy_cdf(best: DataFrame) -> DataFrame:
     """Groups by held-out accuracy and the share of groups at or below; groups without held-out rows are left out."""
     acc = best.where("n_valid > 0").withColumn("accuracy", F.col("n_right") / F.col("n_valid"))
-    return acc.select("group_id", "accuracy", F.cume_dist().over(Window.orderBy("accuracy")).alias("cdf"))
+    each = acc.groupBy("accuracy").agg(F.count(F.lit(1)).alias("k"))
+    # One row per distinct accuracy is ordered as a whole; there are at most as many as group sizes allow.
+    below = F.sum("k").over(Window.orderBy("accuracy").rowsBetween(Window.unboundedPreceding, 0)) / F.sum("k").over(Window.partitionBy())
+    return acc.join(each.select("accuracy", below.alias("cdf")), "accuracy").select("group_id", "accuracy", "cdf")
+
+
+def learning_curve(curves: DataFrame, stats: DataFrame) -> DataFrame:
+    """Epoch by epoch, the best loss and accuracy of the largest group (of equals, the least id)."""
+    top = stats.agg(F.max(F.struct("n_rows", -F.col("group_id"))).alias("t")).select((-F.col("t.col2")).alias("group_id"))
+    rows = curves.join(F.broadcast(top), "group_id")
+    return rows.groupBy("group_id", "epoch").agg(F.min("loss").alias("loss"), F.max(F.when(F.col("n_valid") > 0, F.col("n_right") / F.col("n_valid"))).alias("accuracy"))

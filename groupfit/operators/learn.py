@@ -1,14 +1,15 @@
-"""Learners of the three access patterns, over NumPy matrices; all configurations of a group share each pass."""
+"""Learners of the algebraic and sequential access patterns, over NumPy matrices; all configurations of a group share each pass."""
 
 from __future__ import annotations
 
-from dataclasses import dataclass, field
+from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 
+from .boost import Boosting, sigmoid
 
-def sigmoid(z: np.ndarray) -> np.ndarray:
-    return 0.5 * (1.0 + np.tanh(0.5 * z))
+__all__ = ["Boosting", "Glm", "Linear", "Logistic", "Network", "Poisson", "Segmenter", "Softmax", "log_loss", "sigmoid"]
 
 
 def log_loss(z: np.ndarray, y: np.ndarray) -> np.ndarray:
@@ -17,32 +18,92 @@ def log_loss(z: np.ndarray, y: np.ndarray) -> np.ndarray:
 
 
 @dataclass
-class Logistic:
-    """Algebraic: gradients of shards add up. ``solver`` is 'bgd' or 'lbfgs'; steps are ``rate`` times the direction."""
+class Glm:
+    """Algebraic: what shards send adds up. A generalised linear model whose last feature is the constant one.
+
+    ``family`` is 'logistic', 'linear', 'poisson' or 'softmax' (with ``classes``, whose labels are 0, 1, ...). ``solver`` is
+    'bgd', 'lbfgs' or 'newton'; steps are ``rate`` times the direction, as the rate is an axis of the search. The loss is the
+    mean over the group's training rows, so a step does not depend on how rows are sharded. A configuration's ``l1`` and
+    ``l2`` are added to that mean, but not for the constant. The l1 norm has no gradient at zero: its one-sided gradient
+    is used, and a step that would carry a coefficient over zero ends there.
+    """
 
     solver: str = "lbfgs"
     history: int = 10
+    family: str = "logistic"
+    classes: int = 1
     pattern: str = "algebraic"
 
     def init(self, width: int, configs: list[dict]) -> tuple[np.ndarray, list[dict]]:
-        return np.zeros((len(configs), width)), [{"pairs": [], "last": None} for _ in configs]
+        return np.zeros((len(configs), width * self.classes)), [{"pairs": [], "last": None} for _ in configs]
+
+    def _means(self, z: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """(mean, loss per row, derivative of the mean) of margins z for labels y that broadcast to it."""
+        if self.family == "logistic":
+            p = sigmoid(z)
+            return p, log_loss(z, y), p * (1 - p)
+        if self.family == "linear":
+            return z, 0.5 * (z - y) ** 2, np.ones_like(z)
+        if self.family == "poisson":
+            mean = np.exp(np.minimum(z, 30.0))
+            return mean, mean - y * z, mean
+        raise ValueError(f"no family {self.family}")
 
     def partial(self, theta: np.ndarray, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """(sum of gradients, sum of losses) per configuration: one product evaluates all of them."""
-        z = x @ theta.T
-        return (sigmoid(z) - y[:, None]).T @ x, log_loss(z, y[:, None]).sum(axis=0)
+        """(sum of gradients, sum of losses) per configuration: one product evaluates all of them. For Newton's steps the
+        flattened sum of Hessians follows the gradient."""
+        z = self.scores(theta, x)
+        if self.classes > 1:
+            top = z.max(axis=2, keepdims=True)
+            e = np.exp(z - top)
+            total = e.sum(axis=2, keepdims=True)
+            at = y.astype(int)
+            loss = (np.log(total) + top)[:, :, 0] - np.take_along_axis(z, np.broadcast_to(at[:, None, None], (len(at), z.shape[1], 1)), 2)[:, :, 0]
+            resid = e / total
+            resid[np.arange(len(at)), :, at] -= 1.0
+            grad = (resid.reshape(len(at), -1).T @ x).reshape(len(theta), -1)
+        else:
+            mean, loss, curve = self._means(z, y[:, None])
+            grad = (mean - y[:, None]).T @ x
+            if self.solver == "newton":
+                grad = np.concatenate([grad, np.stack([(x * c[:, None]).T @ x for c in curve.T]).reshape(len(theta), -1)], axis=1)
+        return grad, loss.sum(axis=0)
+
+    def _penalised(self, theta: np.ndarray) -> np.ndarray:
+        """1 for coefficients that penalties hold for: all but the constants."""
+        free = np.ones((self.classes, len(theta) // self.classes))
+        free[:, -1] = 0.0
+        return free.ravel()
 
     def step(self, theta: np.ndarray, state: dict, grad: np.ndarray, n: int, config: dict) -> tuple[np.ndarray, dict]:
-        """The next parameters of one configuration from its group's whole gradient."""
-        g = grad / max(n, 1) + config.get("l1", 0.0) * np.sign(theta) / max(n, 1) + config.get("l2", 0.0) * theta
-        if self.solver == "bgd":
-            return theta - config["rate"] * g, state
+        """The next parameters of one configuration from what its group's shards sent in all."""
+        d, free = len(theta), self._penalised(theta)
+        l1, l2, rate = config.get("l1", 0.0) * free, config.get("l2", 0.0) * free, config["rate"]
+        g = grad[:d] / max(n, 1) + l2 * theta
+        # The l1 norm's steepest one-sided slope; zero where neither side descends.
+        slope = np.where(theta != 0, g + l1 * np.sign(theta), np.where(g + l1 < 0, g + l1, np.where(g - l1 > 0, g - l1, 0.0)))
+        if self.solver == "newton":
+            hessian = grad[d:].reshape(d, d) / max(n, 1) + np.diag(l2 + 1e-10)
+            q, state = np.linalg.solve(hessian, slope), state
+        elif self.solver == "bgd":
+            q = slope
+        else:
+            q, state = self._curved(theta, state, g, slope)
+        if not l1.any():
+            return theta - rate * q, state
+        q = np.where(q * slope > 0, q, 0.0)
+        side = np.where(theta != 0, np.sign(theta), -np.sign(slope))
+        moved = theta - rate * q
+        return np.where((l1 > 0) & (moved * side <= 0), 0.0, moved), state
+
+    def _curved(self, theta: np.ndarray, state: dict, g: np.ndarray, slope: np.ndarray) -> tuple[np.ndarray, dict]:
+        """The slope times an inverse Hessian that is known from the last steps, by the two loops over them."""
         pairs, last = list(state["pairs"]), state["last"]
         if last is not None:
             a, r = theta - last[0], g - last[1]
             if a @ r > 1e-10:
                 pairs = [*pairs, (a, r)][-self.history :]
-        q, alphas = g.copy(), []
+        q, alphas = slope.copy(), []
         for a, r in reversed(pairs):
             alphas.append((a @ q) / (a @ r))
             q -= alphas[-1] * r
@@ -51,256 +112,264 @@ class Logistic:
             q *= (a @ r) / (r @ r)
         for (a, r), alpha in zip(pairs, reversed(alphas), strict=True):
             q += a * (alpha - (r @ q) / (a @ r))
-        return theta - config["rate"] * q, {"pairs": pairs, "last": (theta.copy(), g)}
+        return q, {"pairs": pairs, "last": (theta.copy(), g)}
 
     def scores(self, theta: np.ndarray, x: np.ndarray) -> np.ndarray:
+        """Margins (row, configuration), of several classes (row, configuration, class)."""
+        if self.classes > 1:
+            return (x @ theta.reshape(len(theta) * self.classes, -1).T).reshape(len(x), len(theta), self.classes)
         return x @ theta.T
 
+    def evaluate(self, theta: np.ndarray, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray, int]:
+        """(sum of losses, right labels) per configuration, and how many labels there are.
 
-@dataclass
-class Network:
-    """Sequential: mini-batches in order. ``hidden`` are widths of dense layers with tanh; none gives a linear model.
+        A count is right where it is the nearest whole number to the mean, a real label where it is within a half of it.
+        """
+        if not len(y):
+            return np.zeros(len(theta)), np.zeros(len(theta), int), 0
+        z = self.scores(theta, x)
+        if self.classes > 1:
+            right = z.argmax(axis=2) == y.astype(int)[:, None]
+            loss = self.partial(theta, x, y)[1]
+        else:
+            mean, loss, _ = self._means(z, y[:, None])
+            loss = loss.sum(axis=0)
+            right = (z > 0) == (y > 0.5)[:, None] if self.family == "logistic" else np.abs(mean - y[:, None]) <= 0.5
+        return loss, right.sum(axis=0), len(y)
 
-    ``solver`` is 'sgd' or 'adam'; ``l2`` of a configuration is its weight decay.
-    """
 
-    hidden: tuple[int, ...] = (16, 8)
-    batch: int = 32
-    solver: str = "adam"
-    seed: int = 0
-    pattern: str = "sequential"
+class Logistic(Glm):
+    pass
 
-    def shapes(self, width: int) -> list[tuple[int, int]]:
-        dims = [width, *self.hidden, 1]
-        return list(zip(dims, dims[1:], strict=False))
+
+def Linear(solver: str = "newton") -> Glm:
+    """Least squares; one Newton step of rate 1 solves its normal equations."""
+    return Glm(solver, family="linear")
+
+
+def Poisson(solver: str = "newton") -> Glm:
+    return Glm(solver, family="poisson")
+
+
+def Softmax(classes: int, solver: str = "lbfgs") -> Glm:
+    return Glm(solver, family="softmax", classes=classes)
+
+
+class Sequential:
+    """What the mini-batch learners share: passes in order and the optimisers, over all configurations at once.
+
+    Parameters are (configuration, parameter); ``gradients`` gives the mean gradient and loss of a batch for each.
+    """
+
+    pattern = "sequential"
 
     def init(self, width: int, configs: list[dict]) -> tuple[np.ndarray, list[dict]]:
         rng = np.random.default_rng(self.seed)
-        flat = np.concatenate([np.concatenate([rng.uniform(-1, 1, a * b) / np.sqrt(a), np.zeros(b)]) for a, b in self.shapes(width)])
+        flat = np.concatenate([rng.uniform(-1, 1, int(np.prod(s))) / np.sqrt(s[0]) if len(s) > 1 else np.zeros(s[0]) for s in self.shapes(width)]).astype(self.dtype)
         return np.tile(flat, (len(configs), 1)), [{"t": 0, "m": np.zeros_like(flat), "v": np.zeros_like(flat)} for _ in configs]
 
-    def _layers(self, flat: np.ndarray, width: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    def _parts(self, theta: np.ndarray, width: int) -> list[np.ndarray]:
+        """Views of the parameters by shape, each with the configurations first."""
         out, k = [], 0
-        for a, b in self.shapes(width):
-            out.append((flat[k : k + a * b].reshape(a, b), flat[k + a * b : k + a * b + b]))
-            k += a * b + b
+        for s in self.shapes(width):
+            size = int(np.prod(s))
+            out.append(theta[:, k : k + size].reshape(len(theta), *s))
+            k += size
         return out
 
     def gradient(self, flat: np.ndarray, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, float]:
-        """Mean gradient and loss of a batch."""
-        layers, acts = self._layers(flat, x.shape[1]), [x]
-        for k, (w, b) in enumerate(layers):
-            z = acts[-1] @ w + b
-            acts.append(np.tanh(z) if k < len(layers) - 1 else z)
-        delta, grads = (sigmoid(acts[-1]) - y[:, None]) / len(y), []
-        for k in range(len(layers) - 1, -1, -1):
-            grads.append(np.concatenate([(acts[k].T @ delta).ravel(), delta.sum(axis=0)]))
-            if k:
-                delta = (delta @ layers[k][0].T) * (1 - acts[k] ** 2)
-        return np.concatenate(grads[::-1]), float(log_loss(acts[-1][:, 0], y).mean())
+        g, loss = self.gradients(flat[None], x, y)
+        return g[0], float(loss[0])
 
-    def update(self, flat: np.ndarray, state: dict, g: np.ndarray, config: dict) -> tuple[np.ndarray, dict]:
-        g = g + config.get("l2", 0.0) * flat
+    def moved(self, theta: np.ndarray, memory: dict, g: np.ndarray, rate: np.ndarray, decay: np.ndarray) -> np.ndarray:
+        """Parameters after a step; ``memory`` (t, m, v with the configurations first) is updated in place."""
+        g = g + decay * theta
         if self.solver == "sgd":
-            return flat - config["rate"] * g, state
-        t, m, v = state["t"] + 1, 0.9 * state["m"] + 0.1 * g, 0.999 * state["v"] + 0.001 * g * g
-        return flat - config["rate"] * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8), {"t": t, "m": m, "v": v}
+            return theta - rate * g
+        memory["t"] += 1
+        memory["m"] += 0.1 * (g - memory["m"])
+        memory["v"] += 0.001 * (g * g - memory["v"])
+        t = memory["t"][:, None]
+        first, second = 1 - 0.9**t, 1 - 0.999**t
+        return theta - (rate / first).astype(theta.dtype) * memory["m"] / (np.sqrt(memory["v"] / second.astype(theta.dtype)) + 1e-8)
 
     def visit(self, theta: np.ndarray, states: list[dict], x: np.ndarray, y: np.ndarray, configs: list[dict]) -> tuple[np.ndarray, list[dict]]:
         """One pass over rows in order, for every configuration; a shard's end ends a batch."""
-        theta, states = theta.copy(), list(states)
-        for at in range(0, len(y), self.batch):
-            for c, config in enumerate(configs):
-                g, _ = self.gradient(theta[c], x[at : at + self.batch], y[at : at + self.batch])
-                theta[c], states[c] = self.update(theta[c], states[c], g, config)
-        return theta, states
+        return self.visit_stream(theta, states, iter([(x, y)]), configs)
+
+    def visit_stream(self, theta: np.ndarray, states: list[dict], rows: Iterator[tuple[np.ndarray, np.ndarray]], configs: list[dict]) -> tuple[np.ndarray, list[dict]]:
+        """The same over rows that come in pieces, of which one is held; a piece's end does not end a batch."""
+        theta, loss = theta.astype(self.dtype), np.array([s.get("loss", 0.0) for s in states])
+        memory = {"t": np.array([s["t"] for s in states]), "m": np.stack([s["m"] for s in states]), "v": np.stack([s["v"] for s in states])}
+        axis = lambda name: np.array([c.get(name, 0.0) for c in configs], self.dtype)[:, None]
+        rate, decay = axis("rate"), axis("l2")
+        for x, y in self.batches(rows):
+            grads, seen = self.gradients(theta, x, y)
+            theta, loss = self.moved(theta, memory, grads, rate, decay), loss + seen * len(y)
+        return theta, [{"t": int(memory["t"][c]), "m": memory["m"][c], "v": memory["v"][c], "loss": float(loss[c])} for c in range(len(configs))]
+
+    def batches(self, rows: Iterator[tuple[np.ndarray, np.ndarray]]) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+        held: tuple[np.ndarray, np.ndarray] | None = None
+        for x, y in rows:
+            if held is not None and len(held[1]):
+                x, y = np.concatenate([held[0], x]), np.concatenate([held[1], y])
+            full = len(y) - len(y) % self.batch
+            for at in range(0, full, self.batch):
+                yield x[at : at + self.batch], y[at : at + self.batch]
+            held = x[full:], y[full:]
+        if held is not None and len(held[1]):
+            yield held
+
+    def evaluate(self, theta: np.ndarray, x: np.ndarray, y: np.ndarray, rows: int = 2048) -> tuple[np.ndarray, np.ndarray, int]:
+        """(sum over rows of mean losses, right labels) per configuration, and how many labels there are."""
+        loss, right = np.zeros(len(theta)), np.zeros(len(theta), int)
+        for at in range(0, len(y), rows):
+            z, t = self.scores(theta, x[at : at + rows]).astype(float), y[at : at + rows]
+            t = t[:, None] if t.ndim == 1 else t[:, None, :]
+            each = log_loss(z, t)
+            loss += (each if each.ndim == 2 else each.mean(axis=2)).sum(axis=0)
+            hit = (z > 0) == (t > 0.5)
+            right += hit.sum(axis=0) if hit.ndim == 2 else hit.sum(axis=(0, 2))
+        return loss, right, int(y.size)
+
+
+@dataclass
+class Network(Sequential):
+    """``hidden`` are widths of dense layers with tanh; none gives a linear model.
+
+    ``solver`` is 'sgd' or 'adam'; ``l2`` of a configuration is its weight decay.
+    """
+
+    hidden: tuple[int, ...] = (16, 8)
+    batch: int = 32
+    solver: str = "adam"
+    seed: int = 0
+    dtype: str = "float64"
+
+    def shapes(self, width: int) -> list[tuple[int, ...]]:
+        dims = [width, *self.hidden, 1]
+        return [s for a, b in zip(dims, dims[1:], strict=False) for s in ((a, b), (b,))]
+
+    def _forward(self, theta: np.ndarray, x: np.ndarray) -> tuple[list[np.ndarray], list[np.ndarray]]:
+        parts, acts = self._parts(theta, x.shape[1]), [x.astype(theta.dtype)]
+        for k in range(0, len(parts), 2):
+            z = acts[-1] @ parts[k] + parts[k + 1][:, None]
+            acts.append(np.tanh(z) if k < len(parts) - 2 else z)
+        return parts, acts
+
+    def gradients(self, theta: np.ndarray, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        parts, acts = self._forward(theta, x)
+        t = y.astype(theta.dtype)[:, None]
+        delta, grads = (sigmoid(acts[-1]) - t) / len(y), []
+        for k in range(len(parts) - 2, -1, -2):
+            w = np.swapaxes(acts[k // 2], -1, -2) @ delta
+            grads.append(np.concatenate([w.reshape(len(theta), -1), delta.sum(axis=1)], axis=1))
+            if k:
+                delta = (delta @ np.swapaxes(parts[k], 1, 2)) * (1 - acts[k // 2] ** 2)
+        return np.concatenate(grads[::-1], axis=1), log_loss(acts[-1][:, :, 0], y).mean(axis=1)
 
     def scores(self, theta: np.ndarray, x: np.ndarray) -> np.ndarray:
-        out = []
-        for flat in theta:
-            a, layers = x, self._layers(flat, x.shape[1])
-            for k, (w, b) in enumerate(layers):
-                a = a @ w + b
-                a = np.tanh(a) if k < len(layers) - 1 else a
-            out.append(a[:, 0])
-        return np.stack(out, axis=1)
+        return self._forward(theta, x)[1][-1][:, :, 0].T
 
 
 @dataclass
-class Segmenter:
-    """A one-dimensional encoder-decoder with a skip link: a label per position of a window of classes."""
+class Segmenter(Sequential):
+    """A one-dimensional encoder-decoder with skip links: a label per position of a window of classes.
+
+    ``depth`` is how often the encoder halves the window; each decoder level doubles it again and sees its encoder level.
+    """
 
     filters: int = 8
     classes: int = 8
     width: int = 64
+    depth: int = 2
     batch: int = 32
     seed: int = 0
-    pattern: str = "sequential"
     solver: str = "adam"
-    net: Network = field(default_factory=Network)
+    dtype: str = "float64"
 
-    def shapes(self) -> list[tuple[int, ...]]:
+    def shapes(self, width: int = 0) -> list[tuple[int, ...]]:
         f = self.filters
-        return [(3 * self.classes, f), (f,), (3 * f, f), (f,), (3 * 2 * f, f), (f,), (f, 1), (1,)]
-
-    def init(self, width: int, configs: list[dict]) -> tuple[np.ndarray, list[dict]]:
-        rng = np.random.default_rng(self.seed)
-        flat = np.concatenate([rng.uniform(-1, 1, int(np.prod(s))) / np.sqrt(s[0]) if len(s) > 1 else np.zeros(s[0]) for s in self.shapes()])
-        return np.tile(flat, (len(configs), 1)), [{"t": 0, "m": np.zeros_like(flat), "v": np.zeros_like(flat)} for _ in configs]
-
-    def _parts(self, flat: np.ndarray) -> list[np.ndarray]:
-        out, k = [], 0
-        for s in self.shapes():
-            out.append(flat[k : k + int(np.prod(s))].reshape(s))
-            k += int(np.prod(s))
-        return out
+        down = [s for _ in range(self.depth) for s in ((3 * f, f), (f,))]
+        up = [s for _ in range(self.depth) for s in ((6 * f, f), (f,))]
+        return [(3 * self.classes, f), (f,), *down, *up, (f, 1), (1,)]
 
     @staticmethod
     def _near(a: np.ndarray) -> np.ndarray:
-        """Each position with its neighbours, side by side."""
-        p = np.pad(a, ((0, 0), (1, 1), (0, 0)))
-        return np.concatenate([p[:, :-2], p[:, 1:-1], p[:, 2:]], axis=2)
+        """Each position with its neighbours, side by side; nothing lies beyond the ends."""
+        c = a.shape[-1]
+        out = np.zeros((*a.shape[:-1], 3 * c), a.dtype)
+        out[..., 1:, :c] = a[..., :-1, :]
+        out[..., c : 2 * c] = a
+        out[..., :-1, 2 * c :] = a[..., 1:, :]
+        return out
 
     @staticmethod
     def _near_back(d: np.ndarray) -> np.ndarray:
-        c = d.shape[2] // 3
-        out = d[:, :, c : 2 * c].copy()
-        out[:, :-1] += d[:, 1:, :c]
-        out[:, 1:] += d[:, :-1, 2 * c :]
+        c = d.shape[-1] // 3
+        out = d[..., c : 2 * c].copy()
+        out[..., :-1, :] += d[..., 1:, :c]
+        out[..., 1:, :] += d[..., :-1, 2 * c :]
         return out
 
-    def forward(self, flat: np.ndarray, x: np.ndarray) -> tuple[np.ndarray, tuple]:
-        w1, b1, w2, b2, w3, b3, w4, b4 = self._parts(flat)
-        one = np.eye(self.classes)[x.astype(int).clip(0, self.classes - 1)]
-        n1 = self._near(one)
-        e = np.tanh(n1 @ w1 + b1)
-        pooled = 0.5 * (e[:, ::2] + e[:, 1::2])
-        n2 = self._near(pooled)
-        low = np.tanh(n2 @ w2 + b2)
-        both = np.concatenate([e, np.repeat(low, 2, axis=1)], axis=2)
-        n3 = self._near(both)
-        top = np.tanh(n3 @ w3 + b3)
-        return (top @ w4 + b4)[:, :, 0], (n1, e, n2, low, n3, top)
-
-    def gradient(self, flat: np.ndarray, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, float]:
-        _, _, w2, _, w3, _, w4, _ = self._parts(flat)
-        z, (n1, e, n2, low, n3, top) = self.forward(flat, x)
-        d = ((sigmoid(z) - y) / z.size)[:, :, None]
-        flatten = lambda a: a.reshape(-1, a.shape[-1])
-        g4, gb4 = flatten(top).T @ flatten(d), d.sum(axis=(0, 1))
-        d3 = (d @ w4.T) * (1 - top**2)
-        g3, gb3 = flatten(n3).T @ flatten(d3), d3.sum(axis=(0, 1))
-        both = self._near_back(d3 @ w3.T)
-        f = self.filters
-        d_low = (both[:, ::2, f:] + both[:, 1::2, f:]) * (1 - low**2)
-        g2, gb2 = flatten(n2).T @ flatten(d_low), d_low.sum(axis=(0, 1))
-        d_pool = self._near_back(d_low @ w2.T)
-        d_e = (both[:, :, :f] + 0.5 * np.repeat(d_pool, 2, axis=1)) * (1 - e**2)
-        g1, gb1 = flatten(n1).T @ flatten(d_e), d_e.sum(axis=(0, 1))
-        return np.concatenate([a.ravel() for a in (g1, gb1, g2, gb2, g3, gb3, g4, gb4)]), float(log_loss(z, y).mean())
-
-    def visit(self, theta, states, x, y, configs):
-        theta, states = theta.copy(), list(states)
-        for at in range(0, len(y), self.batch):
-            for c, config in enumerate(configs):
-                g, _ = self.gradient(theta[c], x[at : at + self.batch], y[at : at + self.batch])
-                theta[c], states[c] = self.net.update(theta[c], states[c], g, config)
-        return theta, states
-
-    def scores(self, theta: np.ndarray, x: np.ndarray) -> np.ndarray:
-        return np.stack([self.forward(flat, x)[0] for flat in theta], axis=1)
-
-
-LAMBDA, LEAST_ROWS = 1.0, 5
-
-
-@dataclass
-class Boosting:
-    """Sampling pattern: trees from merged histograms. A configuration has ``rate`` and ``leaves``.
-
-    Features are bins, small whole numbers. A tree grows level by level; in a level the leaves with the greatest gains split
-    first, until ``leaves`` are there. Ties go to the lowest leaf, feature and bin. With ``sample`` below 1 a round's histograms
-    and leaf values are estimates from a share of the rows, which each shard draws for itself anew in every round.
-    """
-
-    bins: int = 16
-    sample: float = 1.0
-    seed: int = 0
-    pattern: str = "sampling"
-
-    def drawn(self, n: int, *key: int) -> np.ndarray:
-        """Which of n rows the statistics of ``key`` (group, shard, round) are taken from: the same in every level of a round."""
-        if self.sample >= 1:
-            return np.ones(n, bool)
-        return np.random.default_rng([self.seed, *(k & 0xFFFFFFFF for k in key)]).random(n) < self.sample
-
-    def histograms(self, bins_x: np.ndarray, leaf: np.ndarray, g: np.ndarray, h: np.ndarray, n_leaves: int) -> np.ndarray:
-        """(leaf, feature, bin, [sum g, sum h, count]): what a shard ships, whatever its number of rows."""
-        out = np.zeros((n_leaves, bins_x.shape[1], self.bins, 3))
-        for f in range(bins_x.shape[1]):
-            at = leaf * self.bins + bins_x[:, f]
-            for k, v in enumerate((g, h, None)):
-                out[:, f, :, k] = np.bincount(at, v, minlength=n_leaves * self.bins)[: n_leaves * self.bins].reshape(n_leaves, self.bins)
-        return out / self.sample if self.sample < 1 else out
-
-    def best_splits(self, hist: np.ndarray) -> list[tuple[float, int, int, int]]:
-        """(gain, leaf, feature, bin) of each leaf's best split, where there is one; rows up to the bin go left."""
-        left = hist.cumsum(axis=2)
-        whole = left[:, :, -1:, :]
-        right = whole - left
-        score = lambda a: a[..., 0] ** 2 / (a[..., 1] + LAMBDA)
-        gain = 0.5 * (score(left) + score(right) - score(whole))
-        gain[(left[..., 2] < LEAST_ROWS) | (right[..., 2] < LEAST_ROWS)] = -np.inf
-        out = []
-        for k in range(len(hist)):
-            best = int(np.argmax(gain[k]))
-            f, b = divmod(best, self.bins)
-            if gain[k, f, b] > 1e-12:
-                out.append((float(gain[k, f, b]), k, f, b))
-        return out
-
-    def grow(self, histogram, n_leaves_most: int) -> list[tuple[int, int, int, int]]:
-        """Splits (leaf, feature, bin, new leaf) in order, asking ``histogram(splits, n_leaves)`` once a level."""
-        splits: list[tuple[int, int, int, int]] = []
-        n = 1
-        while n < n_leaves_most:
-            found = sorted(self.best_splits(histogram(splits, n)), key=lambda x: (-x[0], x[1]))[: n_leaves_most - n]
-            if not found:
-                break
-            for _, leaf, f, b in found:
-                splits.append((leaf, f, b, n))
-                n += 1
-        return splits
-
-    @staticmethod
-    def leaves(splits: list[tuple[int, int, int, int]], bins_x: np.ndarray) -> np.ndarray:
-        leaf = np.zeros(len(bins_x), np.int64)
-        for old, f, b, new in splits:
-            leaf[(leaf == old) & (bins_x[:, f] > b)] = new
-        return leaf
-
     @staticmethod
-    def values(total: np.ndarray, rate: float) -> np.ndarray:
-        """Leaf values from (leaf, [sum g, sum h, count])."""
-        return -rate * total[:, 0] / (total[:, 1] + LAMBDA)
-
-    def margins(self, trees: list, bins_x: np.ndarray) -> np.ndarray:
-        out = np.zeros(len(bins_x))
-        for splits, values in trees:
-            out += np.asarray(values)[self.leaves(splits, bins_x)]
-        return out
+    def _times(a: np.ndarray, w: np.ndarray, b: np.ndarray) -> np.ndarray:
+        """(…, position, in) by (configuration, in, out): positions of all rows are one side of the product."""
+        rows = a.reshape(*((len(w),) if a.ndim == 4 else ()), -1, a.shape[-1])
+        return (rows @ w + b[:, None]).reshape(len(w), *a.shape[-3:-1], w.shape[2])
+
+    def _forward(self, theta: np.ndarray, x: np.ndarray) -> tuple[list[np.ndarray], list, np.ndarray]:
+        parts = self._parts(theta, x.shape[1])
+        one = np.eye(self.classes, dtype=theta.dtype)[x.astype(int).clip(0, self.classes - 1)]
+        layers, encoded = [], []
+        a = one
+        for k in range(self.depth + 1):
+            if k:
+                a = 0.5 * (a[..., ::2, :] + a[..., 1::2, :])
+            n = self._near(a)
+            a = np.tanh(self._times(n, parts[2 * k], parts[2 * k + 1]))
+            layers.append((n, a))
+            encoded.append(a)
+        for k in range(self.depth):
+            at = 2 * (self.depth + 1 + k)
+            n = self._near(np.concatenate([encoded[self.depth - 1 - k], np.repeat(a, 2, axis=-2)], axis=-1))
+            a = np.tanh(self._times(n, parts[at], parts[at + 1]))
+            layers.append((n, a))
+        return parts, layers, self._times(a, parts[-2], parts[-1])[..., 0]
+
+    def gradients(self, theta: np.ndarray, x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        parts, layers, z = self._forward(theta, x)
+        s, f = len(theta), self.filters
+        t = y.astype(theta.dtype)
+        rows = lambda a: a.reshape(s, -1, a.shape[-1]) if a.ndim == 4 else a.reshape(-1, a.shape[-1])
+        grads: list[np.ndarray] = [None] * len(parts)
+
+        def back(k: int, n: np.ndarray, d: np.ndarray) -> None:
+            grads[k] = (np.swapaxes(rows(n), -1, -2) @ rows(d)).reshape(s, -1)
+            grads[k + 1] = rows(d).sum(axis=1)
+
+        def through(d: np.ndarray, w: np.ndarray) -> np.ndarray:
+            return (rows(d) @ np.swapaxes(w, 1, 2)).reshape(*d.shape[:-1], w.shape[1])
+
+        d = ((sigmoid(z) - t) / t.size)[..., None]
+        back(len(parts) - 2, layers[-1][1], d)
+        d = through(d, parts[-2])
+        skipped: dict[int, np.ndarray] = {}
+        for k in range(self.depth - 1, -1, -1):
+            at = self.depth + 1 + k
+            n, a = layers[at]
+            d = d * (1 - a**2)
+            back(2 * at, n, d)
+            both = self._near_back(through(d, parts[2 * at]))
+            skipped[self.depth - 1 - k] = both[..., :f]
+            d = both[..., ::2, f:] + both[..., 1::2, f:]
+        for k in range(self.depth, -1, -1):
+            n, a = layers[k]
+            d = (d + skipped[k] if k in skipped else d) * (1 - a**2)
+            back(2 * k, n, d)
+            if k:
+                d = 0.5 * np.repeat(self._near_back(through(d, parts[2 * k])), 2, axis=-2)
+        return np.concatenate(grads, axis=1), log_loss(z, t).mean(axis=(1, 2))
 
-    def fit(self, bins_x: np.ndarray, y: np.ndarray, config: dict, rounds: int, group: int = 0) -> list:
-        trees: list = []
-        margin = np.zeros(len(y))
-        for k in range(rounds):
-            p = sigmoid(margin)
-            on = self.drawn(len(y), group, 0, k)
-            g, h, x = (p - y)[on], (p * (1 - p))[on], bins_x[on]
-            splits = self.grow(lambda s, n, g=g, h=h, x=x: self.histograms(x, self.leaves(s, x), g, h, n), int(config["leaves"]))
-            leaf = self.leaves(splits, bins_x)
-            n = len(splits) + 1
-            total = np.stack([np.bincount(leaf[on], v, minlength=n) for v in (g, h, np.ones(len(g)))], axis=1) / min(self.sample, 1.0)
-            trees.append((splits, self.values(total, config["rate"]).tolist()))
-            margin += np.asarray(trees[-1][1])[leaf]
-        return trees
+    def scores(self, theta: np.ndarray, x: np.ndarray) -> np.ndarray:
+        return np.moveaxis(self._forward(theta, x)[2], 0, 1)

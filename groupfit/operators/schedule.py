@@ -93,6 +93,15 @@ def rotation(placement: DataFrame, s: int) -> DataFrame:
     return steps.withColumn("config_id", config.cast("int")).where(F.col("config_id") < s).select("group_id", "step", "shard_id", "worker_id", "config_id")
 
 
+def hops(n_shards: int, s: int) -> list[dict[int, list[int]]]:
+    """By round: which of s configurations (by place) each shard of a group trains, as the executor does it.
+
+    Configurations are dealt to as many bundles as there are shards; in a round every shard has another bundle, and after
+    n_shards rounds each bundle has been at each shard, as in a rotation whose steps of one bundle are taken together.
+    """
+    return [{j: [c for c in range(s) if (c % n_shards - r) % n_shards == j] for j in range(n_shards)} for r in range(n_shards)]
+
+
 RULES = {
     "exclusive": ("a.worker_id = b.worker_id", ["worker_id"]),
     "config_isolation": ("a.worker_id <> b.worker_id", ["group_id", "config_id"]),

@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
+from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from groupfit.functions.keys import dot, sigmoid
+from groupfit.functions.storage import write_table
+from groupfit.operators import blocks as B
 from groupfit.operators import execute as E
-from groupfit.operators.grouping import assign_groups, binned
+from groupfit.operators import place as P
+from groupfit.operators.grouping import assign_groups, binned, group_stats
 from groupfit.operators.learn import Boosting, Logistic, Network, Segmenter
 from groupfit.sources import frames as S
 
@@ -91,24 +95,24 @@ def bgd_epoch2(spark, sf_dir):
 
 def accum_partials(spark, sf_dir):
     """First-epoch gradients of each group, summed over the shards of the hybrid placement, per feature."""
-    import pandas as pd
-
-    from groupfit.operators import place as P
-    from groupfit.operators.grouping import group_stats
-
     df = S.click_matrix(spark, sf_dir)
-    stats = group_stats(df)
-    settled = E.settle(df, P.place_wrap(stats, 4, "relaxed"), stats, 4)
+    stats = write_table(group_stats(df), "stats")
+    placed = P.place_wrap(stats, 4, "relaxed").withColumn("size", F.max("hi").over(Window.partitionBy("group_id")))
+    blocks = B.settle(df, B.with_turns(placed, 1), stats.count() + 4, 4)
     learner = Logistic("bgd")
 
     def run(batches):
-        for pdf in E._groups(batches):
-            x, y, valid = E._matrices(pdf)
-            theta, _ = learner.init(x.shape[1], [{}])
-            grad, _ = learner.partial(theta, x[~valid], y[~valid])
-            yield pd.DataFrame({"group_id": int(pdf["group_id"].iloc[0]), "feature": range(len(grad[0])), "g": grad[0]})
+        schema = B.schema_of("group_id long, shard_id int, feature int, g double")
+        for head, rows in B.shards(batches):
+            theta, _ = learner.init(head.width, [{}])
+            grad = sum(learner.partial(theta, x[~v], y[~v])[0][0] for x, y, v in rows)
+            yield B.table([(head.group_id, head.shard_id, k, float(g)) for k, g in enumerate(grad)], schema)
 
-    return settled.mapInPandas(run, "group_id long, feature int, g double").groupBy("group_id", "feature").agg(F.round(F.sum("g"), 5).alias("grad"))
+    try:
+        parts = write_table(blocks.mapInArrow(run, "group_id long, shard_id int, feature int, g double"), "partials")
+    finally:
+        blocks.unpersist()
+    return parts.groupBy("group_id", "feature").agg(F.round(F.sum("g"), 5).alias("grad"))
 
 
 def mode_agreement(spark, sf_dir):
@@ -173,7 +177,7 @@ QUERIES = {f.__name__: f for f in (bgd_epoch2, accum_partials, mode_agreement, p
 QUERIES |= {
     "bgd_epoch1": _bgd(1, "hybrid"), "accum_epoch": _bgd(2, "dp"), "fit_serial": _bgd(2, "serial"), "fit_gtp": _bgd(2, "gtp"), "fit_mtp": _bgd(2, "mtp"), "fit_sp": _bgd(2, "sp"),
     "lr_lbfgs_country": _lr("country18"), "lr_lbfgs_partner": _lr("partner280"), "gbdt_country": _gbdt("country18"), "gbdt_partner": _gbdt("partner280"), "gbdt_device": _gbdt("device2"),
-    "gbdt_sampled": _gbdt("country18", sample=0.5), "gbdt_even": _gbdt("device2", placement="even"), "mlp_device": _net(Network(), clicks("device2")), "unet_city": _net(Segmenter(), windows), "fit_dp_sgd": _net(Network(solver="sgd"), clicks("country18"), "dp"), "fit_mop": _net(Network(), clicks("uniform"), "mop"),
+    "gbdt_sampled": _gbdt("country18", sample=0.5), "gbdt_even": _gbdt("device2", placement="even"), "mlp_device": _net(Network(), clicks("device2")), "unet_city": _net(Segmenter(dtype="float32"), windows), "fit_dp_sgd": _net(Network(solver="sgd"), clicks("country18"), "dp"), "fit_mop": _net(Network(), clicks("uniform"), "mop"),
 }
 
 _GRADS = ", ".join(f"avg((1 / (1 + exp(-z)) - y) * x[{k}])" for k in range(1, S.WIDTH + 1))

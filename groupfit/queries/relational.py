@@ -6,11 +6,12 @@ from pyspark.sql import Window
 from pyspark.sql import functions as F
 
 from groupfit.functions.keys import axpy, dot, row_key
+from groupfit.functions.storage import scratch
 from groupfit.operators import measures as M
 from groupfit.sources.frames import click_rows, table
 
 from . import sqltext as Q
-from .spec import lines, scratch
+from .spec import lines
 
 QUERIES, ORACLES = {}, {}
 

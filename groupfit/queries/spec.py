@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from groupfit.functions.keys import row_key
+from groupfit.functions.storage import scratch
 from groupfit.operators import grouping as G
 from groupfit.sources import frames as S
 
@@ -68,15 +69,6 @@ def group_materialise(spark, sf_dir):
     return spark.read.parquet(path).groupBy(F.col("group_id").cast("long").alias("group_id")).agg(F.count(F.lit(1)).alias("n_rows"), F.sum("l_quantity").alias("sum_quantity"))
 
 
-def scratch(spark, name):
-    """An unused path in the folder that driver and executors share."""
-    import tempfile
-    import uuid
-
-    base = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="shared-")
-    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex}"
-
-
 def hashed_features(spark, sf_dir):
     rows = S.click_rows(spark, sf_dir)
     return rows.select("group_id", F.explode(F.array(*(S.bucket(c) for c in S.CATEGORIES))).alias("bucket")).groupBy("group_id", "bucket").agg(F.count(F.lit(1)).alias("n"))
