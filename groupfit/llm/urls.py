@@ -63,9 +63,9 @@ def split_url(url: str | None) -> tuple[str, str]:
 def token_counts(pages: DataFrame, url: str, tokens: Sequence[str]) -> dict[str, int]:
     """In how many URLs each of the tokens stands; there are as many results as tokens at most.
 
-    Tokens are counted before they meet the wanted ones, whose table Spark broadcasts only while it is small.
+    The wanted tokens are the literals of a pass's rules, PASS_RULES times a few short words at most, so they are broadcast.
     """
-    wanted = pages.sparkSession.createDataFrame([(t,) for t in tokens], "token string")
+    wanted = F.broadcast(pages.sparkSession.createDataFrame([(t,) for t in tokens], "token string"))
     rows = pages.select(F.explode(F.array_distinct(F.regexp_extract_all(F.col(f"`{url}`"), F.lit("[A-Za-z0-9]+"), F.lit(0)))).alias("token"))
     return {r[0]: r[1] for r in rows.join(wanted, "token", "left_semi").groupBy("token").count().collect()}
 
