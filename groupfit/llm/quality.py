@@ -96,12 +96,13 @@ MORE = (
 def cascade_order(docs: DataFrame, rules: tuple[Rule, ...], text: str = "text", sample_rows: int = SAMPLE_ROWS) -> tuple[Rule, ...]:
     """The rules by rejected share per second, both measured on a sample in one job, best first; ties go by name.
 
-    The sample is every SAMPLE_STEP-th row, by a hash of its text, of the first ``sample_rows * SAMPLE_STEP`` rows, but for
-    texts over SAMPLE_BYTES, so the job's input is bounded. A clock is read before and after each rule on each row, so a
-    rule's cost is its own time, without that of planning, launching or compiling; words are computed before the clock starts.
+    The sample is the first ``sample_rows`` of those rows whose text's hash is divisible by SAMPLE_STEP, but for texts over
+    SAMPLE_BYTES, so few partitions are read and no text leaves its executor. A clock is read before and after each rule on
+    each row, so a rule's cost is its own time, without that of planning, launching or compiling; words are computed before
+    the clock starts.
     """
     t = F.coalesce(F.col("_sampled"), F.lit(""))
-    near = docs.select(F.col(f"`{text}`").cast("string").alias("_sampled")).limit(sample_rows * SAMPLE_STEP)
+    near = docs.select(F.col(f"`{text}`").cast("string").alias("_sampled"))
     near = near.where((F.pmod(F.xxhash64("_sampled"), F.lit(SAMPLE_STEP)) == 0) & (F.octet_length(t) <= SAMPLE_BYTES))
     now = F.call_function("reflect", F.lit("java.lang.System"), F.lit("nanoTime")).cast("long")
 
@@ -111,14 +112,12 @@ def cascade_order(docs: DataFrame, rules: tuple[Rule, ...], text: str = "text",
             seen += [rule.column(known).cast("long"), now]
         return F.array(*seen)
 
-    rows = near.select(let(words(t), timed).alias("seen"))
-    told = [F.count(F.lit(1)).alias("n")]
-    for k in range(len(rules)):
-        told += [F.sum(F.get("seen", F.lit(2 + 2 * k))).alias(f"rejected{k}"), F.sum(F.get("seen", F.lit(3 + 2 * k)) - F.get("seen", F.lit(1 + 2 * k))).alias(f"took{k}")]
-    found = rows.agg(*told).first()
-    if not found.n:
+    rows = [r[0] for r in near.select(let(words(t), timed)).take(sample_rows)]
+    if not rows:
         return rules
-    worth = lambda k: -(found[f"rejected{k}"] + 0.5) / max(found[f"took{k}"], 1)
+    rejected = [sum(r[2 + 2 * k] for r in rows) for k in range(len(rules))]
+    took = [sum(r[3 + 2 * k] - r[1 + 2 * k] for r in rows) for k in range(len(rules))]
+    worth = lambda k: -(rejected[k] + 0.5) / max(took[k], 1)
     return tuple(rules[k] for k in sorted(range(len(rules)), key=lambda k: (worth(k), rules[k].name)))
 
 
