@@ -298,7 +298,8 @@ class Task:
 
 
 def stepping(work: Work) -> Callable:
-    """Units after the artifacts of their shards, from rows in order of (group, configuration, kind, shard)."""
+    """Units after the artifacts of their shards, from rows in order of (group, configuration, kind, shard); other rows pass."""
+    names = [f.name for f in NOTE_SCHEMA]
 
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[dict]:
         for batch in batches:
@@ -312,12 +313,12 @@ def stepping(work: Work) -> Callable:
                 if r["kind"] == "partial":
                     found = pickle.loads(r["body"])
                     artifact, n, loss = found if artifact is None else artifact + found, n + r["n"], loss + r["loss"]
-                    continue
-                unit = work.unpack(r["body"], r["state"])
-                if artifact is not None:
-                    unit = work.advance(unit, c, artifact, n, loss)
-                body, state = work.pack(unit)
-                made.append(note("unit", B.Head(group, 0, r["n_shards"], -1, True, 0, {}), c, unit["epoch"], unit["active"], body=body, state=state))
+                elif r["kind"] == "unit" and artifact is not None:
+                    unit = work.advance(work.unpack(r["body"], r["state"]), c, artifact, n, loss)
+                    body, state = work.pack(unit)
+                    made.append(note("unit", B.Head(group, 0, r["n_shards"], -1, True, 0, {}), c, unit["epoch"], unit["active"], body=body, state=state))
+                else:
+                    made.append(tuple(r[k] for k in names))
             if len(made) >= 256:
                 yield B.table(made, NOTE_SCHEMA)
                 made = []
@@ -343,7 +344,7 @@ def starting(work: Work) -> Callable:
 
 @dataclass
 class Fitted:
-    """What a fit leaves, as tables: ``scores`` (RESULT), ``models`` (group_id, config_id, theta, model), ``curves``, ``log`` of
+    """What a fit leaves, as tables: ``scores`` (RESULT), ``models`` (group_id, config_id, epochs, theta, model), ``curves``, ``log`` of
     visits (as schedule.SCHEDULE, in microseconds), ``tasks``, and seconds by phase."""
 
     scores: DataFrame
@@ -446,20 +447,28 @@ class Run:
         return self.fitted()
 
     def accumulate(self, blocks: DataFrame, units: DataFrame) -> tuple[int, DataFrame]:
-        """Deferred accumulation: a job per pass for all groups and configurations, whole groups of the job's turn included."""
-        turn, (active, size) = 0, self.known(units)
+        """Deferred accumulation: a job per pass for all groups and configurations, whole groups of the job's turn included.
+
+        Artifacts of a shard go by one shuffle to their unit, which steps there, so a job's rows are written once.
+        """
+        work, turn, (active, size) = self.work, 0, self.known(units)
+        most = max(work.epochs_of(c) for c in range(len(work.configs)))
         while active:
             rows = self.sent(blocks.where(F.col("cut") | (F.col("turn") == turn)), units.where("active"), size)
-            made = self.write(rows.mapInArrow(Task(self.work, self.curves, self.fused), NOTE))
-            both = made.where("kind = 'partial'").unionByName(units)
-            order = ["group_id", "config_id", "kind", "shard_id"]
-            units = write_table(both.repartition("group_id", "config_id").sortWithinPartitions(*order).mapInArrow(stepping(self.work), NOTE), "units")
-            turn, (active, size) = turn + 1, self.known(units)
+            both = rows.mapInArrow(Task(work, self.curves, self.fused), NOTE).unionByName(units)
+            met = both.repartition("group_id", "config_id").sortWithinPartitions("group_id", "config_id", "kind", "shard_id")
+            units = self.write(met.mapInArrow(stepping(work), NOTE)).where("kind = 'unit'")
+            turn += 1
+            if work.sampling or work.stop.tol > 0:
+                active, size = self.known(units)
+            else:  # a pass is an epoch, and models keep their size
+                active = turn < most
         return turn, units
 
     def hop(self, blocks: DataFrame, units: DataFrame) -> tuple[int, DataFrame]:
         """Models go from shard to shard: in a round each shard of a group trains other models of it (see schedule.hops)."""
-        turn, (active, size) = 0, self.known(units)
+        work, turn, (active, size) = self.work, 0, self.known(units)
+        most, epoch = max(work.epochs_of(c) for c in range(len(work.configs))), 0
         while active:
             for r in range(self.rounds):
                 goes = F.col("active") & (F.col("n_shards") > r)
@@ -468,12 +477,12 @@ class Run:
                 else:
                     shard = F.pmod(F.pmod(F.col("config_id"), F.col("n_shards")) - r, F.col("n_shards")).cast("int")
                 rows = self.sent(blocks.where(F.col("cut") | (F.col("turn") == turn)), units.where(goes), size, shard)
-                made = self.write(rows.mapInArrow(Task(self.work, False, self.fused), NOTE))
-                units = write_table(made.where("kind = 'unit'").unionByName(units.where(~goes)), "units")
+                units = self.write(rows.mapInArrow(Task(work, False, self.fused), NOTE).unionByName(units.where(~goes))).where("kind = 'unit'")
                 turn += 1
             if self.curves:
-                self.write(self.sent(blocks.where("cut"), units, size).mapInArrow(Task(self.work, True, last=True), NOTE).where("kind = 'score'"))
-            active, size = self.known(units)
+                self.write(self.sent(blocks.where("cut"), units, size).mapInArrow(Task(work, True, last=True), NOTE).where("kind = 'score'"))
+            epoch += 1
+            active = self.known(units)[0] if work.stop.tol > 0 else epoch < most
         return turn, units
 
     def eagerly(self, blocks: DataFrame, units: DataFrame) -> DataFrame:
@@ -558,14 +567,14 @@ class Run:
         final = notes.where("kind = 'final'").groupBy("group_id", "config_id")
         n = F.sum("n")
         scores = final.agg(n.alias("n_train"), F.when(n > 0, F.sum("loss") / n).alias("loss"), F.sum("n_valid").alias("n_valid"), F.sum("n_right").alias("n_right"), F.max("theta").alias("theta"))
-        models = notes.where("kind = 'final' and body is not null").select("group_id", "config_id", "theta", F.col("body").alias("model"))
+        models = notes.where("kind = 'final' and body is not null").select("group_id", "config_id", F.col("epoch").alias("epochs"), "theta", F.col("body").alias("model"))
         curves = notes.where("kind = 'score'").groupBy("group_id", "config_id", "epoch").agg(n.alias("n_train"), F.when(n > 0, F.sum("loss") / n).alias("loss"), F.sum("n_valid").alias("n_valid"), F.sum("n_right").alias("n_right"))
         log = notes.where("kind = 'visit'").select(F.lit(self.mode).alias("system"), "epoch", "group_id", "config_id", "worker_id", "start", "stop", F.lit("work").alias("kind"))
         tasks = notes.where("kind = 'task'").select("worker_id", "start", "stop", F.col("n").alias("cpu"), F.col("n_valid").alias("peak_kb"))
         return Fitted(scores, models, curves, log, tasks, self.placed, self.stats, self.phases, len(self.paths))
 
 
-def fit(df: DataFrame, learner, configs: list[dict], epochs: int = 10, mode: str = "hybrid", p: int | None = None, rule: str | None = None, placement: str = "wrap", isolation: str = "config", stop: Stop = Stop(), curves: bool = False, fused: bool = True) -> Fitted:
+def fit(df: DataFrame, learner, configs: list[dict], epochs: int = 10, mode: str = "hybrid", p: int | None = None, rule: str | None = None, placement: str | None = None, isolation: str = "config", stop: Stop = Stop(), curves: bool = False, fused: bool = True) -> Fitted:
     """Train every configuration for every group of df (row_key, group_id, x, y, is_valid).
 
     ``mode``: ``hybrid`` (whole groups in place, cut groups by deferred accumulation of gradients or histograms, or by models
@@ -573,7 +582,8 @@ def fit(df: DataFrame, learner, configs: list[dict], epochs: int = 10, mode: str
     which has some of the configurations), ``dp`` (all groups cut over all workers, a reduction per group, configuration and
     pass; mini-batches by an all-reduce after each), ``sp`` (dp for groups of at least median size, gtp for the rest), ``mop``
     (all groups cut over all workers, models hop). ``p`` is the number of workers, by default the session's parallelism;
-    ``rule`` of wrapping is 'isolated' or 'relaxed', by default the one that the learner's pattern allows.
+    ``placement`` of the hybrid is 'wrap' or 'even', by default even for boosting, whose shards then are equal; ``rule`` of
+    wrapping is 'isolated' or 'relaxed', by default the one that the learner's pattern allows.
     A configuration may have its own ``epochs``. Rows without a group, features or label are left out.
     """
     if mode not in MODES:
@@ -588,10 +598,11 @@ def fit(df: DataFrame, learner, configs: list[dict], epochs: int = 10, mode: str
         large, small = (fit(both.where(F.col("is_large") == k), learner, configs, epochs, m, p, stop=stop, curves=curves, fused=fused) for k, m in ((1, "dp"), (0, "gtp")))
         each = {name: getattr(large, name).unionByName(getattr(small, name)) for name in ("scores", "models", "curves", "log", "tasks", "placement", "stats")}
         return Fitted(**each, phases={k: large.phases[k] + small.phases[k] for k in large.phases}, jobs=large.jobs + small.jobs)
+    placement = placement or ("even" if work.sampling else "wrap")
     return Run(df, work, mode, p, rule, placement, isolation, curves, fused).fit()
 
 
-def fit_grouped(df: DataFrame, learner, configs: list[dict], epochs: int = 10, mode: str = "hybrid", p: int | None = None, rule: str | None = None, placement: str = "wrap") -> DataFrame:
+def fit_grouped(df: DataFrame, learner, configs: list[dict], epochs: int = 10, mode: str = "hybrid", p: int | None = None, rule: str | None = None, placement: str | None = None) -> DataFrame:
     """Per group and configuration: n_train, mean training loss, n_valid, n_right, theta (of trees: the leaf values). See fit.
 
     ``serial`` trains one model after the other in one task, by code of its own that shares none with the other modes.

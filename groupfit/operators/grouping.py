@@ -87,6 +87,12 @@ def shuffle_order(df: DataFrame, seed: int = 0, epoch: int | None = None) -> Dat
     return df.withColumn("pos", (F.row_number().over(in_group(f"order{seed}:" if epoch is None else f"order{seed}:{epoch}:")) - 1).cast("long"))
 
 
+def sampled_rows(df: DataFrame, share: float, seed: int = 0, round_: int = 0, shard: str | None = None) -> DataFrame:
+    """A share of the rows by a hash of row_key, other rows in each round, and of each shard for itself if one is given."""
+    where = F.concat(F.col(shard).cast("string"), F.lit(":")) if shard else F.lit("")
+    return df.where(h32(F.concat(F.lit(f"sample{seed}:{round_}:"), where, "row_key")) % 10_000 < round(share * 10_000))
+
+
 def minibatches(df: DataFrame, b: int) -> DataFrame:
     return df.withColumn("batch", F.floor(F.col("pos") / b).cast("long"))
 

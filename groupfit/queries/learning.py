@@ -57,7 +57,7 @@ def _lr(scheme, mode="hybrid", solver="lbfgs", grid=None, epochs=10):
     return run
 
 
-def _gbdt(scheme, mode="hybrid", placement="wrap", rounds=10, grid=None, sample=1.0):
+def _gbdt(scheme, mode="hybrid", placement=None, rounds=10, grid=None, sample=1.0):
     def run(spark, sf_dir):
         return rounded(E.best_per_group(E.fit_grouped(binned_matrix(spark, sf_dir, scheme), Boosting(sample=sample), grid or TREES, rounds, mode, placement=placement)))
 
@@ -76,14 +76,14 @@ def clicks(scheme):
 
 
 def best_per_group(spark, sf_dir):
-    """The configuration with least loss after two epochs of batch gradient descent."""
-    return bgd_epoch2(spark, sf_dir)
+    """The best configuration of each group after two epochs of batch gradient descent."""
+    return E.best_per_group(bgd_epoch2(spark, sf_dir))
 
 
-def _bgd(epochs, mode):
+def _bgd(epochs, mode, scheme="country18", p=None, **kw):
     def run(spark, sf_dir):
         grid = configs(rate=(1.0, 0.5))
-        out = E.fit_grouped(S.click_matrix(spark, sf_dir), Logistic("bgd"), grid, epochs, mode)
+        out = E.fit_grouped(S.click_matrix(spark, sf_dir, scheme, **kw), Logistic("bgd"), grid, epochs, mode, p)
         return out.select("group_id", "config_id", "n_train", F.round("loss", 6).alias("loss"), "n_valid", "n_right")
 
     return run
@@ -93,26 +93,41 @@ def bgd_epoch2(spark, sf_dir):
     return _bgd(2, "hybrid")(spark, sf_dir)
 
 
-def accum_partials(spark, sf_dir):
-    """First-epoch gradients of each group, summed over the shards of the hybrid placement, per feature."""
-    df = S.click_matrix(spark, sf_dir)
+def summed(df, p, artifact, rule="relaxed"):
+    """(group_id, k, value): the numbers that ``artifact(head, x, y)`` gives for the training rows of each shard of a wrapped
+    placement, summed over the shards by a shuffle."""
     stats = write_table(group_stats(df), "stats")
-    placed = P.place_wrap(stats, 4, "relaxed").withColumn("size", F.max("hi").over(Window.partitionBy("group_id")))
-    blocks = B.settle(df, B.with_turns(placed, 1), stats.count() + 4, 4)
-    learner = Logistic("bgd")
+    placed = P.place_wrap(stats, p, rule).withColumn("size", F.max("hi").over(Window.partitionBy("group_id")))
+    blocks = B.settle(df, B.with_turns(placed, 1), stats.count() + p, p)
+    shape = "group_id long, shard_id int, k int, value double"
 
-    def run(batches):
-        schema = B.schema_of("group_id long, shard_id int, feature int, g double")
+    def numbers(batches):
         for head, rows in B.shards(batches):
-            theta, _ = learner.init(head.width, [{}])
-            grad = sum(learner.partial(theta, x[~v], y[~v])[0][0] for x, y, v in rows)
-            yield B.table([(head.group_id, head.shard_id, k, float(g)) for k, g in enumerate(grad)], schema)
+            x, y, valid = B.hold(rows)
+            for k, v in enumerate(artifact(head, x[~valid], y[~valid]).ravel()):
+                yield head.group_id, head.shard_id, k, float(v)
+
+    def packed(batches):
+        schema, held = B.schema_of(shape), []
+        for row in numbers(batches):
+            held.append(row)
+            if len(held) >= 10_000:
+                yield B.table(held, schema)
+                held = []
+        yield B.table(held, schema)
 
     try:
-        parts = write_table(blocks.mapInArrow(run, "group_id long, shard_id int, feature int, g double"), "partials")
+        parts = write_table(blocks.mapInArrow(packed, shape), "partials")
     finally:
         blocks.unpersist()
-    return parts.groupBy("group_id", "feature").agg(F.round(F.sum("g"), 5).alias("grad"))
+    return parts.groupBy("group_id", "k").agg(F.sum("value").alias("value"))
+
+
+def accum_partials(spark, sf_dir):
+    """First-epoch gradients of each group, summed over the shards of the hybrid placement, per feature."""
+    learner = Logistic("bgd")
+    sums = summed(S.click_matrix(spark, sf_dir), 4, lambda head, x, y: learner.partial(learner.init(head.width, [{}])[0], x, y)[0][0])
+    return sums.select("group_id", F.col("k").alias("feature"), F.round("value", 5).alias("grad"))
 
 
 def mode_agreement(spark, sf_dir):
@@ -124,10 +139,10 @@ def mode_agreement(spark, sf_dir):
 
 
 def population_vs_grouped(spark, sf_dir):
-    """Held-out accuracy of one model for all against one per group, on the same rows."""
-    grid, rows = configs(rate=(1.0,)), S.click_matrix(spark, sf_dir)
-    one = E.fit_grouped(rows.withColumn("group_id", F.lit(0).cast("long")), Logistic(), grid, 10, "hybrid")
-    each = E.fit_grouped(rows, Logistic(), grid, 10, "hybrid")
+    """Held-out accuracy of the best model for all against the best of each of 125 groups of nation and segment, same rows."""
+    rows = S.click_matrix(spark, sf_dir, "nation_segment")
+    one = E.best_per_group(E.fit_grouped(rows.withColumn("group_id", F.lit(0).cast("long")), Logistic(), LR, 10))
+    each = E.best_per_group(E.fit_grouped(rows, Logistic(), LR, 10))
     share = (F.sum("n_right") / F.sum("n_valid")).alias("accuracy")
     return one.agg(share).select(F.lit("population").alias("scope"), "accuracy").union(each.agg(share).select(F.lit("grouped"), "accuracy"))
 
@@ -173,7 +188,7 @@ def gbdt_hist_root(spark, sf_dir):
     return rows.select("group_id", "y", F.posexplode("x").alias("feature", "bin")).groupBy("group_id", "feature", F.col("bin").cast("int").alias("bin")).agg(F.sum(0.5 - F.col("y")).alias("sum_g"), (F.count(F.lit(1)) * 0.25).alias("sum_h"), F.count(F.lit(1)).alias("cnt"))
 
 
-QUERIES = {f.__name__: f for f in (bgd_epoch2, accum_partials, mode_agreement, population_vs_grouped, accuracy_cdf, quality_by_lang, events_by_user, lr_logloss_epoch, gbdt_hist_root)}
+QUERIES = {f.__name__: f for f in (best_per_group, bgd_epoch2, accum_partials, mode_agreement, population_vs_grouped, accuracy_cdf, quality_by_lang, events_by_user, lr_logloss_epoch, gbdt_hist_root)}
 QUERIES |= {
     "bgd_epoch1": _bgd(1, "hybrid"), "accum_epoch": _bgd(2, "dp"), "fit_serial": _bgd(2, "serial"), "fit_gtp": _bgd(2, "gtp"), "fit_mtp": _bgd(2, "mtp"), "fit_sp": _bgd(2, "sp"),
     "lr_lbfgs_country": _lr("country18"), "lr_lbfgs_partner": _lr("partner280"), "gbdt_country": _gbdt("country18"), "gbdt_partner": _gbdt("partner280"), "gbdt_device": _gbdt("device2"),
@@ -182,14 +197,15 @@ QUERIES |= {
 
 _GRADS = ", ".join(f"avg((1 / (1 + exp(-z)) - y) * x[{k}])" for k in range(1, S.WIDTH + 1))
 _dot = lambda t: " + ".join(f"x[{k}] * {t}[{k}]" for k in range(1, S.WIDTH + 1))
-_bgd_sql = lambda epochs: (
-    f"WITH {Q.matrix()}, c(config_id, rate) AS (VALUES (1, 1.0::double), (2, 0.5)), m AS MATERIALIZED (SELECT matrix.*, config_id, rate FROM matrix, c), "
+_bgd_sql = lambda epochs, scheme="country18", **kw: (
+    f"WITH {Q.matrix(scheme, **kw)}, c(config_id, rate) AS (VALUES (1, 1.0::double), (2, 0.5)), m AS MATERIALIZED (SELECT matrix.*, config_id, rate FROM matrix, c), "
     "t0 AS (SELECT DISTINCT group_id, config_id, list_transform(range(21), lambda i: 0.0::double) AS theta FROM m), "
     + "".join(f"g{e} AS MATERIALIZED (SELECT group_id, config_id, any_value(rate) AS rate, any_value(theta) AS theta, [{_GRADS}] AS g FROM (SELECT m.*, theta, {_dot('theta')} AS z FROM m JOIN t{e - 1} USING (group_id, config_id) WHERE NOT is_valid) GROUP BY group_id, config_id), t{e} AS (SELECT group_id, config_id, list_transform(range(1, 22), lambda i: theta[i] - rate * g[i]) AS theta FROM g{e}), " for e in range(1, epochs + 1))
     + f"s AS (SELECT m.*, {_dot('theta')} AS z FROM m JOIN t{epochs} USING (group_id, config_id)) SELECT group_id, config_id::int AS config_id, count(*) FILTER (WHERE NOT is_valid)::bigint AS n_train, round(avg(ln(1 + exp(z)) - y * z) FILTER (WHERE NOT is_valid), 6) AS loss, count(*) FILTER (WHERE is_valid)::bigint AS n_valid, count(*) FILTER (WHERE is_valid AND (z > 0) = (y > 0.5))::bigint AS n_right FROM s GROUP BY group_id, config_id"
 )
 _BINS = "[least(15, greatest(0, floor((q - 1) * 16 / 50.0)))::int, least(15, greatest(0, floor(d * 16 / 11.0)))::int, least(15, greatest(0, floor(t * 16 / 9.0)))::int, least(15, greatest(0, floor(c * 16 / 1.1e7)))::int, " + ", ".join(f"({Q.h32(repr(c + '=') + f' || {c}')} % 16)::int" for c in S.CATEGORIES) + "]"
 ORACLES = {
+    "best_per_group": f"SELECT * FROM ({_bgd_sql(2)}) QUALIFY row_number() OVER (PARTITION BY group_id ORDER BY n_right DESC, loss, config_id) = 1",
     "bgd_epoch1": _bgd_sql(1), "bgd_epoch2": _bgd_sql(2), "accum_epoch": _bgd_sql(2), "fit_serial": _bgd_sql(2), "fit_gtp": _bgd_sql(2), "fit_mtp": _bgd_sql(2), "fit_sp": _bgd_sql(2),
     "accum_partials": f"WITH {Q.matrix()} SELECT group_id, (k - 1)::int AS feature, round(sum((0.5 - y) * x[k]), 5) AS grad FROM matrix, unnest(range(1, 22)) u(k) WHERE NOT is_valid GROUP BY ALL",
     "mode_agreement": f"WITH {Q.stats()} SELECT 1 AS agree, (2 * count(*))::bigint AS units FROM stats",

@@ -110,7 +110,7 @@ def gbdt_bins(spark, sf_dir):
 QUERIES = {f.__name__: f for f in (group_assign, group_stats, skew_ratio, group_profile, group_large_flag, config_grid, config_random, unit_enumeration, group_materialise, hashed_features, scaled_features, holdout_exact, holdout_bernoulli, shuffle_order, reshuffle_order, minibatch_sizes, gbdt_bins)}
 
 STATS_COLUMNS = "group_id, n_rows, n_rows * 8 AS n_bytes, n_rows / sum(n_rows) OVER () AS share, (coalesce(sum(n_rows) OVER (ORDER BY group_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))::bigint AS row_offset"
-_order_sql = lambda seed: f"SELECT group_id, (row_number() OVER (PARTITION BY group_id ORDER BY {Q.h32(repr(seed) + ' || row_key')}, row_key) - 1)::bigint AS pos, row_key FROM grouped QUALIFY pos < 5"
+_order_sql = lambda seed: f"SELECT group_id, (row_number() OVER (PARTITION BY group_id ORDER BY {Q.h32(repr(seed) + ' || row_key')}, row_key) - 1)::bigint AS pos, row_key FROM grouped"
 ORACLES = {
     "group_assign": "SELECT row_number() OVER (ORDER BY n_name, c_mktsegment)::bigint AS group_id, n_name, c_mktsegment, count(*)::bigint AS n_rows FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name, c_mktsegment",
     "group_stats": f"WITH {Q.stats()} SELECT {STATS_COLUMNS} FROM stats",

@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from groupfit.functions.keys import cents, h32, row_key
+from groupfit.operators.grouping import assign_groups
 
 NAMES = ("q", "d", "t", "c")
 CATEGORIES = ("p_brand", "p_type", "o_orderpriority", "l_returnflag", "l_linestatus")
@@ -64,14 +65,23 @@ def skewed_groups(df: DataFrame, key: Column, scheme: str, **kw) -> DataFrame:
 def click_rows(spark: SparkSession, sf_dir: str, scheme: str = "country18", **kw) -> DataFrame:
     """Line items with integer features, categories, group_id and the planted target y.
 
-    The sign of the strongest coefficient alternates by group, so that one model for all is poor.
+    ``scheme`` is one of shares', or ``supplier``, or ``nation_segment`` for the 125 groups of nation and market segment. The
+    sign of the strongest coefficient alternates by group, so that one model for all is poor.
     """
     lines = spread(table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_quantity", "l_discount", "l_tax", "l_extendedprice", "l_returnflag", "l_linestatus"))
-    lines = lines.select("l_orderkey", "l_partkey", row_key().alias("row_key"), F.col("l_quantity").cast("long").alias("q"), cents("l_discount").alias("d"), cents("l_tax").alias("t"), cents("l_extendedprice").alias("c"), "l_returnflag", "l_linestatus")
-    orders = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_orderpriority")
+    lines = lines.select("l_orderkey", "l_partkey", "l_suppkey", row_key().alias("row_key"), F.col("l_quantity").cast("long").alias("q"), cents("l_discount").alias("d"), cents("l_tax").alias("t"), cents("l_extendedprice").alias("c"), "l_returnflag", "l_linestatus")
+    orders = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_orderpriority", "o_custkey")
     parts = table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), "p_brand", "p_type")
-    rows = skewed_groups(lines.join(orders, "l_orderkey").join(parts, "l_partkey").drop("l_orderkey", "l_partkey"), F.col("row_key"), scheme, **kw)
-    return planted(rows)
+    rows = lines.join(orders, "l_orderkey").join(parts, "l_partkey")
+    if scheme == "supplier":
+        rows = rows.withColumn("group_id", F.col("l_suppkey").cast("long"))
+    elif scheme == "nation_segment":
+        who = table(spark, sf_dir, "customer").join(table(spark, sf_dir, "nation"), F.col("c_nationkey") == F.col("n_nationkey"))
+        who = assign_groups(who.select("c_custkey", "n_name", "c_mktsegment"), "n_name", "c_mktsegment")
+        rows = rows.join(who.select(F.col("c_custkey").alias("o_custkey"), "group_id"), "o_custkey")
+    else:
+        rows = skewed_groups(rows, F.col("row_key"), scheme, **kw)
+    return planted(rows.drop("l_orderkey", "l_partkey", "l_suppkey", "o_custkey"))
 
 
 def planted(rows: DataFrame) -> DataFrame:
