@@ -32,6 +32,8 @@ NOTE = "kind string, group_id long, config_id int, shard_id int, n_shards int, w
 NOTE_SCHEMA = B.schema_of(NOTE)
 #: Bytes of models up to which they are broadcast to the shards; beyond, shards and models meet in a sort-merge join.
 BROADCAST_BYTES = 64 << 20
+#: Units that one task steps, and passes between two looks at how many units are still in training.
+STEP_UNITS, LOOKS = 64, 4
 #: Numbers of all models that data parallelism, whose driver steps them, may hold.
 DRIVER_NUMBERS = 200_000_000
 MODES = ("hybrid", "gtp", "mtp", "dp", "sp", "mop", "serial")
@@ -452,19 +454,23 @@ class Run:
         Artifacts of a shard go by one shuffle to their unit, which steps there, so a job's rows are written once.
         """
         work, turn, (active, size) = self.work, 0, self.known(units)
-        most = max(work.epochs_of(c) for c in range(len(work.configs)))
+        most, units_n = max(work.epochs_of(c) for c in range(len(work.configs))), active
         while active:
             rows = self.sent(blocks.where(F.col("cut") | (F.col("turn") == turn)), units.where("active"), size)
             both = rows.mapInArrow(Task(work, self.curves, self.fused), NOTE).unionByName(units)
-            met = both.repartition("group_id", "config_id").sortWithinPartitions("group_id", "config_id", "kind", "shard_id")
+            met = both.repartition(self.tasks_of(units_n), "group_id", "config_id").sortWithinPartitions("group_id", "config_id", "kind", "shard_id")
             units = self.write(met.mapInArrow(stepping(work), NOTE)).where("kind = 'unit'")
             turn += 1
-            if work.sampling or work.stop.tol > 0:
-                active, size = self.known(units)
-            else:  # a pass is an epoch, and models keep their size
+            if not work.sampling and work.stop.tol <= 0:  # a pass is an epoch, and models keep their size
                 active = turn < most
+            elif turn >= most and turn % LOOKS == 0:
+                active, size = self.known(units)
         return turn, units
 
+    def tasks_of(self, units: int) -> int:
+        """Into how many tasks the steps of so many units go."""
+        return max(1, min(units // STEP_UNITS, int(self.spark.conf.get("spark.sql.shuffle.partitions"))))
+
     def hop(self, blocks: DataFrame, units: DataFrame) -> tuple[int, DataFrame]:
         """Models go from shard to shard: in a round each shard of a group trains other models of it (see schedule.hops)."""
         work, turn, (active, size) = self.work, 0, self.known(units)
