@@ -29,15 +29,15 @@ def place_wrap(stats: DataFrame, p: int, rule: str = "isolated", order: str = "g
     """Groups laid end to end and cut at capacity boundaries, as overlaps of group and worker intervals.
 
     Boundaries are whole rows: the row that straddles a cut goes to the next worker. Workers with no rows do not appear.
-    Only group sizes are read, once; the p intervals are the broadcast side.
+    The workers of a group's first and last row follow by division, so a group meets only the workers that have a part of it.
     """
-    spark = stats.sparkSession
     w = Window.orderBy(*_ordered(order)).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    laid = stats.select("group_id", "n_rows", (F.sum("n_rows").over(w) - F.col("n_rows")).alias("at"), F.sum("n_rows").over(overall()).alias("n"), F.max("n_rows").over(overall()).alias("big"))
+    laid = stats.where("n_rows > 0").select("group_id", "n_rows", (F.sum("n_rows").over(w) - F.col("n_rows")).alias("at"), F.sum("n_rows").over(overall()).alias("n"), F.max("n_rows").over(overall()).alias("big"))
     wide = (F.col("big") * p > F.col("n")) & F.lit(rule == "isolated")
     edge = lambda k: F.when(wide, k * F.col("big")).otherwise(F.floor(k * F.col("n") / p)).cast("long")
-    workers = spark.range(p).select(F.col("id").cast("int").alias("worker_id"))
-    both = laid.crossJoin(F.broadcast(workers)).withColumn("wlo", edge(F.col("worker_id"))).withColumn("whi", F.when(F.col("worker_id") == p - 1, F.col("n")).otherwise(edge(F.col("worker_id") + 1)))
+    holder = lambda x: F.least(F.when(wide, F.expr(f"({x}) div big")).otherwise(F.expr(f"((({x}) + 1) * {p} - 1) div n")), F.lit(p - 1))
+    both = laid.withColumn("worker_id", F.explode(F.sequence(holder("at").cast("int"), holder("at + n_rows - 1").cast("int"))))
+    both = both.withColumn("wlo", edge(F.col("worker_id"))).withColumn("whi", F.when(F.col("worker_id") == p - 1, F.col("n")).otherwise(edge(F.col("worker_id") + 1)))
     cut = both.where((F.col("wlo") < F.col("at") + F.col("n_rows")) & (F.col("whi") > F.col("at")) & (F.col("whi") > F.col("wlo")))
     lo, hi = F.greatest("at", "wlo") - F.col("at"), F.least(F.col("at") + F.col("n_rows"), F.col("whi")) - F.col("at")
     shard = (F.row_number().over(Window.partitionBy("group_id").orderBy("worker_id")) - 1).cast("int")

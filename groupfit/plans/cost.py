@@ -101,6 +101,22 @@ def exact_network(placement: DataFrame, s: int, h: int, m: int) -> DataFrame:
     return shards.agg((F.sum("n") + s * h * m * F.sum("extra")).cast("long").alias("moved"))
 
 
+def derived_costs(stats: DataFrame, large: DataFrame, s: int, h: int, p: int, m: int, constants: Constants = Constants()) -> DataFrame:
+    """Totals that are not printed but follow, for algebraic learners: switching parallelism pays data parallelism's terms for
+    its large groups (``large``: group_id, is_large) and a task's for the rest; hopping over all workers ships each model to
+    each of them and waits once per group and epoch."""
+    c = constants
+    x = stats.join(large.select("group_id", "is_large"), "group_id").agg(F.sum("n_rows").cast("double").alias("n"), F.count(F.lit(1)).cast("double").alias("g"), F.sum(F.col("is_large")).cast("double").alias("gl"), F.coalesce(F.max(F.when(F.col("is_large") == 0, F.col("n_rows"))), F.lit(0)).cast("double").alias("small"))
+    n, g, gl, small = (F.col(k) for k in ("n", "g", "gl", "small"))
+    compute, io = s * h * (c.grad * n + c.update * g), c.mem * s * h * n
+    told = {
+        "sp": (c.network * (n + s * h * gl * m), c.sync * s * h * gl + F.when(small > 0, c.network * small + c.mem * s * h * small + s * h * (c.grad * small + c.update)).otherwise(0.0)),
+        "mop": (c.network * (n + s * h * g * m * p), c.sync * h * g),
+    }
+    rows = [F.struct(F.lit(k).alias("system"), t.alias("network"), i.alias("idle"), ((c.alpha * compute + c.beta * io + c.gamma * t) / p + c.delta * i).alias("total")) for k, (t, i) in told.items()]
+    return x.select(F.explode(F.array(*rows)).alias("x")).select("x.*")
+
+
 def calibrate(measured: list[tuple[float, float, float, float, float]], steps: int = 20_000) -> Constants:
     """Weights from (compute, io, network, idle, minutes), non-negative least squares by projected gradient."""
     data = np.asarray(measured, float)

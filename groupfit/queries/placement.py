@@ -244,6 +244,23 @@ def _term(*names, corrected=False):
     return run
 
 
+def cost_derived(spark, sf_dir):
+    """Switching parallelism and model hopping, whose costs follow from the printed ones."""
+    stats = line_stats(spark, sf_dir)
+    return C.derived_costs(stats, G.large_groups(stats), S_, H_, P_, 21)
+
+
+def makespan_small(spark, sf_dir):
+    """The worked example: the least makespan of whole groups, its bound, and what each placement needs."""
+    stats = literal_stats(spark)
+    loads = {"wrap_relaxed": P.place_wrap(stats, 3, "relaxed"), "wrap_isolated": P.place_wrap(stats, 3), "even": P.place_even(stats, 3)}
+    rows = [("bound", 3), ("exact", X.makespan_exact([5, 2, 1, 1], 1, 3))]
+    out = spark.createDataFrame(rows, "what string, rows long")
+    for name, df in loads.items():
+        out = out.union(df.groupBy("worker_id").agg(F.sum("n_rows").alias("n")).agg(F.max("n").alias("rows")).select(F.lit(name).alias("what"), "rows"))
+    return out
+
+
 def cost_example(spark, sf_dir):
     stats = literal_stats(spark)
     return C.costs(C.with_parameters(stats, s=12, h=10, p=3, m=3, b=3, l=5)).where("term in ('network', 'sync_count')")
@@ -302,7 +319,7 @@ def cost_calibrate(spark, sf_dir):
     return spark.createDataFrame([(round(float(found.alpha), 3), round(float(found.beta), 3), round(float(found.gamma), 3), round(float(found.delta), 3))], "alpha double, beta double, gamma double, delta double")
 
 
-QUERIES = {f.__name__: f for f in (wrap_capacity, wrap_capacity_relaxed, wrap_placement, wrap_placement_relaxed, wrap_order_variants, wrap_row_assignment, chunk_table, wrap_chunk_assignment, wrap_schedule, even_split_counts, even_placement, check_even_shares, place_dp, place_mtp, place_gtp_fifo, place_gtp_lpt, placement_example, placement_quality, hybrid_plan, hop_rounds, mop_rounds, check_exclusive, check_config_iso, check_group_iso, check_sharding, sim_makespan, sim_utilisation, sim_dips, sim_idle, sim_network, sim_peak_rows, relative_runtime, speedup_curve, group_scaling, skew_scaling, matrix_simulated, memory_guard, sp_split, cost_example, cost_network_exact, replication_factor, cost_winner, cost_crossover, cost_normal_eq, cost_calibrate)}
+QUERIES = {f.__name__: f for f in (wrap_capacity, wrap_capacity_relaxed, wrap_placement, wrap_placement_relaxed, wrap_order_variants, wrap_row_assignment, chunk_table, wrap_chunk_assignment, wrap_schedule, even_split_counts, even_placement, check_even_shares, place_dp, place_mtp, place_gtp_fifo, place_gtp_lpt, placement_example, placement_quality, hybrid_plan, hop_rounds, mop_rounds, check_exclusive, check_config_iso, check_group_iso, check_sharding, sim_makespan, sim_utilisation, sim_dips, sim_idle, sim_network, sim_peak_rows, relative_runtime, speedup_curve, group_scaling, skew_scaling, matrix_simulated, memory_guard, sp_split, cost_derived, makespan_small, cost_example, cost_network_exact, replication_factor, cost_winner, cost_crossover, cost_normal_eq, cost_calibrate)}
 QUERIES |= {f"sim_{s}": _sim(s) for s in ("gtp", "mtp", "dp", "sp", "hybrid", "mop")}
 QUERIES |= {f"cost_{t}": _term(t) for t in ("compute", "io", "network", "idle", "total")} | {"sync_count": _term("sync_count"), "cost_corrected": _term("compute", "io", "idle", corrected=True)}
 QUERIES |= {f"cost_sweep_{n}": _sweep(n) for n in SWEEPS}
@@ -411,6 +428,12 @@ run AS (
          list_transform(list_sort(loads)[1:c], lambda x: x.w)
   FROM run JOIN seq ON seq.k = run.k + 1)"""
 
+def _visits_sql(test):
+    """Pairs of visits of the queue's schedule that overlap in time where they must not."""
+    queue = fifo("11 * n_rows", 4, order="group_id, c", tasks=_MTP_TASKS)
+    return f"WITH RECURSIVE {queue}, v AS (SELECT k, group_id, c, who, loads[who + 1] - w AS start, loads[who + 1] AS stop FROM run JOIN queue USING (k)) SELECT count(*)::bigint AS violations FROM v a JOIN v b ON a.k < b.k AND a.start < b.stop AND b.start < a.stop WHERE {test}"
+
+
 ORACLES = {
     "wrap_capacity": f"WITH {Q.stats()} SELECT 8 AS p, greatest(sum(n_rows) / 8, max(n_rows))::double AS capacity FROM stats",
     "wrap_capacity_relaxed": f"WITH {Q.stats()} SELECT 8 AS p, (sum(n_rows) / 8)::double AS capacity FROM stats",
@@ -423,7 +446,7 @@ ORACLES = {
     "wrap_schedule": f"WITH RECURSIVE {walk(4, 'isolated')}, o AS (SELECT {_wrap_cols}, count(*) OVER (PARTITION BY group_id) AS c FROM placed), k AS (SELECT *, CASE WHEN c > 1 AND shard_id > 0 THEN 0 WHEN c > 1 THEN 2 ELSE 1 END AS r FROM o) SELECT worker_id, group_id, shard_id, (12 * coalesce((SELECT sum(n_rows) FROM k b WHERE b.worker_id = a.worker_id AND (b.r, b.group_id) < (a.r, a.group_id)), 0))::bigint AS start, (12 * (SELECT sum(n_rows) FROM k b WHERE b.worker_id = a.worker_id AND (b.r, b.group_id) <= (a.r, a.group_id)))::bigint AS stop FROM k a",
     "even_split_counts": f"WITH {Q.stats()} SELECT group_id, n_rows, greatest(1, round(n_rows * 8 / (SELECT sum(n_rows) FROM stats)))::int AS c FROM stats",
     "even_placement": f"WITH RECURSIVE {Q.stats()}, {_even} SELECT group_id, (j - 1)::int AS shard_id, taken[j]::int AS worker_id, (n_rows * j // c - n_rows * (j - 1) // c)::bigint AS n_rows FROM run JOIN seq USING (k), unnest(range(1, c + 1)) u(j)",
-    "check_even_shares": "SELECT 0::bigint AS violations",
+    "check_even_shares": f"WITH RECURSIVE {Q.stats()}, {_even}, placed AS (SELECT group_id, taken[j] AS w, n_rows * j // c - n_rows * (j - 1) // c AS n FROM run JOIN seq USING (k), unnest(range(1, c + 1)) u(j)) SELECT count(*)::bigint AS violations FROM (SELECT group_id FROM placed GROUP BY group_id HAVING max(n) - min(n) > 1 OR count(*) > count(DISTINCT w))",
     "place_dp": f"WITH {Q.stats()}, x AS (SELECT group_id, w, n_rows // 4 + (w < n_rows % 4)::int AS r FROM stats, range(4) t(w)) SELECT group_id, w::bigint AS shard_id, w::int AS worker_id, coalesce(sum(r) OVER (PARTITION BY group_id ORDER BY w ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::bigint AS lo, sum(r) OVER (PARTITION BY group_id ORDER BY w)::bigint AS hi, r::bigint AS n_rows FROM x",
     "place_mtp": f"WITH {Q.stats()} SELECT group_id, w::int AS worker_id, n_rows FROM stats, range(4) t(w)",
     "place_gtp_fifo": f"WITH RECURSIVE {fifo('n_rows', 4)} SELECT group_id, who::int AS worker_id, n_rows FROM run JOIN queue USING (k)",
@@ -433,9 +456,12 @@ ORACLES = {
     "hybrid_plan": f"WITH RECURSIVE {walk(4, 'isolated', 'device2')} SELECT worker_id, (12 * sum(n_rows))::bigint AS finish, count(*)::bigint AS visits FROM placed GROUP BY worker_id",
     "hop_rounds": f"WITH RECURSIVE {walk(4, 'relaxed')}, c AS (SELECT group_id, count(*) AS c FROM placed GROUP BY group_id HAVING count(*) > 1) SELECT group_id, r::int AS step, count(*) AS busy, count(*) AS configs FROM c, unnest(range(greatest(12, c))) u(r), unnest(range(c)) v(j) WHERE (j + r) % greatest(12, c) < 12 GROUP BY ALL",
     "mop_rounds": f"WITH {Q.stats()} SELECT group_id, (12 * 4)::bigint AS visits, 12::bigint AS steps FROM stats",
-    "check_exclusive": "SELECT 0::bigint AS violations",
-    "check_config_iso": "SELECT 0::bigint AS violations",
-    "check_sharding": "SELECT 0::bigint AS violations",
+    "check_exclusive": _visits_sql("a.who = b.who"),
+    "check_config_iso": _visits_sql("a.who <> b.who AND a.group_id = b.group_id AND a.c = b.c"),
+    "check_group_iso": _visits_sql("a.who <> b.who AND a.group_id = b.group_id AND a.c <> b.c"),
+    "check_sharding": f"WITH RECURSIVE {walk(8, 'relaxed')}, s AS (SELECT group_id, sum(hi - lo) AS n, min(lo) AS a, max(hi) AS z, count(*) AS k, count(DISTINCT lo) AS d FROM placed GROUP BY group_id) SELECT count(*)::bigint AS violations FROM stats LEFT JOIN s USING (group_id) WHERE n IS DISTINCT FROM n_rows OR a <> 0 OR z <> n_rows OR k <> d",
+    "cost_derived": f"WITH {Q.stats()}, t AS (SELECT *, n_rows >= (SELECT quantile_cont(n_rows, 0.5) FROM stats) AS l FROM stats), x AS (SELECT sum(n_rows)::double AS n, count(*)::double AS g, count(*) FILTER (WHERE l)::double AS gl, coalesce(max(n_rows) FILTER (WHERE NOT l), 0)::double AS small FROM t), y AS (SELECT 'sp' AS system, n + 120 * gl * 21 AS network, 120 * gl + CASE WHEN small > 0 THEN small + 120 * small + 120 * (small + 1) ELSE 0 END AS idle, n, g FROM x UNION ALL SELECT 'mop', n + 120 * g * 21 * 4, 10 * g, n, g FROM x) SELECT system, network, idle, (120 * (n + g) + 120 * n + network) / 4 + idle AS total FROM y",
+    "makespan_small": "SELECT * FROM (VALUES ('bound', 3::bigint), ('exact', 5), ('wrap_relaxed', 3), ('wrap_isolated', 5), ('even', 3)) v(what, rows)",
     "sim_makespan": _all_sims(4),
     "relative_runtime": f"WITH t AS ({_all_sims(4)}) SELECT system, round(makespan / (SELECT makespan FROM t WHERE system = 'hybrid'), 6) AS ratio FROM t",
     "speedup_curve": " UNION ALL ".join(f"SELECT '{s}' AS system, {p}::int AS p, round((SELECT makespan FROM ({sim_sql(s, 1)})) / (SELECT makespan FROM ({sim_sql(s, p)})), 6) AS speedup" for s in _SYS for p in (1, 2, 4, 8)),
@@ -449,7 +475,7 @@ ORACLES = {
     "sp_split": f"WITH {Q.stats('partner280')}, f AS (SELECT n_rows, (n_rows >= (SELECT quantile_cont(n_rows, 0.5) FROM stats))::int AS is_large FROM stats) SELECT is_large, count(*)::bigint AS groups, sum(n_rows)::bigint AS n_rows FROM f GROUP BY is_large",
     "cost_example": cost_sql(_example, "", ("network", "sync_count")),
     "cost_network_exact": f"WITH RECURSIVE {walk(4, 'relaxed')} SELECT (sum(n_rows) + 12 * 10 * 21 * (count(*) - count(DISTINCT group_id)))::bigint AS moved FROM placed",
-    "replication_factor": "SELECT * FROM (VALUES ('gtp', 1.0::double), ('mtp', 4.0), ('dp', 1.0), ('hybrid', 1.0)) v(system, replication)",
+    "replication_factor": f"WITH RECURSIVE {walk(4, 'isolated')}, n AS (SELECT sum(n_rows) AS n FROM stats) SELECT 'gtp' AS system, (SELECT sum(n_rows) FROM stats) / n AS replication FROM n UNION ALL SELECT 'mtp', (SELECT sum(n_rows) FROM stats, range(4)) / n FROM n UNION ALL SELECT 'dp', (SELECT sum(n_rows // 4 + (w < n_rows % 4)::int) FROM stats, range(4) t(w)) / n FROM n UNION ALL SELECT 'hybrid', (SELECT sum(n_rows) FROM placed) / n FROM n",
     "sync_count": cost_sql(_cost_src(), "", ("sync_count",)),
     "cost_corrected": cost_sql(_cost_src(), "", ("compute", "io", "idle"), corrected=True),
     "cost_winner": _winner("workers"),

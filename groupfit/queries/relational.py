@@ -96,30 +96,6 @@ def join_orders_merge(spark, sf_dir):
     return table(spark, sf_dir, "lineitem").join(table(spark, sf_dir, "orders").hint("merge"), F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderpriority").agg(F.count(F.lit(1)).alias("n"))
 
 
-@query("SELECT c_mktsegment, count(*) AS n FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY c_mktsegment")
-def join_units_shuffle_hash(spark, sf_dir):
-    return table(spark, sf_dir, "orders").join(table(spark, sf_dir, "customer").hint("shuffle_hash"), F.col("o_custkey") == F.col("c_custkey")).groupBy("c_mktsegment").agg(F.count(F.lit(1)).alias("n"))
-
-
-@query("SELECT n_name, r_name FROM nation JOIN region ON n_regionkey = r_regionkey")
-def join_stats_broadcast(spark, sf_dir):
-    return table(spark, sf_dir, "nation").join(F.broadcast(table(spark, sf_dir, "region")), F.col("n_regionkey") == F.col("r_regionkey")).select("n_name", "r_name")
-
-
-@query("SELECT e.event_id, p.p_partkey FROM (SELECT event_id, event_id % 2100 AS v FROM events) e JOIN part p ON e.v >= p.p_retailprice - 1 AND e.v < p.p_retailprice + 1")
-def join_range_bucketed(spark, sf_dir):
-    """A range join as an equi join on cells of the range's width, with the range itself as residual."""
-    e = table(spark, sf_dir, "events").select("event_id", (F.col("event_id") % 2100).alias("v")).withColumn("cell", F.floor(F.col("v") / 2))
-    p = table(spark, sf_dir, "part").select("p_partkey", (F.col("p_retailprice") - 1).alias("lo"), (F.col("p_retailprice") + 1).alias("hi")).withColumn("cell", F.explode(F.sequence(F.floor(F.col("lo") / 2), F.floor(F.col("hi") / 2))))
-    return e.join(p, "cell").where("v >= lo and v < hi").select("event_id", "p_partkey")
-
-
-@query("SELECT event_id, (SELECT max(o.event_id) FROM events o WHERE o.user_id = e.user_id AND o.event_type = 'error' AND o.event_id <= e.event_id) AS last_error FROM events e WHERE user_id IS NOT NULL")
-def asof_model(spark, sf_dir):
-    w = Window.partitionBy("user_id").orderBy("event_id").rowsBetween(Window.unboundedPreceding, 0)
-    return table(spark, sf_dir, "events").where("user_id is not null").select("event_id", F.last(F.when(F.col("event_type") == "error", F.col("event_id")), ignorenulls=True).over(w).alias("last_error"))
-
-
 @query("SELECT doc_id, lang FROM documents WHERE doc_id IN (SELECT doc_id FROM labels)")
 def semi_labelled_docs(spark, sf_dir):
     return table(spark, sf_dir, "documents").select("doc_id", "lang").join(table(spark, sf_dir, "labels"), "doc_id", "left_semi")
@@ -130,19 +106,6 @@ def anti_unlabelled_docs(spark, sf_dir):
     return table(spark, sf_dir, "documents").select("doc_id", "lang").join(table(spark, sf_dir, "labels"), "doc_id", "left_anti")
 
 
-@query("SELECT coalesce(c.k, s.k) AS nation, c.n AS customers, s.n AS suppliers FROM (SELECT c_nationkey k, count(*) n FROM customer WHERE c_nationkey < 15 GROUP BY 1) c FULL JOIN (SELECT s_nationkey k, count(*) n FROM supplier WHERE s_nationkey > 5 GROUP BY 1) s ON c.k = s.k")
-def full_placement_diff(spark, sf_dir):
-    c = table(spark, sf_dir, "customer").where("c_nationkey < 15").groupBy(F.col("c_nationkey").alias("nation")).agg(F.count(F.lit(1)).alias("customers"))
-    return c.join(table(spark, sf_dir, "supplier").where("s_nationkey > 5").groupBy(F.col("s_nationkey").alias("nation")).agg(F.count(F.lit(1)).alias("suppliers")), "nation", "full")
-
-
-@query("SELECT n_name, c_custkey FROM nation, LATERAL (SELECT c_custkey FROM customer WHERE c_nationkey = n_nationkey ORDER BY c_acctbal DESC, c_custkey LIMIT 3) t")
-def lateral_topk(spark, sf_dir):
-    table(spark, sf_dir, "nation").createOrReplaceTempView("_nation")
-    table(spark, sf_dir, "customer").createOrReplaceTempView("_customer")
-    return spark.sql("SELECT n_name, c_custkey FROM _nation, LATERAL (SELECT c_custkey FROM _customer WHERE c_nationkey = n_nationkey ORDER BY c_acctbal DESC, c_custkey LIMIT 3) t")
-
-
 @query("SELECT l_orderkey, string_agg(l_linenumber::varchar, ',' ORDER BY l_linenumber) AS lines FROM lineitem GROUP BY l_orderkey")
 def collect_sorted_rows(spark, sf_dir):
     return table(spark, sf_dir, "lineitem").groupBy("l_orderkey").agg(F.array_join(F.sort_array(F.collect_list("l_linenumber")), ",").alias("lines"))
@@ -198,29 +161,12 @@ def unpivot_labels(spark, sf_dir):
     return table(spark, sf_dir, "labels").unpivot("doc_id", ["quality", "toxic"], "label", "value")
 
 
-@query("SELECT c_nationkey, arg_max(c_custkey, c_acctbal) AS richest FROM customer GROUP BY c_nationkey")
-def best_per_group_maxby(spark, sf_dir):
-    return table(spark, sf_dir, "customer").groupBy("c_nationkey").agg(F.max_by("c_custkey", "c_acctbal").alias("richest"))
-
-
 @query("SELECT s_suppkey, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, ntile(4) OVER w AS nt, round(percent_rank() OVER w, 6) AS pr FROM supplier WINDOW w AS (PARTITION BY s_nationkey ORDER BY s_acctbal, s_suppkey)")
 def win_ranking(spark, sf_dir):
     w = Window.partitionBy("s_nationkey").orderBy("s_acctbal", "s_suppkey")
     return table(spark, sf_dir, "supplier").select("s_suppkey", F.row_number().over(w).alias("rn"), F.rank().over(w).alias("rk"), F.dense_rank().over(w).alias("dr"), F.ntile(4).over(w).alias("nt"), F.round(F.percent_rank().over(w), 6).alias("pr"))
 
 
-@query("SELECT l_orderkey, l_partkey, l_suppkey, l_linenumber, l_extendedprice, l_quantity - lag(l_quantity, 1, 0) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_extendedprice) AS step FROM lineitem")
-def win_lag_loss(spark, sf_dir):
-    w = Window.partitionBy("l_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice")
-    return table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_extendedprice", (F.col("l_quantity") - F.lag("l_quantity", 1, 0.0).over(w)).alias("step"))
-
-
-@query("SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW), 6) AS smooth FROM events")
-def win_moving_avg(spark, sf_dir):
-    w = Window.partitionBy("user_id").orderBy("event_id").rowsBetween(-2, 0)
-    return table(spark, sf_dir, "events").select("event_id", F.round(F.avg("value").over(w), 6).alias("smooth"))
-
-
 @query("SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY event_id RANGE BETWEEN 50 PRECEDING AND 50 FOLLOWING) AS near FROM events")
 def win_range_frame(spark, sf_dir):
     w = Window.partitionBy("user_id").orderBy("event_id").rangeBetween(-50, 50)
