@@ -519,22 +519,20 @@ class Run:
         return write_table(self.spark.createDataFrame(done, NOTE), "units")
 
     def all_reduce(self, blocks: DataFrame, units: DataFrame) -> DataFrame:
-        """Data parallelism of mini-batches: all workers stand in one barrier stage, and after each batch of theirs exchange
-        and add their gradients, so a step is one of the union of p batches. The stage needs p free slots."""
+        """Data parallelism of mini-batches: all workers stand in one barrier stage, and after each batch of theirs add their
+        gradients, so a step is one of the union of p batches. The stage needs p free slots, and each task holds its shard."""
         work, learner = self.work, self.work.learner
         groups = sorted(r.group_id for r in units.select("group_id").distinct().collect())
         firsts = {r.config_id: work.unpack(r.body) for r in units.where(F.col("group_id") == groups[0]).collect()} if groups else {}
+        order = sorted(firsts)
 
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            import base64
-
             from pyspark import BarrierTaskContext
 
-            context = BarrierTaskContext.get()
-
-            def gather(value: object) -> list:
-                return [pickle.loads(base64.b64decode(m)) for m in context.allGather(base64.b64encode(pickle.dumps(value)).decode())]
+            from groupfit.operators.reduce import AllReduce
 
+            context = BarrierTaskContext.get()
+            add = AllReduce(context)
             parts = B.shards(batches)
             head, rows = next(parts, (None, None))
             for group in groups:
@@ -543,28 +541,32 @@ class Run:
                     x, y, valid = B.hold(rows)
                     x, y, n_shards = x[~valid], y[~valid], head.n_shards
                     head, rows = next(parts, (None, None))
-                batch = learner.batch
-                told = gather((len(y), n_shards))
-                steps = max(-(-n // batch) for n, _ in told)
-                theta = np.stack([firsts[c]["theta"] for c in sorted(firsts)])
-                states = [firsts[c]["state"] for c in sorted(firsts)]
+                most, n_shards = (int(v) for v in add(np.array([len(y), n_shards]), np.maximum))
+                theta = np.stack([firsts[c]["theta"] for c in order])
+                states = [firsts[c]["state"] for c in order]
                 memory = {"t": np.array([s["t"] for s in states]), "m": np.stack([s["m"] for s in states]), "v": np.stack([s["v"] for s in states])}
-                axis = lambda name: np.array([work.configs[c].get(name, 0.0) for c in sorted(firsts)], theta.dtype)[:, None]
+                axis = lambda name: np.array([work.configs[c].get(name, 0.0) for c in order], theta.dtype)[:, None]
                 rate, decay = axis("rate"), axis("l2")
-                for _ in range(work.epochs):
-                    for k in range(steps):
-                        part = slice(k * batch, (k + 1) * batch)
+                last = np.array([work.epochs_of(c) for c in order])
+                done = np.zeros(len(order), int)
+                for epoch in range(int(last.max(initial=0))):
+                    for at in range(0, most, learner.batch):
+                        part = slice(at, at + learner.batch)
                         n = len(y[part])
-                        grads = learner.gradients(theta, x[part], y[part])[0] * n if n else None
-                        found = [g for g in gather((n, grads)) if g[0]]
-                        total = sum(g[0] for g in found)
-                        theta = learner.moved(theta, memory, sum(g[1] for g in found) / total, rate, decay)
+                        sums = np.zeros(theta.size + 1)
+                        if n:
+                            sums[0], sums[1:] = n, (learner.gradients(theta, x[part], y[part])[0] * n).ravel()
+                        sums = add(sums)
+                        moved = learner.moved(theta, memory, (sums[1:] / sums[0]).reshape(theta.shape).astype(theta.dtype), rate, decay)
+                        theta = np.where((epoch < last)[:, None], moved, theta)
+                    done = np.where(epoch < last, epoch + 1, done)
                 if context.partitionId() == 0:
                     made = []
-                    for k, c in enumerate(sorted(firsts)):
-                        unit = firsts[c] | {"theta": theta[k], "state": {"t": int(memory["t"][k]), "m": memory["m"][k], "v": memory["v"][k], "loss": 0.0}, "epoch": work.epochs, "active": False}
-                        made.append(note("unit", B.Head(group, 0, max(n for _, n in told), -1, True, 0, {}), c, work.epochs, False, body=work.pack(unit)[0]))
+                    for k, c in enumerate(order):
+                        unit = firsts[c] | {"theta": theta[k], "state": {"t": int(memory["t"][k]), "m": memory["m"][k], "v": memory["v"][k], "loss": 0.0}, "epoch": int(done[k]), "active": False}
+                        made.append(note("unit", B.Head(group, 0, n_shards, -1, True, 0, {}), c, int(done[k]), False, body=work.pack(unit)[0]))
                     yield B.table(made, NOTE_SCHEMA)
+            add.close()
 
         return write_table(blocks.mapInArrow(run, NOTE, barrier=True), "units")
 
