@@ -9,6 +9,7 @@ from collections.abc import Sequence
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType
 
 #: The white space of every contract here: space and the characters 9 to 13.
 WHITE = r"[\x20\x09-\x0D]"
@@ -75,20 +76,21 @@ def run_of(row: Column | str) -> Column:
 def merge_runs(rows: DataFrame, keys: Sequence[str], best: Column) -> DataFrame:
     """rows with ``best`` (the least of its key's) and ``n`` (how many rows the key has), by a tree merge of sorted runs.
 
-    ``keys`` begins with a binary digest; ``rows`` has a column ``run`` below RUNS, which spreads the rows of any key (the
+    ``rows`` has a column ``run`` below RUNS, which spreads the rows of any key (the
     partition they came from, or :func:`run_of`). At the leaves every run is sorted by key and merged in itself, in its own
     tasks before anything moves. Then come rounds: a run goes to the partner whose number lacks its lowest STEPS bits, and
     the 2 ** STEPS runs that meet there, sorted, are merged at once, which stands for STEPS binomial steps of two runs each.
-    Every level keeps, of each key, the least ``best`` and the count. A run is cut into slices by the digest's first bits,
-    so it is many tasks' work; of a hot key a task sees a row per run that it merges. The result goes down the same tree:
+    Every level keeps, of each key, the least ``best`` and the count. A run is cut into slices by the digest's first bits
+    (where the first key is no binary digest, by a hash of the key), so it is many tasks' work; of a hot key a task sees a row per run that it merges. The result goes down the same tree:
     every join below has at most 2 ** STEPS rows (or one run's rows) of a key on one side, and one on the other.
     Rows whose key has nulls form a group like any other.
     """
     keys = list(keys)
+    digest = rows.schema[keys[0]].dataType == BinaryType()
+    slice_ = F.conv(F.hex(F.substring(F.col(keys[0]), 1, 2)), 16, 10).cast("int") if digest else F.pmod(F.xxhash64(*keys), F.lit(1 << 16)).cast("int")
     levels = [rows.groupBy("run", *keys).agg(F.min(best).alias("best"), F.count(F.lit(1)).alias("n"))]
     width = RUNS
     while width > 1:
-        slice_ = F.conv(F.hex(F.substring(F.col(keys[0]), 1, 2)), 16, 10).cast("int")
         sent = levels[-1].select(F.shiftright("run", STEPS).alias("run"), slice_.alias("slice"), *keys, "best", "n")
         met = sent.repartition("run", "slice").sortWithinPartitions("run", "slice", *keys)
         levels.append(met.groupBy("run", "slice", *keys).agg(F.min("best").alias("best"), F.sum("n").alias("n")).drop("slice"))
