@@ -91,7 +91,7 @@ class Glm:
             q, state = self._curved(theta, state, g, slope)
         if not l1.any():
             return theta - rate * q, state
-        q = np.where(q * slope > 0, q, 0.0)
+        q = np.where((l1 > 0) & (q * slope <= 0), 0.0, q)
         side = np.where(theta != 0, np.sign(theta), -np.sign(slope))
         moved = theta - rate * q
         return np.where((l1 > 0) & (moved * side <= 0), 0.0, moved), state

@@ -7,7 +7,7 @@ import __spark_entry__ as entry
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-NAMES = ("group_stats", "holdout_exact", "hashed_features", "wrap_placement", "even_placement", "wrap_schedule", "sim_sp", "cost_total", "cost_winner", "bgd_epoch2", "fit_mtp", "accum_partials", "auc", "asof_model", "cube_groups")
+NAMES = ("group_stats", "holdout_exact", "hashed_features", "wrap_placement", "even_placement", "wrap_schedule", "sim_sp", "cost_total", "cost_winner", "bgd_epoch2", "fit_mtp", "accum_partials", "auc", "asof_model", "cube_groups", "best_per_group", "hybrid_lr", "gbdt_round1", "accum_hist", "sgd_minibatch_trace", "adam_trace", "dp_minibatch_grad", "normal_equations", "epoch_units", "check_log", "hop_visits", "mask_iou", "model_roundtrip", "udtf_place_wrap", "stream_sliding", "cost_derived", "check_group_iso")
 
 
 @pytest.fixture(scope="module")
@@ -44,7 +44,7 @@ def test_order_has_every_row(spark, duck, name, seed):
     place = lambda k: (int(md5((seed + k).encode()).hexdigest()[:8], 16), k)
     got = {tuple(r) for r in entry.queries()[name](spark, SF).select("group_id", "pos", "row_key").collect()}
     assert got == {(g, i, k) for g, keys in groups.items() for i, k in enumerate(sorted(keys, key=place))}
-    assert {r for r in got if r[1] < 5} == set(duck.sql(f"SELECT group_id, pos, row_key FROM ({entry.oracle_sql()[name]})").fetchall())
+    assert got == set(duck.sql(f"SELECT group_id, pos, row_key FROM ({entry.oracle_sql()[name]})").fetchall())
 
 
 def test_entry(spark):
