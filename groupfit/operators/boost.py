@@ -15,6 +15,11 @@ def sigmoid(z: np.ndarray) -> np.ndarray:
     return 0.5 * (1.0 + np.tanh(0.5 * z))
 
 
+def columns_of(bins_x: np.ndarray) -> np.ndarray:
+    """Rows of bins as columns of bytes, each in one piece."""
+    return np.ascontiguousarray(bins_x.T, np.uint8)
+
+
 class Tree:
     """A binary tree by arrays: rows with more than ``bin`` at ``feature`` go right; a node without feature is a leaf."""
 
@@ -29,16 +34,17 @@ class Tree:
     def split(self, node: int, feature: int, at: int, left: int, right: int) -> None:
         self.feature[node], self.bin[node], self.left[node], self.right[node] = feature, at, left, right
 
-    def route(self, bins_x: np.ndarray) -> np.ndarray:
-        """The leaf of each row: one gather a level, over the rows that still move."""
-        feature, at, left, right = (np.asarray(c) for c in (self.feature, self.bin, self.left, self.right))
-        node = np.zeros(len(bins_x), np.int64)
-        live = np.arange(len(bins_x)) if feature[0] >= 0 else np.empty(0, np.int64)
-        while len(live):
-            here = node[live]
-            here = np.where(bins_x[live, feature[here]] > at[here], right[here], left[here])
-            node[live] = here
-            live = live[feature[here] >= 0]
+    def route(self, columns: np.ndarray) -> np.ndarray:
+        """The leaf of each row of ``columns`` (see columns_of): split by split, over whole columns of small numbers."""
+        small = np.uint8 if len(self.feature) < 256 else np.uint32
+        node = np.zeros(columns.shape[1], small)
+        for k, f in enumerate(self.feature):  # a node comes after the one it is a child of
+            if f >= 0:
+                here = node == k
+                right = here & (columns[f] > self.bin[k])
+                # Unsigned numbers wrap around, so this moves rows of k to the left child and then on to the right one.
+                node += here.view(np.uint8).astype(small, copy=False) * small((self.left[k] - k) % (1 << (8 * node.itemsize)))
+                node += right.view(np.uint8).astype(small, copy=False) * small((self.right[k] - self.left[k]) % (1 << (8 * node.itemsize)))
         return node
 
     def leaf_values(self) -> list[float]:
@@ -64,7 +70,7 @@ class Growing:
 class Boosting:
     """Sampling pattern: trees from merged histograms. A configuration has ``rate`` and ``leaves``.
 
-    Features are bins, small whole numbers. Of all leaves the one with the greatest gain is split, until ``leaves`` are
+    Features are bins, whole numbers below 256. Of all leaves the one with the greatest gain is split, until ``leaves`` are
     there; ties go to the lowest leaf, feature and bin. With ``sample`` below 1 a round's histograms and leaf values are
     estimates from a share of the rows, which each shard draws for itself anew in every round.
     """
@@ -159,33 +165,35 @@ class Boosting:
         copy(0)
         return out
 
-    def statistics(self, state: Growing, margin: np.ndarray, bins_x: np.ndarray, y: np.ndarray, on: np.ndarray) -> np.ndarray:
+    def statistics(self, state: Growing, margin: np.ndarray, bins_x: np.ndarray, y: np.ndarray, on: np.ndarray, columns: np.ndarray | None = None) -> np.ndarray:
         """Histograms of the nodes that ``state`` asks for, over the rows ``on`` of a shard."""
-        x, p = bins_x[on], sigmoid(margin[on])
+        x, columns = (bins_x, columns_of(bins_x) if columns is None else columns) if on.all() else (bins_x[on], columns_of(bins_x[on]))
+        p, t = (sigmoid(margin), y) if on.all() else (sigmoid(margin[on]), y[on])
         place = np.full(len(state.tree.feature), -1)
         place[state.asked] = np.arange(len(state.asked))
-        leaf = place[state.tree.route(x)]
+        leaf = place[state.tree.route(columns)]
         here = leaf >= 0
         if not here.all():
-            x, p, leaf = x[here], p[here], leaf[here]
-            return self.histograms(x, leaf, p - y[on][here], p * (1 - p), len(state.asked))
-        return self.histograms(x, leaf, p - y[on], p * (1 - p), len(state.asked))
+            x, p, t, leaf = x[here], p[here], t[here], leaf[here]
+        return self.histograms(x, leaf, p - t, p * (1 - p), len(state.asked))
 
     @staticmethod
-    def margins(trees: list[Tree], bins_x: np.ndarray) -> np.ndarray:
+    def margins(trees: list[Tree], bins_x: np.ndarray, columns: np.ndarray | None = None) -> np.ndarray:
         out = np.zeros(len(bins_x))
-        for tree in trees:
-            out += np.asarray(tree.value)[tree.route(bins_x)]
+        if trees:
+            columns = columns_of(bins_x) if columns is None else columns
+            for tree in trees:
+                out += np.asarray(tree.value)[tree.route(columns)]
         return out
 
     def fit(self, bins_x: np.ndarray, y: np.ndarray, config: dict, rounds: int, group: int = 0) -> list[Tree]:
         """All rounds over one group's rows."""
         trees: list[Tree] = []
-        margin = np.zeros(len(y))
+        margin, columns = np.zeros(len(y)), columns_of(bins_x)
         for k in range(rounds):
             on, state, tree = self.drawn(len(y), group, 0, k), self.begin(), None
             while tree is None:
-                tree = self.grow(state, self.statistics(state, margin, bins_x, y, on), int(config["leaves"]), config["rate"])
+                tree = self.grow(state, self.statistics(state, margin, bins_x, y, on, columns), int(config["leaves"]), config["rate"])
             trees.append(tree)
-            margin += self.margins([tree], bins_x)
+            margin += self.margins([tree], bins_x, columns)
         return trees

@@ -23,6 +23,7 @@ from pyspark.sql import functions as F
 from groupfit.functions.storage import scratch, write_table
 from groupfit.operators import blocks as B
 from groupfit.operators import place as P
+from groupfit.operators.boost import columns_of
 from groupfit.operators.grouping import group_stats, large_groups
 
 RESULT = "group_id long, config_id int, n_train long, loss double, n_valid long, n_right long, theta array<double>"
@@ -86,14 +87,14 @@ class Work:
         if not self.sampling:
             found, loss = self.learner.partial(np.stack([u["theta"] for u in units.values()]), x, y)
             return {c: (found[k], float(loss[k])) for k, c in enumerate(units)}
-        out = {}
+        out, columns = {}, columns_of(x)
         for c, u in units.items():
             done, margin = (memo or {}).get(c, (0, np.zeros(len(y))))
-            margin = margin + self.learner.margins(u["trees"][done:], x)
+            margin = margin + self.learner.margins(u["trees"][done:], x, columns)
             if memo is not None:
                 memo[c] = (len(u["trees"]), margin)
             loss = float((np.logaddexp(0.0, margin) - y * margin).sum())
-            out[c] = self.learner.statistics(u["growing"], margin, x, y, self.learner.drawn(len(y), *key, u["epoch"])), loss
+            out[c] = self.learner.statistics(u["growing"], margin, x, y, self.learner.drawn(len(y), *key, u["epoch"]), columns), loss
         return out
 
     def advance(self, unit: dict, c: int, artifact: np.ndarray, n: int, loss: float) -> dict:
@@ -130,10 +131,10 @@ class Work:
         if not len(y):
             return dict.fromkeys(units, (0.0, 0, 0))
         if self.sampling:
-            out = {}
+            out, columns = {}, columns_of(x)
             for c, u in units.items():
                 done, z = (memo or {}).get(c, (0, np.zeros(len(y))))
-                z = z + self.learner.margins(u["trees"][done:], x)
+                z = z + self.learner.margins(u["trees"][done:], x, columns)
                 if memo is not None:
                     memo[c] = (len(u["trees"]), z)
                 out[c] = float((np.logaddexp(0.0, z) - y * z).sum()), int(((z > 0) == (y > 0.5)).sum()), len(y)
