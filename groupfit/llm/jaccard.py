@@ -23,13 +23,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, merge_runs, run_of, write_table
+from .common import components, give_back, merge_runs, run_of, write_table
 
 #: Buckets that document frequencies are counted in (2**26: 1,024 parts of 65,536), shingles of a run, and the number of
 #: frequent buckets that may be broadcast (4 bytes each, whatever the corpus): those above the mean of so many.
 PARTS, PART_BUCKETS, RUN_SHINGLES, FREQUENT, LEAST_FREQUENT = 1024, 1 << 16, 1 << 20, 1 << 19, 64
 #: Words that a worker remembers the hashes of.
-MEMORY = 250_000
+MEMORY = 100_000
 MIX = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -142,6 +142,7 @@ def set_rows(docs: DataFrame, like: Likeness, ident: str, text: str) -> DataFram
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(sizes, pa.int32()), pa.array(both[:, 0]), pa.array(both[:, 1]), none(n, pa.int32()), none(n, pa.binary())], names=names)
         if waiting:
             yield flush()
+        give_back()
 
     return write_table(text_rows(docs, ident, text).mapInArrow(run, "doc_id long, n int, a long, b long, part int, run binary"), "sets")
 
@@ -218,6 +219,7 @@ def key_rows(docs: DataFrame, like: Likeness, often: np.ndarray, light: int, ide
             flat = np.concatenate(keys).view(np.int64) if keys else np.zeros(0, np.int64)
             lists = pa.ListArray.from_arrays(pa.array(offsets, pa.int32()), pa.array(flat))
             yield pa.RecordBatch.from_arrays([batch.column(0).take(pa.array(keep, pa.int64())), pa.array(sizes, pa.int32()), lists, pa.array(subsets, pa.int32()), pa.array(sketches, pa.binary())], names=["doc_id", "n", "keys", "subsets", "sketch"])
+        give_back()
 
     return text_rows(docs, ident, text).mapInArrow(run, "doc_id long, n int, keys array<long>, subsets int, sketch binary")
 

@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import run_of, write_table
+from .common import give_back, run_of, write_table
 from .tokens import memory
 
 CAPACITY = 4096
@@ -22,6 +22,7 @@ def token_pieces(docs: DataFrame, vocabulary: str, capacity: int = CAPACITY, end
     end = array("I", [end_id]).tobytes()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        give_back()  # what earlier stages of the same worker have freed
         encode, names = memory(vocabulary), ("doc_id", "piece", "start", "length", "ids_crc32")
         for batch in batches:
             rows: list[tuple] = []

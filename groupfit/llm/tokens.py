@@ -8,8 +8,9 @@ from array import array
 from collections.abc import Callable, Iterable, Iterator
 from itertools import chain, filterfalse
 
-#: Words that one generation of a memory holds; there are two, and the older goes when the younger is full.
-GENERATION = 400_000
+#: Words that one generation of a memory holds, for byte-level tokenizers and those that drop white space; there are two
+#: generations, and the older goes when the younger is full.
+GENERATION, SMALL_GENERATION = 400_000, 150_000
 #: Texts whose unknown words are asked for together.
 TEXTS = 64
 
@@ -43,8 +44,8 @@ def visible_words(text: str) -> list[str]:
 class WordMemory:
     """Encodes texts to little-endian unsigned 32-bit ids; ``library(words)`` gives the ids of words it is asked for."""
 
-    def __init__(self, library: Callable[[list], Iterable[bytes]], words: Callable[[str], list]):
-        self.library, self.words = library, words
+    def __init__(self, library: Callable[[list], Iterable[bytes]], words: Callable[[str], list], generation: int = GENERATION):
+        self.library, self.words, self.generation = library, words, generation
         self.young: dict = {}
         self.old: dict = {}
 
@@ -55,7 +56,7 @@ class WordMemory:
         holes = [[k for k, x in enumerate(ids) if x is None] for ids in found]
         missing = list(dict.fromkeys(words[k] for words, at in zip(split, holes, strict=True) for k in at))
         if missing:
-            if len(self.young) + len(missing) > GENERATION:
+            if len(self.young) + len(missing) > self.generation:
                 self.old, self.young = self.young, {}
             known = {w: self.old[w] for w in missing if w in self.old}
             self.young.update(known)
@@ -97,8 +98,8 @@ TAIL = "!#$%&*,.:;<>?|"
 class Matches:
     """Ids of what a pre-tokenizer's pattern matches, by the library's model; ``one`` remembers them, ``fresh`` does not."""
 
-    def __init__(self, model: object):
-        self.model, self.letters, self.known = model, alphabet(), {}
+    def __init__(self, model: object, generation: int = GENERATION):
+        self.model, self.letters, self.known, self.generation = model, alphabet(), {}, generation
 
     def fresh(self, match: str) -> bytes:
         plain = match if match.isascii() and match.isalnum() else match.encode().decode("latin-1").translate(self.letters)
@@ -114,7 +115,7 @@ class Matches:
         return b"".join(map(self.one, matches))
 
     def trim(self) -> None:
-        if len(self.known) > GENERATION:
+        if len(self.known) > self.generation:
             self.known.clear()
 
 
@@ -138,7 +139,7 @@ def dropping(path: str) -> WordMemory:
     first = steps["pre_tokenizer"]["pretokenizers"][0]
     if kinds != ["NFC", "Replace", "Lowercase"] or (first["type"], first["behavior"], first["invert"]) != ("Split", "Removed", True):
         raise ValueError(f"{path} is no tokenizer of the kind that drops white space")
-    cut, plain, ids = regex.compile(first["pattern"]["Regex"]).findall, PLAIN.fullmatch, Matches(t.model)
+    cut, plain, ids = regex.compile(first["pattern"]["Regex"]).findall, PLAIN.fullmatch, Matches(t.model, SMALL_GENERATION)
 
     def library(words: list[bytes]) -> list[bytes]:
         ids.trim()
@@ -157,7 +158,7 @@ def dropping(path: str) -> WordMemory:
                 out.append(ids(cut(low)))
         return out
 
-    known = WordMemory(library, blank_words)
+    known = WordMemory(library, blank_words, SMALL_GENERATION)
     recall = known.recall
     return known
 
