@@ -71,10 +71,10 @@ class Request:
         return replace(self, percent=percent)
 
     def frame(self) -> DataFrame:
-        """(row_key, group_id, x, y, is_valid, keys): a row's key is a hash of all its columns and, for rows that are the same
-        in all of them, a number; hold-out and order go by it. Rows with a null key, input or label are left out."""
+        """(row_key, group_id, x, y, is_valid, keys): a row's key is a hash of all its columns, by which hold-out and order go, so
+        rows that are the same in all of them stay together. Rows with a null key, input or label are left out."""
         whole = self.rows.where(F.expr(" and ".join(f"`{c}` is not null" for c in (*self.keys, *self.inputs, self.label))))
-        key = F.concat_ws(":", F.md5(F.to_json(F.struct(*(F.col(f"`{c}`") for c in sorted(self.rows.columns))))), F.monotonically_increasing_id())
+        key = F.md5(F.to_json(F.struct(*(F.col(f"`{c}`") for c in sorted(self.rows.columns)))))
         grouped = assign_groups(whole, *self.keys) if self.keys else whole.withColumn("group_id", F.lit(1).cast("long"))
         one = len(self.inputs) == 1 and dict(self.rows.dtypes)[self.inputs[0]].startswith("array")
         x = F.col(f"`{self.inputs[0]}`").cast("array<double>") if one else F.array(*(F.col(f"`{c}`").cast("double") for c in self.inputs), F.lit(1.0))

@@ -623,6 +623,15 @@ def fit_grouped(df: DataFrame, learner, configs: list[dict], epochs: int = 10, m
     return fit(df, learner, configs, epochs, mode, p, rule, placement).scores
 
 
+def pilot(df: DataFrame, learner, config: dict, group_id: int) -> float:
+    """Seconds that one configuration takes for an epoch of all rows, scaled from a run on one group, which a worker holds."""
+    one = fit(df.where(F.col("group_id") == group_id), learner, [config], 1, "gtp", 1)
+    spent = one.log.agg(F.sum(F.col("stop") - F.col("start"))).first()[0] or 0
+    part = one.stats.agg(F.sum("n_rows")).first()[0] or 0
+    whole = df.where("group_id is not null").count()
+    return spent / 1e6 * whole / part if part else 0.0
+
+
 def best_per_group(scores: DataFrame) -> DataFrame:
     """The configuration with most right held-out rows, then least loss, then lowest number; a loss that is no number is last."""
     loss = F.coalesce(F.nanvl("loss", F.lit(float("inf"))), F.lit(float("inf")))

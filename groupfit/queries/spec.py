@@ -107,11 +107,29 @@ def gbdt_bins(spark, sf_dir):
     return rows.select("group_id", G.binned(F.col("q"), 1, 51, 16).alias("bin")).groupBy("group_id", "bin").agg(F.count(F.lit(1)).alias("n"))
 
 
-QUERIES = {f.__name__: f for f in (group_assign, group_stats, skew_ratio, group_profile, group_large_flag, config_grid, config_random, unit_enumeration, group_materialise, hashed_features, scaled_features, holdout_exact, holdout_bernoulli, shuffle_order, reshuffle_order, minibatch_sizes, gbdt_bins)}
+def chunk_files(spark, sf_dir):
+    """Small files in group order: each group's rows, and whether every file keeps to its size."""
+    rows = lines(spark, sf_dir).select("group_id", "row_key", "l_quantity")
+    chunks = S.write_chunks(rows, scratch(spark, "chunks"), 64, 64 * 500)
+    sizes = chunks.groupBy("file").agg(F.sum("n_rows").alias("n"))
+    return chunks.join(sizes, "file").groupBy("group_id").agg(F.sum("n_rows").alias("n_rows"), (F.max("n") <= 500).alias("small"))
+
+
+def quantile_bins(spark, sf_dir):
+    """Edges of sixteen bins of equal size over all prices, and how many rows each bin has."""
+    rows = S.click_rows(spark, sf_dir).select("c")
+    edges = rows.agg(F.expr("percentile(c, array(" + ", ".join(str(k / 16) for k in range(1, 16)) + "))").alias("edges"))
+    binned = rows.crossJoin(F.broadcast(edges)).select(F.size(F.filter("edges", lambda e: e < F.col("c"))).alias("bin"))
+    return binned.groupBy("bin").agg(F.count(F.lit(1)).alias("n"))
+
+
+QUERIES = {f.__name__: f for f in (chunk_files, quantile_bins, group_assign, group_stats, skew_ratio, group_profile, group_large_flag, config_grid, config_random, unit_enumeration, group_materialise, hashed_features, scaled_features, holdout_exact, holdout_bernoulli, shuffle_order, reshuffle_order, minibatch_sizes, gbdt_bins)}
 
 STATS_COLUMNS = "group_id, n_rows, n_rows * 8 AS n_bytes, n_rows / sum(n_rows) OVER () AS share, (coalesce(sum(n_rows) OVER (ORDER BY group_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))::bigint AS row_offset"
 _order_sql = lambda seed: f"SELECT group_id, (row_number() OVER (PARTITION BY group_id ORDER BY {Q.h32(repr(seed) + ' || row_key')}, row_key) - 1)::bigint AS pos, row_key FROM grouped"
 ORACLES = {
+    "chunk_files": f"WITH {Q.stats()} SELECT group_id, n_rows, true AS small FROM stats",
+    "quantile_bins": f"WITH {Q.click()}, e AS (SELECT quantile_cont(c, [" + ", ".join(str(k / 16) for k in range(1, 16)) + "]) AS edges FROM click) SELECT len(list_filter(edges, lambda x: x < c))::int AS bin, count(*)::bigint AS n FROM click, e GROUP BY ALL",
     "group_assign": "SELECT row_number() OVER (ORDER BY n_name, c_mktsegment)::bigint AS group_id, n_name, c_mktsegment, count(*)::bigint AS n_rows FROM customer JOIN nation ON c_nationkey = n_nationkey GROUP BY n_name, c_mktsegment",
     "group_stats": f"WITH {Q.stats()} SELECT {STATS_COLUMNS} FROM stats",
     "skew_ratio": " UNION ALL ".join(f"(WITH {Q.stats(s)} SELECT count(*)::bigint AS g, sum(n_rows)::bigint AS n, max(n_rows)::bigint AS n_max, max(n_rows) / sum(n_rows) AS ratio, '{s}' AS scheme FROM stats)" for s in ("country18", "partner280", "device2")),

@@ -104,6 +104,17 @@ def features() -> Column:
     return F.array(F.col("q") / 50.0, F.col("d") / 10.0, F.col("t") / 8.0, F.col("c") / 1.1e7, *hashed, F.lit(1.0))
 
 
+def write_chunks(rows: DataFrame, path: str, row_bytes: int, chunk_bytes: int = 25 << 20) -> DataFrame:
+    """Write rows (group_id, row_key, …) as small files in group and random order, and tell what is where: (file, group_id,
+    n_rows). Cuts between files are places to cut a group at; a range of the sort order is a task, so no group is one."""
+    order = h32(F.concat(F.lit("order0:"), "row_key"))
+    tasks = rows.sparkSession.sparkContext.defaultParallelism
+    dealt = rows.withColumn("_u", order).repartitionByRange(tasks, "group_id", "_u").sortWithinPartitions("group_id", "_u").drop("_u")
+    dealt.write.option("maxRecordsPerFile", max(1, chunk_bytes // row_bytes)).parquet(path)
+    back = rows.sparkSession.read.schema(dealt.schema).parquet(path)
+    return back.groupBy(F.regexp_extract(F.col("_metadata.file_name"), r"part-\d+-.*", 0).alias("file"), "group_id").agg(F.count(F.lit(1)).alias("n_rows"))
+
+
 def click_matrix(spark: SparkSession, sf_dir: str, scheme: str = "country18", **kw) -> DataFrame:
     """row_key, group_id, x array<double>, y double, is_valid: what learners take."""
     rows = click_rows(spark, sf_dir, scheme, **kw)

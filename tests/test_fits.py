@@ -130,6 +130,20 @@ def test_stop_rules_and_epochs_of_configurations(rows):
     assert max(r.epochs for r in again.models.collect()) < 30 and again.curves.count() > 0
 
 
+def test_pilot_scales_to_all_rows(rows):
+    took = E.pilot(rows, Logistic(), {"config_id": 1, "rate": 0.5}, 2)
+    assert 0 < took < 60
+
+
+def test_approximate_edges_cut_evenly(spark):
+    from groupfit.operators.grouping import quantile_edges
+
+    df = spark.range(10_000).select((F.col("id") * 7919 % 10_007).cast("double").alias("v"))
+    edges = quantile_edges(df, ["v"], 8)["v"]
+    counts = np.histogram([r.v for r in df.collect()], [-1, *edges, 1e9])[0]
+    assert len(edges) == 7 and counts.max() < 1.05 * counts.min()
+
+
 def test_an_empty_table_and_few_groups(rows):
     for learner in (Logistic(), Network((2,)), Boosting()):
         grid = [{"config_id": 1, "rate": 0.5, "leaves": 3}]
