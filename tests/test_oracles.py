@@ -47,6 +47,28 @@ def test_order_has_every_row(spark, duck, name, seed):
     assert got == set(duck.sql(f"SELECT group_id, pos, row_key FROM ({entry.oracle_sql()[name]})").fetchall())
 
 
+def test_linear_gradients_round_what_fractions_give(spark, duck):
+    """Sums that end on a five in the fifth decimal go away from zero, whatever order their rows are added in."""
+    from decimal import ROUND_HALF_UP, Decimal
+    from fractions import Fraction
+
+    from groupfit.queries import sqltext as Q
+    from groupfit.queries.methods import VALID
+
+    want, ties = {}, 0
+    rows = duck.sql(f"WITH {Q.click()} SELECT group_id, q, d, t, y FROM click WHERE NOT ({VALID})").fetchall()
+    for g, q, d, t, y in rows:
+        x = (Fraction(q, 50), Fraction(d, 10), Fraction(t, 8), Fraction(1))
+        gap = x[0] / 2 - x[1] / 4 + x[2] + Fraction(1, 10) - y
+        for k, v in enumerate(x):
+            want[g, k] = want.get((g, k), 0) + gap * v
+    for at, v in want.items():
+        ties += (v * 20_000).denominator == 1 and (v * 20_000) % 2 == 1
+        want[at] = float((Decimal(v.numerator) / v.denominator).quantize(Decimal("0.0001"), ROUND_HALF_UP))
+    assert ties
+    assert {(r.group_id, r.k): r.value for r in entry.queries()["linreg_gradient"](spark, SF).collect()} == want
+
+
 def test_entry(spark):
     assert entry.entry(spark).count() > 0
 
