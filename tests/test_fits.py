@@ -294,3 +294,29 @@ def test_placement_by_division_equals_filling(spark):
                 at += size
             got = P.place_wrap(spark.createDataFrame(list(enumerate(sizes, 1)), "group_id long, n_rows long"), p, rule).collect()
             assert {(r.group_id, r.worker_id, r.lo, r.hi) for r in got} == want
+
+
+def test_rows_are_worked_out_once(spark, rows):
+    from pyspark.sql.types import DoubleType
+
+    seen = spark.sparkContext.accumulator(0)
+
+    def told(v):
+        seen.add(1)
+        return v
+
+    counted = clean(rows).withColumn("y", F.udf(told, DoubleType()).asNondeterministic()("y"))
+    n = clean(rows).count()
+    for mode in ("hybrid", "sp"):
+        before = seen.value
+        assert E.fit(counted, Logistic("bgd"), GRID[:1], 1, mode, 2).scores.count() == 7
+        assert seen.value - before == n
+
+
+def test_cents_are_rounded_halves_away_from_zero(spark):
+    from groupfit.functions.keys import cents
+
+    values = [0.005, 0.125, 0.375, -0.125, -0.375, 1e-4, 0.0049999999999999, 104949.995, 2.675, -2.675, 0.07, 0.29, 1e15, -0.0, None]
+    df = spark.createDataFrame([(v,) for v in values], "v double")
+    got = df.select(cents("v").alias("a"), F.round(F.col("v") * 100).cast("long").alias("b")).collect()
+    assert [r.a for r in got] == [r.b for r in got] and got[1].a == 13 and got[3].a == -13
