@@ -320,3 +320,24 @@ def test_cents_are_rounded_halves_away_from_zero(spark):
     df = spark.createDataFrame([(v,) for v in values], "v double")
     got = df.select(cents("v").alias("a"), F.round(F.col("v") * 100).cast("long").alias("b")).collect()
     assert [r.a for r in got] == [r.b for r in got] and got[1].a == 13 and got[3].a == -13
+
+
+@pytest.mark.parametrize("bins, leaves", [(16, 31), (16, 100), (40, 31)])
+def test_passes_of_a_tree_are_its_levels_and_rows_reach_their_leaves(bins, leaves):
+    rng = np.random.default_rng(bins + leaves)
+    x = rng.integers(0, bins, (20_000, 5)).astype("u1")
+    y = (x[:, 0] * 0.6 - x[:, 1] * 0.3 + x[:, 4] ** 2 / bins + rng.normal(0, 3, len(x)) > bins / 3).astype(float)
+    b, columns, asked = Boosting(bins=bins), np.ascontiguousarray(x.T), []
+    state, tree = b.begin(), None
+    while tree is None:
+        asked.append(list(state.asked))
+        hist = b.statistics(state, np.zeros(len(y)), x, y, np.ones(len(y), bool))
+        places = state.tree.route(columns)  # of whole growing trees: nodes that are asked for are leaves of it
+        assert [int(c) for c in hist[:, 0, :, 2].sum(axis=1)] == [int((places == k).sum()) for k in state.asked]
+        tree = b.grow(state, hist, leaves, 0.5)
+    depth = [0] * len(state.tree.feature)
+    for k, f in enumerate(state.tree.feature):
+        if f >= 0:
+            depth[state.tree.left[k]] = depth[state.tree.right[k]] = depth[k] + 1
+    assert len(asked) <= max(depth) + 1 and len(tree.leaf_values()) == leaves
+    assert np.array_equal(b.margins([tree], x), np.asarray(tree.value)[tree.route(columns)])
