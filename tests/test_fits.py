@@ -341,3 +341,46 @@ def test_passes_of_a_tree_are_its_levels_and_rows_reach_their_leaves(bins, leave
             depth[state.tree.left[k]] = depth[state.tree.right[k]] = depth[k] + 1
     assert len(asked) <= max(depth) + 1 and len(tree.leaf_values()) == leaves
     assert np.array_equal(b.margins([tree], x), np.asarray(tree.value)[tree.route(columns)])
+
+
+@pytest.mark.parametrize("learner, width", [(Network((5, 3), batch=8), 4), (Network((), batch=8, solver="sgd"), 3), (Segmenter(filters=3, width=16, batch=8), 16), (Segmenter(filters=2, width=8, depth=1, batch=8, solver="sgd"), 8)])
+def test_passes_make_their_arrays_once_and_equal_plain_steps(monkeypatch, learner, width):
+    rng = np.random.default_rng(4)
+    segments = isinstance(learner, Segmenter)
+    x = rng.integers(0, 8, (43, width)).astype(float) if segments else rng.normal(size=(43, width))
+    y = rng.integers(0, 2, x.shape if segments else 43).astype(float)
+    grid = [{"rate": 0.03}, {"rate": 0.01, "l2": 0.1}, {"rate": 0.003}]
+    made, old = [], type(learner).at
+    monkeypatch.setattr(type(learner), "at", lambda self, theta, shape: made.append(shape) or old(self, theta, shape))
+    theta, states = learner.init(width, grid)
+    start, loss = theta.copy(), np.zeros(3)
+    for cut in (10, 29):  # two passes, in pieces whose ends are no batches' ends
+        theta, states = learner.visit_stream(theta, states, iter([(x[:cut], y[:cut]), (x[cut:], y[cut:])]), grid)
+    assert made == [(8, width), (3, width)] * 2
+    monkeypatch.undo()
+    for c, config in enumerate(grid):
+        want, m, v, t = start[c].copy(), 0.0, 0.0, 0
+        for _ in range(2):
+            for at in range(0, 43, 8):
+                g, lost = learner.gradient(want, x[at : at + 8], y[at : at + 8])
+                loss[c] += lost * len(y[at : at + 8])
+                g = g + config.get("l2", 0.0) * want
+                t, m, v = t + 1, 0.9 * m + 0.1 * g, 0.999 * v + 0.001 * g * g
+                want = want - config["rate"] * (g if learner.solver == "sgd" else m / (1 - 0.9**t) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8))
+        assert np.allclose(theta[c], want, atol=1e-10) and abs(states[c]["loss"] - loss[c]) < 1e-8
+    uneven = [dict(states[0]), dict(states[1], t=states[1]["t"] + 5)]
+    both = learner.visit(theta[:2], uneven, x, y, grid[:2])[0]
+    assert np.allclose(both[1], learner.visit(theta[1:2], uneven[1:], x, y, grid[1:2])[0], atol=1e-12)
+
+
+@pytest.mark.parametrize("depth, width", [(0, 4), (1, 6), (3, 8)])
+def test_segmenters_of_all_depths_have_right_gradients(depth, width):
+    rng = np.random.default_rng(5)
+    learner = Segmenter(filters=2, classes=5, width=width, depth=depth)
+    x, y = rng.integers(0, 5, (3, width)).astype(float), rng.integers(0, 2, (3, width)).astype(float)
+    flat = learner.init(width, [{}])[0][0]
+    g, _ = learner.gradient(flat, x, y)
+    for k in range(0, len(flat), 7):
+        assert abs(g[k] - numeric(lambda t: learner.gradient(t, x, y)[1], flat, k)) < 1e-6
+    # Rows do not see each other.
+    assert np.allclose(learner.scores(flat[None], x)[1], learner.scores(flat[None], x[1:2])[0])
