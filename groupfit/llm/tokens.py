@@ -27,13 +27,20 @@ def blank_words(text: str) -> list[bytes]:
     return text.encode().split()
 
 
+def single_blanks(text: str) -> bool:
+    """Whether every white space is one space or line feed between visible characters."""
+    flat = text.replace("\n", " ")
+    if flat.isprintable():  # then it has no white space but spaces
+        return "  " not in flat and flat[:1] != " " and flat[-1:] != " "
+    return " ".join(text.split()) == flat
+
+
 def visible_words(text: str) -> list[str]:
     """Words that a byte-level tokenizer with the usual pattern encodes independently.
 
     A word is kept without its leading space; one that has none begins with a line feed, or with START at a text's start.
     """
-    if " ".join(text.split()) == text.replace("\n", " "):
-        # Every white space is one space or line feed between visible characters.
+    if single_blanks(text):
         words = text.replace("\n", " \n").split(" ")
         words[0] = START + words[0]
         return words
@@ -58,13 +65,15 @@ class WordMemory:
         if missing:
             if len(self.young) + len(missing) > self.generation:
                 self.old, self.young = self.young, {}
-            known = {w: self.old[w] for w in missing if w in self.old}
-            self.young.update(known)
-            missing = [w for w in missing if w not in known]
-            self.young.update(zip(missing, self.library(missing), strict=True))
+            known = list(map(self.old.get, missing))
+            new = [k for k, x in enumerate(known) if x is None]
+            for k, ids in zip(new, self.library([missing[k] for k in new]), strict=True):
+                known[k] = ids
+            fresh = dict(zip(missing, known, strict=True))
+            self.young.update(fresh)
             for words, ids, at in zip(split, found, holes, strict=True):
                 for k in at:
-                    ids[k] = self.young[words[k]]
+                    ids[k] = fresh[words[k]]
         return [b"".join(ids) for ids in found]
 
     def recall(self, word: str | bytes) -> bytes | None:
@@ -100,11 +109,18 @@ class Matches:
 
     def __init__(self, model: object, generation: int = GENERATION):
         self.model, self.letters, self.known, self.generation = model, alphabet(), {}, generation
+        self.space = chr(self.letters[32])
 
     def fresh(self, match: str) -> bytes:
         plain = match if match.isascii() and match.isalnum() else match.encode().decode("latin-1").translate(self.letters)
         return array("I", [x.id for x in self.model.tokenize(plain)]).tobytes()
 
+    def spaced(self, letters: str) -> bytes:
+        """As fresh, of a space and letters."""
+        if not letters.isascii():
+            return self.fresh(" " + letters)
+        return array("I", [x.id for x in self.model.tokenize(self.space + letters)]).tobytes()
+
     def one(self, match: str) -> bytes:
         ids = self.known.get(match)
         if ids is None:
@@ -171,12 +187,12 @@ def byte_level(path: str, pattern: str) -> WordMemory:
 
     def library(words: list[str]) -> list[bytes]:
         ids.trim()
-        one, fresh, out = ids.one, ids.fresh, []
+        one, fresh, spaced, out = ids.one, ids.fresh, ids.spaced, []
         for w in words:
             if w.isalpha():  # letters only: one match with its space, as are the marks behind letters; the memory of words keeps it
-                out.append(fresh(" " + w))
+                out.append(spaced(w))
             elif (body := w.rstrip(TAIL)).isalpha():
-                out.append((recall(body) or fresh(" " + body)) + one(w[len(body) :]))
+                out.append((recall(body) or spaced(body)) + one(w[len(body) :]))
             elif w[:1] == "\n" and w[1:].isalpha():
                 out.append(one("\n") + fresh(w[1:]))
             else:

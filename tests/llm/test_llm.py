@@ -484,3 +484,34 @@ def test_pipeline_equals_brute_force(spark, tmp_path):
         assert r.offset == filled.get(r.sequence_id, 0)
         filled[r.sequence_id] = r.offset + r.length
     assert max(filled.values()) <= 4096 and 0 < len(least) < len(kept) and len(set(least.values())) < len(least)
+
+
+def test_words_are_asked_for_and_remembered_once():
+    from groupfit.llm.tokens import WordMemory, single_blanks
+
+    class Counted(dict):
+        asked = 0
+
+        def get(self, key, *more):
+            Counted.asked += 1
+            return super().get(key, *more)
+
+        def __contains__(self, key):
+            Counted.asked += 1
+            return super().__contains__(key)
+
+        def __getitem__(self, key):
+            Counted.asked += 1
+            return super().__getitem__(key)
+
+    calls = []
+    known = WordMemory(lambda words: [calls.append(w) or w.encode() for w in words], str.split, 4)
+    assert known.many(["a b c", "a d"]) == [b"abc", b"ad"]
+    assert known.many(["e a"]) == [b"ea"] and known.young.keys() == {"a", "e"} - {"a"} | {"e"}
+    assert calls == list("abcde")
+    known.old = Counted(known.old | known.young)
+    known.young = {}
+    assert known.many(["b c f", "b a"]) == [b"bcf", b"ba"]
+    assert calls == list("abcdef") and Counted.asked == 4 and known.young.keys() == set("abcf")
+    for text in ("", " ", "\n", "a", "a b\nc", "a  b", " a", "a ", "a\n", "a \nb", "a\tb", "a\xa0b", "a\u2003b", "a\x1cb", "a\u200bb", "a\x85", "\u3000a", "a\rb", "é è\nü", "a\x00 b"):
+        assert single_blanks(text) == (" ".join(text.split()) == text.replace("\n", " "))
