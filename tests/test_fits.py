@@ -384,3 +384,21 @@ def test_segmenters_of_all_depths_have_right_gradients(depth, width):
         assert abs(g[k] - numeric(lambda t: learner.gradient(t, x, y)[1], flat, k)) < 1e-6
     # Rows do not see each other.
     assert np.allclose(learner.scores(flat[None], x)[1], learner.scores(flat[None], x[1:2])[0])
+
+
+def test_whole_groups_of_workers_train_at_the_same_time(spark):
+    def cost(placed, turns):
+        loads = {}
+        for r in B.with_turns(placed, turns).collect():
+            for t in range(turns) if r.cut else [r.turn]:
+                loads[t, r.worker_id] = loads.get((t, r.worker_id), 0.0) + r.n_rows / (turns if r.cut else 1)
+        return sum(max((v for (t, _), v in loads.items() if t == k), default=0.0) for k in range(turns))
+
+    shape = "group_id long, shard_id int, worker_id int, n_rows long"
+    cut = [(1, w, w, 20) for w in range(4)]
+    few = [(10 * w + k, 0, w, n) for w, sizes in enumerate([(50, 30, 20), (20, 50, 30), (30, 20, 50), (40, 40, 20)], 1) for k, n in enumerate(sizes)]
+    few = [(g, j, w - 1, n) for g, j, w, n in few]
+    assert cost(spark.createDataFrame(cut + few, shape), 20) <= 120.01  # in as many turns as there are, some job would wait for each group
+    many = [(100 * w + k + 100, 0, w, 1) for w in range(4) for k in range(100 - 20 * w)]
+    uneven = [(1, w, w, 20 * w) for w in range(4)]
+    assert cost(spark.createDataFrame(uneven + many, shape), 20) <= 100.01  # small groups fill up what shards leave
