@@ -507,7 +507,7 @@ def test_words_are_asked_for_and_remembered_once():
     calls = []
     known = WordMemory(lambda words: [calls.append(w) or w.encode() for w in words], str.split, 4)
     assert known.many(["a b c", "a d"]) == [b"abc", b"ad"]
-    assert known.many(["e a"]) == [b"ea"] and known.young.keys() == {"a", "e"} - {"a"} | {"e"}
+    assert known.many(["e a"]) == [b"ea"] and known.young.keys() == {"e"}
     assert calls == list("abcde")
     known.old = Counted(known.old | known.young)
     known.young = {}
