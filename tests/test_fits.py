@@ -402,3 +402,31 @@ def test_whole_groups_of_workers_train_at_the_same_time(spark):
     many = [(100 * w + k + 100, 0, w, 1) for w in range(4) for k in range(100 - 20 * w)]
     uneven = [(1, w, w, 20 * w) for w in range(4)]
     assert cost(spark.createDataFrame(uneven + many, shape), 20) <= 100.01  # small groups fill up what shards leave
+
+
+def test_serial_passes_round_as_the_executor_does():
+    rng = np.random.default_rng(0)
+    x, y = rng.uniform(size=(3000, 5)), (rng.uniform(size=3000) < 0.5).astype(float)
+    learner, grid = Network((6,)), [{"config_id": 1, "rate": 0.05, "l2": 1e-3}, {"config_id": 2, "rate": 0.01}]
+    theta, states = learner.init(5, grid)
+    for _ in range(5):
+        theta, states = learner.visit(theta, states, x, y, grid)
+    for k, config in enumerate(grid):
+        assert np.array_equal(serial.batches(learner, x, y, config, 5), theta[k])
+
+
+def test_serial_passes_are_a_task_for_each_model(rows):
+    learner, grid = Network((3,), batch=16), [{"config_id": 4, "rate": 1e-2}, {"config_id": 7, "rate": 1e-3}]
+    cuts = {1: [0.0, 0.4, 0.7], 2: [0.0, 0.5]}
+    found = serial.fit_shards(B.prepared(rows, True), cuts, learner, grid, 2)
+    assert found.rdd.getNumPartitions() == 4
+    got = {(r.group_id, r.config_id): r.serial for r in found.collect()}
+    assert len(got) == 4
+    data = B.ordered(clean(rows)).toPandas()
+    for (group, number), theta in got.items():
+        part = data[(data.group_id == group) & ~data.is_valid].sort_values(["u", "row_key"])
+        x, y, shard = np.stack(part["x"]), part["y"].to_numpy(), np.searchsorted(cuts[group], part["u"], side="right") - 1
+        c = [g["config_id"] for g in grid].index(number)
+        order = [j for step in X.hops(len(cuts[group]), 2) for j, chosen in step.items() if c in chosen]
+        assert np.array_equal(theta, serial.batches(learner, x, y, grid[c], 2, [np.flatnonzero(shard == j) for j in order]))
+    assert serial.fit_shards(B.prepared(rows, True), {}, learner, grid, 2).count() == 0
