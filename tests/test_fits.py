@@ -430,3 +430,76 @@ def test_serial_passes_are_a_task_for_each_model(rows):
         order = [j for step in X.hops(len(cuts[group]), 2) for j, chosen in step.items() if c in chosen]
         assert np.array_equal(theta, serial.batches(learner, x, y, grid[c], 2, [np.flatnonzero(shard == j) for j in order]))
     assert serial.fit_shards(B.prepared(rows, True), {}, learner, grid, 2).count() == 0
+
+
+def test_steps_of_a_union_make_their_arrays_once(monkeypatch):
+    import threading
+
+    rng = np.random.default_rng(6)
+    learner, sizes = Network((3,), batch=8, solver="sgd"), (43, 20)
+    grid, epochs = [{"rate": 0.1, "l2": 0.01}, {"rate": 0.3}], [2, 1]
+    rows = [(rng.normal(size=(n, 4)), rng.integers(0, 2, n).astype(float)) for n in sizes]
+    made, old = [], type(learner).at
+    monkeypatch.setattr(type(learner), "at", lambda self, theta, shape: made.append(shape[0]) or old(self, theta, shape))
+    gate, handed, got = threading.Barrier(2), [None, None], [None, None]
+
+    def work(k):
+        def add(own):
+            handed[k] = own.copy()
+            gate.wait(60)
+            every = handed[0] + handed[1]
+            gate.wait(60)
+            return every
+
+        theta, states = learner.init(4, grid)
+        memory = {"t": np.zeros(2, int), "m": np.stack([s["m"] for s in states]), "v": np.stack([s["v"] for s in states])}
+        done = learner.together(theta, memory, *rows[k], grid, epochs, max(sizes), add)
+        got[k] = theta, list(done)
+
+    threads = [threading.Thread(target=work, args=(k,)) for k in range(2)]
+    for t in threads:
+        t.start()
+    for t in threads:
+        t.join(120)
+    assert sorted(made) == [3, 4, 8, 8]  # a set of arrays for each size of a batch, whatever the number of steps
+    monkeypatch.undo()
+    assert np.array_equal(got[0][0], got[1][0]) and got[0][1] == epochs
+    for c, config in enumerate(grid):
+        theta = learner.init(4, [config])[0][0]
+        for _ in range(epochs[c]):
+            for at in range(0, max(sizes), 8):
+                x, y = (np.concatenate([r[j][at : at + 8] for r in rows]) for j in (0, 1))
+                theta = theta - config["rate"] * (learner.gradient(theta, x, y)[0] + config.get("l2", 0.0) * theta)
+        assert np.allclose(got[0][0][c], theta, atol=1e-12)
+
+
+def test_sums_over_connections_are_copied_nowhere_else(monkeypatch):
+    import socket
+    import threading
+
+    from groupfit.operators.reduce import AllReduce
+
+    pairs, got = [socket.socketpair() for _ in range(2)], {}  # of this process alone, no port
+    own = [np.arange(60_000.0) * (k + 1) for k in range(3)]
+
+    def work(rank):
+        add = AllReduce.__new__(AllReduce)
+        add.rank, add.n, add.links = rank, 3, [p[0] for p in pairs] if rank == 0 else [pairs[rank - 1][1]]
+        got[rank] = add(own[rank]), add(own[rank][::-1][:2], np.maximum)
+
+    monkeypatch.setattr(AllReduce, "_exactly", None)  # which makes bytes of what comes in
+    threads = [threading.Thread(target=work, args=(k,)) for k in range(3)]
+    for t in threads:
+        t.start()
+    for t in threads:
+        t.join(60)
+    for k in range(3):
+        assert np.array_equal(got[k][0], np.arange(60_000.0) * 6) and np.array_equal(got[k][1], [3 * 59_999.0, 3 * 59_998.0])
+    for p in pairs:
+        for link in p:
+            link.close()
+    one, other = socket.socketpair()
+    other.close()
+    with pytest.raises(ConnectionError):
+        AllReduce._filled(one, np.zeros(3))
+    one.close()
