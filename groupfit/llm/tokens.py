@@ -93,6 +93,41 @@ class WordMemory:
             yield from self.many(waiting)
 
 
+class Generation(dict):
+    """Words and their ids; a word that is not there is taken over from the generation before, or encoded."""
+
+    def __init__(self, encode: Callable[[bytes], bytes], before: dict):
+        self.encode, self.before = encode, before
+
+    def __missing__(self, word: bytes) -> bytes:
+        ids = self.before.get(word)
+        self[word] = ids = self.encode(word) if ids is None else ids
+        return ids
+
+
+class BlankMemory:
+    """As WordMemory, of words between white space that are encoded one at a time: words are looked up as their ids are joined,
+    so a text is gone through once, and nothing is kept of which words were missing."""
+
+    def __init__(self, encode: Callable[[bytes], bytes], words: Callable[[str], list], generation: int = SMALL_GENERATION, trim: Callable[[], None] = lambda: None):
+        self.encode, self.words, self.generation, self.trim = encode, words, generation, trim
+        self.young = Generation(encode, {})
+
+    def recall(self, word: bytes) -> bytes | None:
+        """The ids of a word, if it is remembered."""
+        ids = self.young.get(word)
+        return self.young.before.get(word) if ids is None else ids
+
+    def stream(self, texts: Iterable[str | None]) -> Iterator[bytes]:
+        """The ids of each text (null: empty), in order."""
+        for t in texts:
+            if len(self.young) >= self.generation:
+                self.young.before = {}
+                self.young = Generation(self.encode, self.young)
+            self.trim()
+            yield b"".join(map(self.young.__getitem__, self.words(t or "")))
+
+
 def alphabet() -> dict[int, int]:
     """The printable alphabet of byte-level vocabularies: visible Latin-1 stands for itself, other bytes follow from 256 on."""
     visible = {*range(33, 127), *range(161, 173), *range(174, 256)}
@@ -112,8 +147,11 @@ class Matches:
         self.space = chr(self.letters[32])
 
     def fresh(self, match: str) -> bytes:
-        plain = match if match.isascii() and match.isalnum() else match.encode().decode("latin-1").translate(self.letters)
-        return array("I", [x.id for x in self.model.tokenize(plain)]).tobytes()
+        return self.plain(match if match.isascii() and match.isalnum() else match.encode().decode("latin-1").translate(self.letters))
+
+    def plain(self, match: str) -> bytes:
+        """As fresh, of ASCII letters and digits."""
+        return array("I", [x.id for x in self.model.tokenize(match)]).tobytes()
 
     def spaced(self, letters: str) -> bytes:
         """As fresh, of a space and letters."""
@@ -139,10 +177,11 @@ class Matches:
 PLAIN = re.compile("[!-~\xa1-\xac\xae-\xb4\xb6-\xff]+")
 
 
-def dropping(path: str) -> WordMemory:
+def dropping(path: str) -> BlankMemory:
     """For a tokenizer that drops white space: the vocabulary file's own pattern and lower case, where they are these.
 
-    Words of plain letters are cut here and encoded by the library's model; all others go through the whole library.
+    Words of plain letters are cut here and encoded by the library's model; all others go through the whole library. The memory of
+    words keeps what is encoded of letters alone.
     """
     import json
 
@@ -157,24 +196,23 @@ def dropping(path: str) -> WordMemory:
         raise ValueError(f"{path} is no tokenizer of the kind that drops white space")
     cut, plain, ids = regex.compile(first["pattern"]["Regex"]).findall, PLAIN.fullmatch, Matches(t.model, SMALL_GENERATION)
 
-    def library(words: list[bytes]) -> list[bytes]:
-        ids.trim()
-        texts = [w.decode() for w in words]
-        odd = [x for x in texts if not plain(x)]
-        rest = iter(t.encode_batch_fast(odd, add_special_tokens=False) if odd else ())
-        one, fresh, out = ids.one, ids.fresh, []
-        for x, w in zip(texts, words, strict=True):
-            if not plain(x):
-                out.append(array("I", next(rest).ids).tobytes())
-            elif (low := x.lower()).isalpha():  # the memory of words keeps it
-                out.append(fresh(low))
-            elif low[-1] in ".," and (body := low[:-1]).isalpha():
-                out.append((recall(w[:-1]) or fresh(body)) + one(low[-1]))
-            else:
-                out.append(ids(cut(low)))
-        return out
-
-    known = WordMemory(library, blank_words, SMALL_GENERATION)
+    one, fresh, letters = ids.one, ids.fresh, ids.plain
+
+    def encode(w: bytes) -> bytes:
+        if w.isalpha():  # ASCII letters, which need no look at each
+            return letters(w.lower().decode())
+        if w[-1] in b".," and (body := w[:-1]).isalpha():
+            return (recall(body) or letters(body.lower().decode())) + one(chr(w[-1]))
+        x = w.decode()
+        if not plain(x):
+            return array("I", t.encode_batch_fast([x], add_special_tokens=False)[0].ids).tobytes()
+        if (low := x.lower()).isalpha():
+            return fresh(low)
+        if low[-1] in ".," and (rest := low[:-1]).isalpha():
+            return (recall(w[:-1]) or fresh(rest)) + one(low[-1])
+        return ids(cut(low))
+
+    known = BlankMemory(encode, blank_words, trim=ids.trim)
     recall = known.recall
     return known
 
@@ -213,10 +251,10 @@ def load(path: str) -> object:
     return t
 
 
-_loaded: dict[tuple[str, str | None], WordMemory] = {}
+_loaded: dict[tuple[str, str | None], WordMemory | BlankMemory] = {}
 
 
-def memory(path: str, pattern: str | None = None) -> WordMemory:
+def memory(path: str, pattern: str | None = None) -> WordMemory | BlankMemory:
     """One memory per worker process and vocabulary file; with a pattern the tokenizer is byte-level and has that pattern."""
     if (path, pattern) not in _loaded:
         _loaded[path, pattern] = byte_level(path, pattern) if pattern else dropping(path)

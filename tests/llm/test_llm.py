@@ -515,3 +515,34 @@ def test_words_are_asked_for_and_remembered_once():
     assert calls == list("abcdef") and Counted.asked == 4 and known.young.keys() == set("abcf")
     for text in ("", " ", "\n", "a", "a b\nc", "a  b", " a", "a ", "a\n", "a \nb", "a\tb", "a\xa0b", "a\u2003b", "a\x1cb", "a\u200bb", "a\x85", "\u3000a", "a\rb", "é è\nü", "a\x00 b"):
         assert single_blanks(text) == (" ".join(text.split()) == text.replace("\n", " "))
+
+
+def test_words_of_ascii_letters_are_encoded_without_a_look_at_each(monkeypatch):
+    import re
+
+    class Looks:
+        seen: list = []
+
+        def fullmatch(self, word):
+            Looks.seen.append(word)
+            return re.fullmatch("[!-~\xa1-\xac\xae-\xb4\xb6-\xff]+", word)
+
+    monkeypatch.setattr(tokens, "PLAIN", Looks())
+    known, t = tokens.dropping(P.path("word_bpe_49k.json")), tokens.load(P.path("word_bpe_49k.json"))
+    texts = ["Some words, Words. and words", None, "", "wörds it's ωmega, µ a1 ., 1.", "words some"]
+    want = [t.encode(x or "", add_special_tokens=False).ids for x in texts]
+    assert [np.frombuffer(x, "<u4").tolist() for x in known.stream(texts)] == want
+    assert sorted(Looks.seen) == sorted(["wörds", "it's", "ωmega,", "µ", "a1", ".,", "1."])
+
+
+def test_a_blank_memory_keeps_two_generations():
+    from groupfit.llm.tokens import BlankMemory
+
+    calls = []
+    known = BlankMemory(lambda w: calls.append(w) or w.upper(), str.encode, 3)
+    known.words = lambda text: text.encode().split()
+    assert list(known.stream(["a b", "c a", "b d", None, "a"])) == [b"AB", b"CA", b"BD", b"", b"A"]
+    assert calls == [b"a", b"b", b"c", b"d"] and known.recall(b"c") == b"C" and known.recall(b"x") is None
+    assert list(known.stream(["e f", "g"])) == [b"EF", b"G"]
+    assert not known.young.before.before  # what is two generations old is gone
+    assert known.recall(b"c") is None
