@@ -503,3 +503,24 @@ def test_sums_over_connections_are_copied_nowhere_else(monkeypatch):
     with pytest.raises(ConnectionError):
         AllReduce._filled(one, np.zeros(3))
     one.close()
+
+
+def test_blocks_go_only_to_shards_that_a_model_is_at(rows, monkeypatch):
+    handed, old = [], E.Run.sent
+
+    def sent(self, blocks, units, size, shard=None):
+        out = old(self, blocks, units, size, shard)
+        went = {(r.group_id, r.shard_id) for r in out.where("cut").select("group_id", "shard_id").collect()}
+        at = units.withColumn("shard_id", shard) if shard is not None else None
+        handed.append((went, None if at is None else {(r.group_id, r.shard_id) for r in at.collect()}))
+        return out
+
+    monkeypatch.setattr(E.Run, "sent", sent)
+    grid = [{"config_id": 1, "rate": 1e-2}]
+    f = E.fit(rows, Network((3,), batch=16), grid, 1, "hybrid", 3, "relaxed")
+    hops = [(went, at) for went, at in handed if at is not None]
+    assert len(hops) == max(r.n_shards for r in f.placement.where("cut").collect()) >= 2
+    assert all(went == at for went, at in hops)
+    assert handed[-1][0] == {(r.group_id, r.shard_id) for r in f.placement.where("cut").collect()}  # the last job reads all
+    whole = thetas(E.fit_grouped(rows, Network((3,), batch=16), grid, 1, "gtp", 3))
+    assert {k: r.n_train for k, r in thetas(f.scores).items()} == {k: r.n_train for k, r in whole.items()}
